@@ -23,6 +23,10 @@ from pyspark.sql import functions as F
 from leanarchive.llm.tables import fresh
 
 
+#: Splitters are a text's first characters and its hash, so that what the driver samples stays small however long texts are.
+SPLITTER_CHARS = 16
+
+
 def hot_hashes(hashed: DataFrame, column: str, share: float) -> list[int]:
     """Hashes that more than `share` of all rows have: fewer than 1 / share values."""
     counts = hashed.groupBy(column).agg(F.count("*").alias("n"))
@@ -45,12 +49,12 @@ def exact_groups(
     keep: "smallest" or "largest" identifier of equal texts stays. Null texts
     count as empty and so form one group. Rows that repeat both text and the
     kept identifier are all kept, since nothing tells them apart; null
-    identifiers are never kept_id while another is there. An empty table gives
+    identifiers are never keep_id while another is there. An empty table gives
     an empty result. Own columns of docs keep their names; `names` that clash
     with them get a leading underscore.
     """
     pick = F.min if keep == "smallest" else F.max
-    norm, h = fresh(docs, "norm_text", "norm_hash")
+    norm, h, head = fresh(docs, "norm_text", "norm_hash", "norm_head")
     keep_id, size, kept, sha = fresh(docs, *names)
     value = F.coalesce(F.col(text), F.lit(""))
     keyed = docs.withColumn(norm, normalise(value) if normalise else value)
@@ -60,9 +64,10 @@ def exact_groups(
     def finish(df: DataFrame) -> DataFrame:
         return df.withColumn(kept, F.col(id_col).eqNullSafe(F.col(keep_id))).withColumn(sha, F.sha2(F.col(norm).cast("binary"), 256)).select(*docs.columns, keep_id, size, kept, sha)
 
-    run = W.partitionBy(norm)
+    run = W.partitionBy(head, h, norm)
     cold_rows = keyed.where(~F.xxhash64(norm).isin(hot)) if hot else keyed
-    cold = cold_rows.repartitionByRange(F.col(norm)).withColumn(keep_id, pick(id_col).over(run)).withColumn(size, F.count(F.lit(1)).over(run))
+    split = cold_rows.withColumn(head, F.substring(norm, 1, SPLITTER_CHARS)).withColumn(h, F.xxhash64(norm))
+    cold = split.repartitionByRange(F.col(head), F.col(h)).withColumn(keep_id, pick(id_col).over(run)).withColumn(size, F.count(F.lit(1)).over(run))
     out = finish(cold)
     if hot:
         hot_rows = keyed.where(F.xxhash64(norm).isin(hot))

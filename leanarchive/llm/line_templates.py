@@ -7,8 +7,8 @@ line's template is its tokens with fields generalised; if too few tokens stay
 constant, the leaf doesn't describe the line, and its masked line stands for
 itself. Templates seen in at least `min_docs` documents are boilerplate.
 
-Only lines whose leaf more than one document has go further than a small
-aggregate of leaf hashes, so most prose is read once.
+Only lines whose leaf at least `min_docs` documents have go further than a
+small aggregate of leaf hashes, so most prose is never compared.
 """
 
 from __future__ import annotations
@@ -19,40 +19,42 @@ from pyspark.sql import functions as F
 from leanarchive.llm.tables import written
 
 FIELD = "<*>"
+SPACE, TOKEN_CHAR = r"[\x20\x09-\x0D]", r"[^\x20\x09-\x0D]"
+TOKEN = TOKEN_CHAR + "+"
 
 
 def tokens_of(line: Column) -> Column:
-    return F.filter(F.split(line, r"[\x20\x09-\x0D]+"), lambda t: t != "")
+    return F.filter(F.split(line, SPACE + "+"), lambda t: t != "")
 
 
 def masked(tokens: Column) -> Column:
     return F.transform(tokens, lambda t: F.when(t.rlike("[0-9]"), F.lit(FIELD)).otherwise(t))
 
 
-def lines_of(docs: DataFrame, depth: int = 3) -> DataFrame:
-    """(doc_id, line_no, line, leaf) of every line with a token."""
-    each = docs.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line")).where(F.col("line").rlike(r"[^\x20\x09-\x0D]"))
-    tokens = tokens_of(F.col("line"))
-    each = each.withColumn("tokens", tokens)
-    return each.withColumn("leaf", F.xxhash64(F.size("tokens"), F.concat_ws(" ", masked(F.slice("tokens", 1, depth))))).drop("tokens")
+def lines_of(docs: DataFrame, depth: int) -> DataFrame:
+    """(doc_id, line_no, line, leaf) of every line with a token; leaf: token count and masked leading tokens."""
+    each = docs.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line"))
+    lead = F.regexp_extract("line", rf"^{SPACE}*({TOKEN}(?:{SPACE}+{TOKEN}){{0,{depth - 1}}})", 1)
+    lead = F.regexp_replace(F.regexp_replace(lead, rf"{SPACE}+", " "), rf"{TOKEN_CHAR}*[0-9]{TOKEN_CHAR}*", FIELD)
+    return each.withColumn("lead", lead).where("lead <> ''").select("doc_id", "line_no", "line", F.xxhash64(F.regexp_count("line", F.lit(TOKEN)), "lead").alias("leaf"))
 
 
-def recurring_lines(docs: DataFrame, depth: int = 3, max_children: int = 8, min_constant: float = 0.6, min_docs: int = 3) -> DataFrame:
+def recurring_lines(docs: DataFrame, depth: int = 4, max_children: int = 8, min_constant: float = 0.6, min_docs: int = 3) -> DataFrame:
     """(doc_id, dropped array<int>): the numbers of the lines, from 0, that recurring templates make."""
     lines = lines_of(docs, depth)
-    shared = lines.groupBy("leaf").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a < b").select("leaf")
+    shared = lines.select("leaf", "doc_id").distinct().groupBy("leaf").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("leaf")
     near = written(lines.join(shared, "leaf"), "shared-lines")
-    tokens = near.select("leaf", masked(tokens_of(F.col("line"))).alias("tokens"))
-    seen = tokens.select("leaf", F.posexplode("tokens").alias("at", "token")).distinct()
+    tokens = near.select("leaf", masked(tokens_of(F.col("line"))).alias("tokens")).distinct()
+    seen = tokens.select("leaf", F.posexplode("tokens").alias("at", "token")).where(F.col("at") >= depth).distinct()
     fields = seen.groupBy("leaf", "at").agg(F.count("*").alias("n")).where(F.col("n") > max_children).groupBy("leaf").agg(F.collect_list("at").alias("fields"))
     joined = near.join(fields, "leaf", "left").withColumn("tokens", masked(tokens_of(F.col("line")))).withColumn("fields", F.coalesce("fields", F.array().cast("array<int>")))
-    general = F.transform("tokens", lambda t, i: F.when((i >= depth) & F.array_contains(F.col("fields"), i), F.lit(FIELD)).otherwise(t))
+    general = F.transform("tokens", lambda t, i: F.when(F.array_contains(F.col("fields"), i), F.lit(FIELD)).otherwise(t))
     joined = joined.withColumn("general", general)
     constant = F.size(F.filter("general", lambda t: t != FIELD))
     template = F.when(constant >= min_constant * F.size("tokens"), F.concat_ws(" ", "general")).otherwise(F.concat_ws(" ", "tokens"))
-    typed = joined.select("doc_id", "line_no", F.sha2(template.cast("binary"), 256).alias("template"))
+    typed = written(joined.select("doc_id", "line_no", F.unhex(F.md5(template.cast("binary"))).alias("template")), "line-templates")
     recurring = typed.select("template", "doc_id").distinct().groupBy("template").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("template")
-    return typed.join(recurring, "template").groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("dropped"))
+    return written(typed.join(recurring, "template").groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("dropped")), "recurring-lines")
 
 
 def drop_recurring(docs: DataFrame, **options) -> DataFrame:

@@ -7,8 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from leanarchive.llm import exact_dedup, line_templates, mixing
-from leanarchive.llm.tables import table
+from leanarchive.llm import exact_dedup, language_id, line_templates, mixing, packing, secrets, toxicity
+from leanarchive.llm.tables import crc_held_out, table
+
+
+def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"))
 
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -20,14 +24,42 @@ def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(docs, keep="largest").select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
 
 
+def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    named = language_id.identify(docs.select("doc_id", "text"), language_id.fit(docs))
+    return named.select("doc_id", crc_held_out("doc_id").alias("held_out"), "lang_pred", "score")
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", crc_held_out("doc_id").alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
+def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    def listed(spans):
+        return F.concat_ws(",", F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))))
+
+    def number(kind):
+        return F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+
+    found = secrets.find_secrets(table(spark, sf_dir, "documents"))
+    base = F.filter("spans", lambda s: s["kind"].isin(*secrets.BASE))
+    return found.select("doc_id", *[number(k) for k in secrets.BASE], F.sha2(listed(base).cast("binary"), 256).alias("base_sha256"), listed("spans").alias("spans"))
+
+
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     cut = line_templates.drop_recurring(table(spark, sf_dir, "documents"))
     return cut.select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("kept_text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_packing": op3_packing,
     "op4_mixing": op4_mixing,
+    "op5_language_id": op5_language_id,
     "op6_exact_dedup": op6_exact_dedup,
+    "op8_toxicity": op8_toxicity,
+    "op9_secrets": op9_secrets,
     "op10_line_dedup": op10_line_dedup,
 }
 
@@ -68,15 +100,15 @@ each AS (
          list_transform(list_filter(regexp_split_to_array(lines[i], '[\x20\x09-\x0D]+'), lambda t: t <> ''),
                         lambda t: CASE WHEN regexp_matches(t, '[0-9]') THEN '<*>' ELSE t END) AS tokens
   FROM parts, unnest(range(1, len(lines) + 1)) AS r(i)),
-lines AS (SELECT *, md5(concat(len(tokens), ' ', array_to_string(tokens[1:3], ' '))) AS leaf FROM each WHERE len(tokens) > 0),
-shared AS (SELECT leaf FROM lines GROUP BY leaf HAVING min(doc_id) < max(doc_id)),
+lines AS (SELECT *, md5(concat(len(tokens), ' ', array_to_string(tokens[1:4], ' '))) AS leaf FROM each WHERE len(tokens) > 0),
+shared AS (SELECT leaf FROM lines GROUP BY leaf HAVING count(DISTINCT doc_id) >= 3),
 near AS (SELECT * FROM lines SEMI JOIN shared USING (leaf)),
 seen AS (SELECT DISTINCT leaf, j AS pos, tokens[j] AS token FROM near, unnest(range(1, len(tokens) + 1)) AS r(j)),
 many AS (SELECT leaf, pos FROM seen GROUP BY leaf, pos HAVING count(*) > 8),
 fields AS (SELECT leaf, list(pos) AS fields FROM many GROUP BY leaf),
 general AS (
   SELECT doc_id, line_no, tokens,
-         list_transform(range(1, len(tokens) + 1), lambda j: CASE WHEN j > 3 AND coalesce(list_contains(fields, j), false) THEN '<*>' ELSE tokens[j] END) AS general
+         list_transform(range(1, len(tokens) + 1), lambda j: CASE WHEN j > 4 AND coalesce(list_contains(fields, j), false) THEN '<*>' ELSE tokens[j] END) AS general
   FROM near LEFT JOIN fields USING (leaf)),
 typed AS (
   SELECT doc_id, line_no,

@@ -1,4 +1,4 @@
-"""Vectorised views of Arrow string columns as UTF-8 bytes: words, shingles, rolling identifiers.
+r"""Vectorised views of Arrow string columns as UTF-8 bytes: words, shingles, rolling identifiers.
 
 Everything here is numpy over one Arrow batch and holds no state, so that a
 lost executor's task can be run again anywhere with the same result.
@@ -68,32 +68,39 @@ def powers(n: int) -> np.ndarray:
     return _powers[:n]
 
 
-def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True):
-    """(hash of each word, number of words of each text) of whole texts."""
-    n = len(data)
+def runs(inside: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(start, end) of each maximal run of True that doesn't cross a text's border."""
+    n = len(inside)
     if not n:
-        return np.zeros(0, np.uint64), np.zeros(len(offsets) - 1, np.int64)
-    inside = ~IS_SPACE[data]
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
     edge = np.zeros(n + 1, dtype=bool)
     edge[offsets] = True
-    before = np.empty(n, dtype=bool)
-    before[0] = False
+    before, after = np.zeros(n, dtype=bool), np.zeros(n, dtype=bool)
     before[1:] = inside[:-1]
-    start = np.flatnonzero(inside & (~before | edge[:n]))
-    after = np.empty(n, dtype=bool)
-    after[-1] = False
     after[:-1] = inside[1:]
-    end = np.flatnonzero(inside & (~after | edge[1:])) + 1
-    pw = powers(n + 1)
-    low = LOWER[data] if lower else data
-    total = np.zeros(n + 1, dtype=np.uint64)
-    np.cumsum((low.astype(np.uint64) + U64(1)) * pw[:n], out=total[1:])
-    value = (total[end] - total[start]) * pw[n - start]
-    # aligned to the chunk's end; the chunk length is taken out again, so that equal words agree between chunks
-    value = value * _inverse_power(n)
-    value = mix(value ^ mix((end - start).astype(np.uint64)))
-    counts = np.diff(np.searchsorted(start, offsets))
-    return value, counts
+    return np.flatnonzero(inside & (~before | edge[:n])), np.flatnonzero(inside & (~after | edge[1:])) + 1
+
+
+def prefix_sums(data: np.ndarray) -> np.ndarray:
+    """Running polynomial sums; differences of them identify byte strings (see span_ids)."""
+    total = np.zeros(len(data) + 1, dtype=np.uint64)
+    np.cumsum((data.astype(np.uint64) + U64(1)) * powers(len(data) + 1)[:-1], out=total[1:])
+    return total
+
+
+def span_ids(total: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit identifiers of data[start:end], the same wherever those bytes stand."""
+    n = len(total) - 1
+    # aligned to the chunk's end; the chunk's length is taken out again, so that equal strings agree between chunks
+    value = (total[end] - total[start]) * powers(n + 1)[n - start] * _inverse_power(n)
+    return mix(value ^ mix((end - start).astype(np.uint64)))
+
+
+def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True):
+    """(identifier of each word, number of words of each text) of whole texts."""
+    start, end = runs(~IS_SPACE[data], offsets)
+    value = span_ids(prefix_sums(LOWER[data] if lower else data), start, end)
+    return value, np.diff(np.searchsorted(start, offsets))
 
 
 def _inverse_power(n: int) -> np.uint64:
@@ -119,10 +126,11 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
             if count >= SHINGLE:
                 out.append(np.unique(rolled[begin : end - SHINGLE + 1]))
             elif count:
-                short = U64(count)
-                for x in value[begin:end]:
-                    short = mix(np.array([short * _WEIGHTS[4] + x], dtype=np.uint64))[0]
-                out.append(np.array([short], dtype=np.uint64))
+                short = np.array([count], dtype=np.uint64)
+                for k in range(begin, end):
+                    short = mix(short * _WEIGHTS[4] + value[k : k + 1])
+                out.append(short)
             else:
                 out.append(np.zeros(0, np.uint64))
     return out
+
