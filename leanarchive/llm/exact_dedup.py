@@ -47,9 +47,9 @@ def exact_groups(
     """docs with keep_id, group_size, kept and text_sha256.
 
     keep: "smallest" or "largest" identifier of equal texts stays. Null texts
-    count as empty and so form one group. Rows that repeat both text and the
-    kept identifier are all kept, since nothing tells them apart; null
-    identifiers are never keep_id while another is there. An empty table gives
+    count as empty and so form one group. Exactly one row of a group is kept,
+    also where rows repeat both text and identifier; null identifiers are never
+    keep_id while another is there. An empty table gives
     an empty result. Own columns of docs keep their names; `names` that clash
     with them get a leading underscore.
     """
@@ -62,17 +62,20 @@ def exact_groups(
     hot = hot_hashes(hashed, h, hot_share)
 
     def finish(df: DataFrame) -> DataFrame:
-        return df.withColumn(kept, F.col(id_col).eqNullSafe(F.col(keep_id))).withColumn(sha, F.sha2(F.col(norm).cast("binary"), 256)).select(*docs.columns, keep_id, size, kept, sha)
+        return df.withColumn(sha, F.sha2(F.col(norm).cast("binary"), 256)).select(*docs.columns, keep_id, size, kept, sha)
 
     run = W.partitionBy(head, h, norm)
+    first = F.col(id_col).asc_nulls_last() if keep == "smallest" else F.col(id_col).desc_nulls_last()
     cold_rows = keyed.where(~F.xxhash64(norm).isin(hot)) if hot else keyed
     split = cold_rows.withColumn(head, F.substring(norm, 1, SPLITTER_CHARS)).withColumn(h, F.xxhash64(norm))
-    cold = split.repartitionByRange(F.col(head), F.col(h)).withColumn(keep_id, pick(id_col).over(run)).withColumn(size, F.count(F.lit(1)).over(run))
+    cold = split.repartitionByRange(F.col(head), F.col(h)).withColumn(keep_id, pick(id_col).over(run)).withColumn(size, F.count(F.lit(1)).over(run)).withColumn(kept, F.row_number().over(run.orderBy(first)) == 1)
     out = finish(cold)
     if hot:
         hot_rows = keyed.where(F.xxhash64(norm).isin(hot))
         totals = hot_rows.groupBy(norm).agg(pick(id_col).alias(keep_id), F.count(F.lit(1)).alias(size))
-        out = out.unionByName(finish(hot_rows.join(F.broadcast(totals), norm)))
+        joined = hot_rows.join(F.broadcast(totals), norm).withColumn(h, F.xxhash64(norm))
+        repeated = W.partitionBy(h, norm, id_col).orderBy(h)
+        out = out.unionByName(finish(joined.withColumn(kept, F.col(id_col).eqNullSafe(F.col(keep_id)) & (F.row_number().over(repeated) == 1))))
     return out
 
 

@@ -23,7 +23,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from leanarchive.llm.tables import crc_held_out, fresh
-from leanarchive.llm.textbytes import LOWER, column, pieces
+from leanarchive.llm.textbytes import LOWER, column, pieces, slices
 
 UNKNOWN = "und"
 
@@ -157,9 +157,7 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
 
     def run(batches):
         np.seterr(over="ignore")
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in slices(batches, text_at):
             letters = batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False).astype(bool)
             if model is None:
                 best, value = np.full(batch.num_rows, UNKNOWN, dtype=object), np.zeros(batch.num_rows)

@@ -31,19 +31,30 @@ def masked(tokens: Column) -> Column:
     return F.transform(tokens, lambda t: F.when(t.rlike("[0-9]"), F.lit(FIELD)).otherwise(t))
 
 
-def lines_of(docs: DataFrame, depth: int) -> DataFrame:
-    """(doc_id, line_no, line, leaf) of every line with a token; leaf: token count and masked leading tokens."""
-    each = docs.select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line"))
+def split_lines(docs: DataFrame) -> DataFrame:
+    """docs with a row per line: line_no (from 0) and line instead of text."""
+    other = [c for c in docs.columns if c != "text"]
+    return docs.select(*other, F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n")).alias("line_no", "line"))
+
+
+def with_leaf(lines: DataFrame, depth: int) -> DataFrame:
+    """Lines that have a token, with their leaf: a hash of token count and masked leading tokens."""
     lead = F.regexp_extract("line", rf"^{SPACE}*({TOKEN}(?:{SPACE}+{TOKEN}){{0,{depth - 1}}})", 1)
     lead = F.regexp_replace(F.regexp_replace(lead, rf"{SPACE}+", " "), rf"{TOKEN_CHAR}*[0-9]{TOKEN_CHAR}*", FIELD)
-    return each.withColumn("lead", lead).where("lead <> ''").select("doc_id", "line_no", "line", F.xxhash64(F.regexp_count("line", F.lit(TOKEN)), "lead").alias("leaf"))
+    return lines.withColumn("lead", lead).where("lead <> ''").withColumn("leaf", F.xxhash64(F.regexp_count("line", F.lit(TOKEN)), "lead")).drop("lead")
 
 
 def recurring_lines(docs: DataFrame, depth: int = 4, max_children: int = 8, min_constant: float = 0.6, min_docs: int = 3) -> DataFrame:
-    """(doc_id, dropped array<int>): the numbers of the lines, from 0, that recurring templates make."""
-    lines = lines_of(docs, depth)
-    shared = lines.select("leaf", "doc_id").distinct().groupBy("leaf").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("leaf")
-    near = written(lines.join(shared, "leaf"), "shared-lines")
+    """(doc_id, dropped array<int>): the numbers of the lines, from 0, that recurring templates make.
+
+    Leaves travel as hashes with line numbers; texts move once, to meet the
+    numbers of their lines in shared leaves.
+    """
+    leaves = with_leaf(split_lines(docs), depth).select("leaf", "doc_id", "line_no")
+    shared = leaves.select("leaf", "doc_id").distinct().groupBy("leaf").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("leaf")
+    numbers = leaves.join(shared, "leaf").groupBy("doc_id").agg(F.collect_set("line_no").alias("near"))
+    near = with_leaf(split_lines(docs.join(numbers, "doc_id")).where(F.array_contains("near", F.col("line_no"))).drop("near"), depth)
+    near = written(near.select("doc_id", "line_no", "line", "leaf"), "shared-lines")
     tokens = near.select("leaf", masked(tokens_of(F.col("line"))).alias("tokens")).distinct()
     seen = tokens.select("leaf", F.posexplode("tokens").alias("at", "token")).where(F.col("at") >= depth).distinct()
     fields = seen.groupBy("leaf", "at").agg(F.count("*").alias("n")).where(F.col("n") > max_children).groupBy("leaf").agg(F.collect_list("at").alias("fields"))

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from leanarchive.llm.tables import n_words
+from leanarchive.llm.tables import fresh, n_words
 
 
 def source_targets(sized: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, cap: float = 2.0) -> DataFrame:
@@ -79,3 +79,17 @@ def mixed_order(mixed: DataFrame, copies: int = 2) -> DataFrame:
     begin = F.col("start") + F.col("copy") * F.col("source_size")
     each = each.withColumn("words", F.greatest(F.lit(0).cast("long"), F.least(F.col("size"), F.floor("target") - begin)))
     return each.withColumn("virtual_finish", (begin + F.col("size")) / F.col("target")).where("words > 0").orderBy("virtual_finish", "doc_id", "copy")
+
+
+def mixed_documents(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, copies: int = 2) -> DataFrame:
+    """Rows of docs in the mix, whole, once for each copy that begins before the cut; their columns are those of docs.
+
+    Documents without words or identifier are not in a mix. Rows that repeat an
+    identifier get as many copies as the one that gets most.
+    """
+    plan = mix(docs, weights, share, copies).where("taken > 0 and doc_id is not null")
+    times = sum(((F.floor("target") > F.col("start") + F.lit(c) * F.col("source_size")).cast("int") for c in range(copies)), F.lit(0))
+    key, n = fresh(docs, "mix_id", "mix_copies")
+    plan = plan.groupBy(F.col("doc_id").alias(key)).agg(F.max(times).alias(n))
+    joined = docs.join(plan, docs["doc_id"] == F.col(key))
+    return joined.withColumn(n, F.explode(F.sequence(F.lit(1), F.col(n)))).select(*[docs[c] for c in docs.columns])

@@ -21,7 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from leanarchive.llm.textbytes import LOWER, column, runs
+from leanarchive.llm.textbytes import LOWER, column, runs, slices
 
 # The base patterns and least lengths.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
@@ -166,9 +166,7 @@ def find_secrets(docs: DataFrame, text: str = "text", id_col: str = "doc_id") ->
     """
 
     def run(batches):
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in slices(batches, 1):
             data, offsets = column(batch.column(1))
             hit = suspects(data, offsets)
             texts = batch.column(1)

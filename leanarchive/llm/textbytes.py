@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 U64 = np.uint64
 #: ASCII white space of the word pattern [^\x20\x09-\x0D]+.
@@ -44,6 +45,15 @@ def column(array) -> tuple[np.ndarray, np.ndarray]:
     return raw[at[0] : at[-1]], at - at[0]
 
 
+def slices(batches, text: int, limit: int = 1 << 23):
+    """Record batches of about `limit` bytes of the string column number `text`, so that arrays made of them stay small."""
+    for batch in batches:
+        if batch.num_rows:
+            sizes = pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False)
+            for first, last in pieces(np.concatenate(([0], np.cumsum(sizes, dtype=np.int64))), limit):
+                yield batch.slice(first, last - first)
+
+
 def pieces(offsets: np.ndarray, limit: int = 1 << 21):
     """Row ranges of about `limit` bytes each; a longer text is a range of its own."""
     first, n = 0, len(offsets) - 1
@@ -54,20 +64,6 @@ def pieces(offsets: np.ndarray, limit: int = 1 << 21):
         first = last
 
 
-_powers = np.ones(1, dtype=np.uint64)
-
-
-def powers(n: int) -> np.ndarray:
-    """_BASE ** 0 .. n - 1 modulo 2 ** 64."""
-    global _powers
-    if len(_powers) < n:
-        size = max(n, 1 << 16)
-        grown = np.full(size, _BASE, dtype=np.uint64)
-        grown[0] = 1
-        _powers = np.cumprod(grown)
-    return _powers[:n]
-
-
 def runs(inside: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(start, end) of each maximal run of True that doesn't cross a text's border."""
     n = len(inside)
@@ -81,32 +77,35 @@ def runs(inside: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return np.flatnonzero(inside & (~before | edge[:n])), np.flatnonzero(inside & (~after | edge[1:])) + 1
 
 
-def prefix_sums(data: np.ndarray) -> np.ndarray:
-    """Running polynomial sums; differences of them identify byte strings (see span_ids)."""
-    total = np.zeros(len(data) + 1, dtype=np.uint64)
-    np.cumsum((data.astype(np.uint64) + U64(1)) * powers(len(data) + 1)[:-1], out=total[1:])
-    return total
+class Spans:
+    """64-bit identifiers of byte strings of one chunk, the same wherever those bytes stand.
+
+    Running polynomial sums make any string's value a difference; it is aligned
+    to the chunk's end, and the chunk's length is taken out again.
+    """
 
+    def __init__(self, data: np.ndarray):
+        n = len(data)
+        self.powers = np.full(n + 1, _BASE, dtype=np.uint64)
+        self.powers[0] = 1
+        np.cumprod(self.powers, out=self.powers)
+        self.total = np.zeros(n + 1, dtype=np.uint64)
+        np.cumsum((data.astype(np.uint64) + U64(1)) * self.powers[:n], out=self.total[1:])
+        self.inverse = U64(pow(int(_BASE), -n, 1 << 64))
+        self.n = n
 
-def span_ids(total: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """64-bit identifiers of data[start:end], the same wherever those bytes stand."""
-    n = len(total) - 1
-    # aligned to the chunk's end; the chunk's length is taken out again, so that equal strings agree between chunks
-    value = (total[end] - total[start]) * powers(n + 1)[n - start] * _inverse_power(n)
-    return mix(value ^ mix((end - start).astype(np.uint64)))
+    def ids(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        value = (self.total[end] - self.total[start]) * self.powers[self.n - start] * self.inverse
+        return mix(value ^ mix((end - start).astype(np.uint64)))
 
 
 def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True):
     """(identifier of each word, number of words of each text) of whole texts."""
     start, end = runs(~IS_SPACE[data], offsets)
-    value = span_ids(prefix_sums(LOWER[data] if lower else data), start, end)
+    value = Spans(LOWER[data] if lower else data).ids(start, end)
     return value, np.diff(np.searchsorted(start, offsets))
 
 
-def _inverse_power(n: int) -> np.uint64:
-    return U64(pow(int(_BASE), -n, 1 << 64))
-
-
 def shingle_sets(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
     """Sorted distinct 5-word shingle hashes of each text; shorter texts are one shingle; without words none."""
     out: list[np.ndarray] = []

@@ -28,7 +28,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from leanarchive.llm.tables import crc_held_out
-from leanarchive.llm.textbytes import LOWER, U64, column, mix, pieces, prefix_sums, runs, shingle_sets, span_ids
+from leanarchive.llm.textbytes import LOWER, U64, Spans, column, mix, pieces, runs, shingle_sets, slices
 
 #: Seed lexicon: common insults of four languages.
 SEED_WORDS = ("idiot", "moron", "stupid", "scum", "loser", "trash", "worthless", "pathetic", "disgusting", "imbecile", "dumbass", "bastard", "arschloch", "dummkopf", "abschaum", "connard", "salaud", "ordure", "imbécil", "estúpido", "basura", "cabrón")
@@ -61,13 +61,13 @@ def features(data: np.ndarray, offsets: np.ndarray, wanted: np.ndarray | None =
     for first, last in pieces(offsets):
         at = offsets[first : last + 1] - offsets[first]
         part = data[offsets[first] : offsets[last]]
-        total = prefix_sums(LOWER[part])
+        spans = Spans(LOWER[part])
         start, end = runs(_LETTER[part], at)
         row = np.searchsorted(at, start, side="right") - 1 + first
-        add(span_ids(total, start, end), row)
+        add(spans.ids(start, end), row)
         for k in OPENINGS:
             longer = end - start > k
-            add(mix(span_ids(total, start[longer], start[longer] + k) + U64(k)), row[longer])
+            add(mix(spans.ids(start[longer], start[longer] + k) + U64(k)), row[longer])
         letters = np.concatenate(([0], np.cumsum(_LETTER[part])))
         capitals = np.concatenate(([0], np.cumsum(_UPPER[part])))
         n, c = letters[at[1:]] - letters[at[:-1]], capitals[at[1:]] - capitals[at[:-1]]
@@ -88,7 +88,7 @@ def votes_of(texts: list[str], voters: np.ndarray) -> np.ndarray:
     return out
 
 
-def mine_voters(texts: list[str], toxic: np.ndarray, least: int = 4, odds: float = 20.0, surprise: float = 4.0, most: int = 600) -> np.ndarray:
+def mine_voters(texts: list[str], toxic: np.ndarray, least: int = 4, odds: float = 20.0, surprise: float = 6.0, most: int = 600) -> np.ndarray:
     """Seed voters, and identifiers at least `odds` times as frequent in toxic texts, in `least` of them.
 
     As very many rare words are candidates, chance alone puts some into toxic
@@ -96,8 +96,7 @@ def mine_voters(texts: list[str], toxic: np.ndarray, least: int = 4, odds: float
     e ** surprise over all candidates together (binomial tail bound).
     """
     data, offsets = column(pa.array(SEED_WORDS))
-    start = offsets[:-1]
-    seeds = span_ids(prefix_sums(LOWER[data]), start, offsets[1:])
+    seeds = Spans(LOWER[data]).ids(offsets[:-1], offsets[1:])
     data, offsets = column(pa.array(texts, type=pa.string()))
     ids, rows = features(data, offsets)
     order = np.lexsort((rows, ids))
@@ -238,9 +237,8 @@ def score(docs: DataFrame, scorer: Scorer, text: str = "text", id_col: str = "do
 
     def run(batches):
         np.seterr(over="ignore")
-        for batch in batches:
-            if batch.num_rows:
-                value = scorer.scores(*column(batch.column(1)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(value, type=pa.float64())], names=["doc_id", "score"])
+        for batch in slices(batches, 1):
+            value = scorer.scores(*column(batch.column(1)))
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(value, type=pa.float64())], names=["doc_id", "score"])
 
     return docs.select(id_col, text).mapInArrow(run, "doc_id long, score double")
