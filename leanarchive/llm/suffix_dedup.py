@@ -16,8 +16,12 @@ representatives, and consecutive windows share one: a run.
 1. Runs meet by their q-gram bucket. A bucket of one run holds no repeat. A run
    whose whole bytes came before, in the same place around the representative,
    repeats entirely.
-2. Of what is left in shared buckets (runs around the borders of repeats), each
-   window's fully refined bucket meets on its own: all but the first repeat.
+2. What is left in shared buckets (runs around the borders of repeats) is cut
+   into chunks of eight windows at fixed places around the representative.
+   Chunks meet by the bytes that all their windows share, and are settled like
+   runs: alone in a bucket, nothing repeats; wholly seen before, all does.
+3. Of the chunks that are left, each window's fully refined bucket meets on its
+   own: all but the first repeat.
 """
 
 from __future__ import annotations
@@ -33,8 +37,11 @@ from leanarchive.llm.tables import written
 from leanarchive.llm.textbytes import U64, Spans, column, mix, pieces, slices
 
 WINDOW = 100
-#: Distinct runs of one bucket kept in memory; further ones go to step 2 unseen.
-MOST_RUNS = 1_000_000
+#: Distinct runs of one bucket kept in memory; further ones go to the next step unseen.
+MOST_RUNS = 250_000
+CHUNK = 8
+#: Bytes of texts whose arrays are in memory at a time.
+SLICE = 1 << 19
 
 
 def refined(spans: Spans, q: int) -> np.ndarray:
@@ -59,6 +66,12 @@ def sliding_least(key: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(got[: len(got) - rest], got[rest:]) if rest else got
 
 
+def representatives(gram: np.ndarray, q: int, window: int) -> np.ndarray:
+    """Position of each window's smallest q-gram bucket, leftmost of equals."""
+    key = (mix(gram) & U64(0xFFFFFFFF00000000)) | np.arange(len(gram), dtype=np.uint64)
+    return (sliding_least(key, window - q + 1) & U64(0xFFFFFFFF)).astype(np.int64)
+
+
 def window_runs(data: np.ndarray, offsets: np.ndarray, window: int):
     """(text, start in it, windows, q-gram bucket, identifier of the run's bytes) of each run of windows with one representative."""
     q = window // 4
@@ -66,8 +79,7 @@ def window_runs(data: np.ndarray, offsets: np.ndarray, window: int):
         return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.uint64, np.uint64))
     spans = Spans(data)
     gram = refined(spans, q)
-    key = (mix(gram) & U64(0xFFFFFFFF00000000)) | np.arange(len(gram), dtype=np.uint64)
-    least = sliding_least(key, window - q + 1) & U64(0xFFFFFFFF)
+    least = representatives(gram, q, window)
     inside = np.zeros(len(least) + 1, dtype=np.int64)
     first, last = offsets[:-1], offsets[1:] - window
     ok = last >= first
@@ -79,7 +91,7 @@ def window_runs(data: np.ndarray, offsets: np.ndarray, window: int):
     begin = valid & (edge | np.concatenate(([True], ~valid[:-1] | (least[1:] != least[:-1]))))
     end = valid & np.concatenate((begin[1:] | ~valid[1:], [True]))
     s, e = np.flatnonzero(begin), np.flatnonzero(end)
-    at = least[s].astype(np.int64)
+    at = least[s]
     whole = mix(spans.ids(s, e + window) + (at - s).astype(np.uint64))
     row = np.searchsorted(offsets, s, side="right") - 1
     return row, s - offsets[row], e - s + 1, gram[at], whole
@@ -97,7 +109,7 @@ def runs_of(docs: DataFrame, window: int) -> DataFrame:
         for batch in slices(batches, 1):
             data, offsets = column(batch.column(1))
             ids = batch.column(0).to_numpy()
-            for first, last in pieces(offsets):
+            for first, last in pieces(offsets, SLICE):
                 at = offsets[first : last + 1]
                 row, start, n, bucket, whole = window_runs(data[at[0] : at[-1]], at - at[0], window)
                 yield pa.RecordBatch.from_arrays([signed(bucket), signed(whole), pa.array(ids[first + row]), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32))], names=["bucket", "whole", "doc_id", "start", "n"])
@@ -105,51 +117,62 @@ def runs_of(docs: DataFrame, window: int) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "bucket long, whole long, doc_id long, start int, n int")
 
 
-def shared_runs(runs: DataFrame) -> DataFrame:
-    """(doc_id, start, n, sure): runs that repeat (sure), and first ones whose windows are to be told apart (not sure)."""
-    names = ["doc_id", "start", "n", "sure"]
-
-    def out(rows: np.ndarray, sure: bool) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(rows[:, 2]), pa.array(rows[:, 3].astype(np.int32)), pa.array(rows[:, 4].astype(np.int32)), pa.array(np.full(len(rows), sure))], names=names)
+def settled(rows: DataFrame, payload: str | None = None) -> DataFrame:
+    """(bucket, doc_id, start, n, sure, payload) of what in shared buckets repeats (sure), and of the first ones that may repeat in part.
 
-    def settle(rows: np.ndarray, n_old: int):
-        """Repeats, firsts and the number of firsts in each first's bucket; the first n_old rows are known firsts."""
-        order = np.lexsort((np.arange(len(rows)), rows[:, 1], rows[:, 0]))
-        b, w = rows[order, 0], rows[order, 1]
-        new = np.ones(len(rows), dtype=bool)
+    rows: bucket, whole, doc_id, start, n and an array<int> payload of at most
+    CHUNK numbers. Of equal (bucket, whole) all but the first repeat. First
+    ones are given when their bucket has several. Streams sorted partitions.
+    """
+    width = CHUNK if payload else 0
+
+    def out(m: np.ndarray, sure: bool) -> pa.RecordBatch:
+        n = m[:, 4]
+        held = np.arange(width)[None, :] < (np.zeros_like(n) if sure else n)[:, None]
+        lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(held.sum(axis=1)))).astype(np.int32)), pa.array(m[:, 5:][held].astype(np.int32)))
+        return pa.RecordBatch.from_arrays([pa.array(m[:, 0]), pa.array(m[:, 2]), pa.array(m[:, 3].astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(np.full(len(m), sure)), lists], names=["bucket", "doc_id", "start", "n", "sure", "windows"])
+
+    def settle(m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Repeats and first ones, in order."""
+        order = np.lexsort((np.arange(len(m)), m[:, 1], m[:, 0]))
+        b, w = m[order, 0], m[order, 1]
+        new = np.ones(len(m), dtype=bool)
         new[1:] = (b[1:] != b[:-1]) | (w[1:] != w[:-1])
-        first = np.zeros(len(rows), dtype=bool)
+        first = np.zeros(len(m), dtype=bool)
         first[order[new]] = True
-        lead = np.maximum.accumulate(np.where(new, np.arange(len(rows)), 0))
-        own = np.empty(len(rows), dtype=np.int64)
-        own[order] = order[lead]
-        same = (rows[:, 2] == rows[own, 2]) & (rows[:, 3] == rows[own, 3])  # a repeated row, not a repeat
-        return rows[~first & ~same], rows[first]
+        own = np.empty(len(m), dtype=np.int64)
+        own[order] = order[np.maximum.accumulate(np.where(new, np.arange(len(m)), 0))]
+        same = (m[:, 2] == m[own, 2]) & (m[:, 3] == m[own, 3])  # a repeated row, not a repeat
+        return m[~first & ~same], m[first]
 
     def run(batches):
-        kept, flooded = np.zeros((0, 5), np.int64), None
+        kept, flooded = np.zeros((0, 5 + width), np.int64), None
         for batch in batches:
             if not batch.num_rows:
                 continue
-            rows = np.stack([batch.column(k).to_numpy().astype(np.int64) for k in range(5)], axis=1)
+            m = np.zeros((batch.num_rows, 5 + width), np.int64)
+            for k in range(5):
+                m[:, k] = batch.column(k).to_numpy()
+            if width:
+                flat = batch.column(5).flatten().to_numpy()
+                m[:, 5:][np.arange(width)[None, :] < m[:, 4][:, None]] = flat
             if flooded is not None:
-                known = rows[:, 0] == flooded
-                yield out(rows[known], False)
-                rows = rows[~known]
-                if not len(rows):
+                known = m[:, 0] == flooded
+                yield out(m[known], False)
+                m = m[~known]
+                if not len(m):
                     continue
                 flooded = None
-            rows = np.concatenate([kept, rows])
+            m = np.concatenate([kept, m])
             # rows come bucket by bucket: drop buckets of one row at once, keep the last bucket open
-            edge = np.flatnonzero(np.diff(rows[:, 0])) + 1
-            size = np.diff(np.concatenate(([0], edge, [len(rows)])))
-            several = np.repeat(size > 1, size)
-            opened = rows[:, 0] == rows[-1, 0]
-            repeats, firsts = settle(rows[several | opened], len(kept))
+            edge = np.flatnonzero(np.diff(m[:, 0])) + 1
+            size = np.diff(np.concatenate(([0], edge, [len(m)])))
+            opened = m[:, 0] == m[-1, 0]
+            repeats, firsts = settle(m[np.repeat(size > 1, size) | opened])
             yield out(repeats, True)
-            last = firsts[:, 0] == rows[-1, 0]
+            last = firsts[:, 0] == m[-1, 0]
             kept, closed = firsts[last], firsts[~last]
-            buckets, inverse, n = np.unique(closed[:, 0], return_inverse=True, return_counts=True)
+            _, inverse, n = np.unique(closed[:, 0], return_inverse=True, return_counts=True)
             yield out(closed[n[inverse] > 1], False)
             if len(kept) > MOST_RUNS:
                 yield out(kept, False)
@@ -157,38 +180,53 @@ def shared_runs(runs: DataFrame) -> DataFrame:
         if len(kept) > 1:
             yield out(kept, False)
 
-    return runs.repartition("bucket").sortWithinPartitions("bucket", "doc_id", "start").mapInArrow(run, "doc_id long, start int, n int, sure boolean")
+    columns = ["bucket", "whole", "doc_id", "start", "n"] + ([payload] if payload else [])
+    return rows.repartition("bucket").sortWithinPartitions("bucket", "doc_id", "start").select(columns).mapInArrow(run, "bucket long, doc_id long, start int, n int, sure boolean, windows array<int>")
 
 
-def window_buckets(open_runs: DataFrame, docs: DataFrame, window: int) -> DataFrame:
-    """(bucket, check, doc_id, start): the refined bucket of every window of these runs."""
+def chunks_of(open_runs: DataFrame, docs: DataFrame, window: int) -> DataFrame:
+    """(bucket, whole, doc_id, start, n, windows) of the chunks of these runs: shared bytes, all bytes, and 32 bits of each window's refined bucket."""
     lists = open_runs.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n")).alias("runs"))
     joined = docs.select("doc_id", "text").join(lists, "doc_id").select("doc_id", "text", F.col("runs.start").alias("starts"), F.col("runs.n").alias("ns"))
+    names = ["bucket", "whole", "doc_id", "start", "n", "windows"]
 
     def run(batches):
         np.seterr(over="ignore")
-        for batch in slices(batches, 1, 1 << 21):
+        for batch in slices(batches, 1, SLICE):
             data, offsets = column(batch.column(1))
             starts, ns = batch.column(2), batch.column(3)
-            each = np.diff(starts.offsets.to_numpy())
-            row = np.repeat(np.arange(batch.num_rows), each)
+            row = np.repeat(np.arange(batch.num_rows), np.diff(starts.offsets.to_numpy()))
             start, n = starts.flatten().to_numpy().astype(np.int64), ns.flatten().to_numpy().astype(np.int64)
+            order = np.lexsort((start, row))
+            row, start, n = row[order], start[order], n[order]
+            here = np.repeat(start + offsets[row], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
             row = np.repeat(row, n)
-            at = np.repeat(start, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            ok = here + window <= offsets[row + 1]
+            row, here = row[ok], here[ok]
+            if not len(here):
+                continue
             spans = Spans(data)
             quarter = refined(spans, window // 4)
             full = paired(paired(quarter, window // 4), window // 2)
-            here = at + offsets[row]
-            ok = here + window <= offsets[row + 1]
-            row, at, here = row[ok], at[ok], here[ok]
+            at = representatives(quarter, window // 4, window)[here]
+            part = (at - here) // CHUNK
+            new = np.ones(len(here), dtype=bool)
+            new[1:] = (here[1:] != here[:-1] + 1) | (at[1:] != at[:-1]) | (part[1:] != part[:-1]) | (row[1:] != row[:-1])
+            s = np.flatnonzero(new)
+            e = np.concatenate((s[1:], [len(here)]))
+            low = at[s] - part[s] * CHUNK
+            core = mix(spans.ids(low, low - (CHUNK - 1) + window) + part[s].astype(np.uint64))
+            whole = mix(spans.ids(here[s], here[e - 1] + window) + (at[s] - here[s]).astype(np.uint64))
+            words = (full[here] >> U64(32)).astype(np.uint32).view(np.int32)
+            lists_of = pa.ListArray.from_arrays(pa.array(np.concatenate((s, [len(here)])).astype(np.int32)), pa.array(words))
             ids = batch.column(0).to_numpy()
-            yield pa.RecordBatch.from_arrays([signed(full[here]), signed(spans.ids(here, here + window)), pa.array(ids[row]), pa.array(at.astype(np.int32))], names=["bucket", "check", "doc_id", "start"])
+            yield pa.RecordBatch.from_arrays([signed(core), signed(whole), pa.array(ids[row[s]]), pa.array((here[s] - offsets[row[s]]).astype(np.int32)), pa.array((e - s).astype(np.int32)), lists_of], names=names)
 
-    return joined.mapInArrow(run, "bucket long, check long, doc_id long, start int")
+    return joined.mapInArrow(run, "bucket long, whole long, doc_id long, start int, n int, windows array<int>")
 
 
 def later_windows(windows: DataFrame) -> DataFrame:
-    """(doc_id, start, n = 1) of windows that are not the first of their bucket."""
+    """(doc_id, start, n = 1) of windows (bucket, check, doc_id, start) that are not the first of their kind."""
 
     def run(batches):
         last, place = None, None
@@ -208,7 +246,7 @@ def later_windows(windows: DataFrame) -> DataFrame:
             same &= (doc != first_doc) | (at != first_at)
             yield pa.RecordBatch.from_arrays([pa.array(doc[same]), pa.array(at[same]), pa.array(np.ones(int(same.sum()), np.int32))], names=["doc_id", "start", "n"])
 
-    return windows.repartition("bucket").sortWithinPartitions("bucket", "check", "doc_id", "start").mapInArrow(run, "doc_id long, start int, n int")
+    return windows.repartition("bucket", "check").sortWithinPartitions("bucket", "check", "doc_id", "start").mapInArrow(run, "doc_id long, start int, n int")
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_text: bool = False) -> DataFrame:
@@ -222,9 +260,11 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_text: bool = Fals
     """
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     real = base.where(F.col("doc_id").isNotNull() & (F.octet_length("text") >= window))
-    shared = written(shared_runs(runs_of(real, window)), "shared-runs")
-    single = written(later_windows(window_buckets(shared.where("not sure"), real, window)), "later-windows")
-    repeats = shared.where("sure").select("doc_id", "start", "n").unionByName(single)
+    runs = written(settled(runs_of(real, window)).drop("bucket", "windows"), "shared-runs")
+    chunks = written(settled(chunks_of(runs.where("not sure"), real, window), "windows"), "shared-chunks")
+    single = chunks.where("not sure").select("bucket", "doc_id", "start", F.posexplode("windows").alias("k", "check"))
+    single = written(later_windows(single.select("bucket", "check", "doc_id", (F.col("start") + F.col("k")).alias("start"))), "later-windows")
+    repeats = runs.where("sure").select("doc_id", "start", "n").unionByName(chunks.where("sure").select("doc_id", "start", "n")).unionByName(single)
     lists = repeats.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n")).alias("r")).withColumnRenamed("doc_id", "r_id")
     joined = base.join(lists, F.col("doc_id") == F.col("r_id"), "left").select("doc_id", "text", F.col("r.start").alias("starts"), F.col("r.n").alias("ns"))
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"] + ["kept"] * keep_text
