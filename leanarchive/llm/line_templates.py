@@ -48,12 +48,13 @@ def recurring_lines(docs: DataFrame, depth: int = 4, max_children: int = 8, min_
     """(doc_id, dropped array<int>): the numbers of the lines, from 0, that recurring templates make.
 
     Leaves travel as hashes with line numbers; texts move once, to meet the
-    numbers of their lines in shared leaves.
+    numbers of their lines in shared leaves. Both joins of texts are merge
+    joins at every size: the other side grows with the documents.
     """
     leaves = with_leaf(split_lines(docs), depth).select("leaf", "doc_id", "line_no")
     shared = leaves.select("leaf", "doc_id").distinct().groupBy("leaf").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("leaf")
     numbers = leaves.join(shared, "leaf").groupBy("doc_id").agg(F.collect_set("line_no").alias("near"))
-    near = with_leaf(split_lines(docs.join(numbers, "doc_id")).where(F.array_contains("near", F.col("line_no"))).drop("near"), depth)
+    near = with_leaf(split_lines(docs.join(numbers.hint("merge"), "doc_id")).where(F.array_contains("near", F.col("line_no"))).drop("near"), depth)
     near = written(near.select("doc_id", "line_no", "line", "leaf"), "shared-lines")
     tokens = near.select("leaf", masked(tokens_of(F.col("line"))).alias("tokens")).distinct()
     seen = tokens.select("leaf", F.posexplode("tokens").alias("at", "token")).where(F.col("at") >= depth).distinct()
@@ -79,7 +80,7 @@ def drop_recurring(docs: DataFrame, **options) -> DataFrame:
     """
     base = docs.select("doc_id", "text")
     marks = recurring_lines(base, **options).withColumnRenamed("doc_id", "marked_id")
-    joined = base.join(marks, F.col("doc_id") == F.col("marked_id"), "left").withColumn("dropped", F.coalesce("dropped", F.array().cast("array<int>")))
+    joined = base.join(marks.hint("merge"), F.col("doc_id") == F.col("marked_id"), "left").withColumn("dropped", F.coalesce("dropped", F.array().cast("array<int>")))
     parts = F.split("text", "\n")
     kept = F.concat_ws("\n", F.filter(parts, lambda line, i: ~F.array_contains(F.col("dropped"), i)))
     return joined.select(
