@@ -78,7 +78,7 @@ def mixed_order(mixed: DataFrame, copies: int = 2) -> DataFrame:
     each = mixed.withColumn("copy", F.explode(F.array(*[F.lit(c) for c in range(copies)])))
     begin = F.col("start") + F.col("copy") * F.col("source_size")
     each = each.withColumn("words", F.greatest(F.lit(0).cast("long"), F.least(F.col("size"), F.floor("target") - begin)))
-    return each.withColumn("virtual_finish", (begin + F.col("size")) / F.col("target")).where("words > 0").orderBy("virtual_finish", "doc_id", "copy")
+    return each.withColumn("virtual_finish", F.try_divide(begin + F.col("size"), F.col("target"))).where("words > 0").orderBy("virtual_finish", "doc_id", "copy")
 
 
 def mixed_documents(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, copies: int = 2) -> DataFrame:

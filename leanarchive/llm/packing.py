@@ -93,7 +93,7 @@ def pack_shard(ids, sizes, sources, clusters, capacity: int, per_source: int) ->
     return [(*x, bins.used[x[4]]) for x in out] + full
 
 
-def pack(docs: DataFrame, capacity: int = 2048, per_source: int = 4, per_shard: int = 16_384) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = 2048, per_source: int = 4, per_shard: int = 8_192) -> DataFrame:
     """One row per piece: doc_id, piece (from 0), start and n_words (in words of the text), bin_id, bin_offset, bin_words (filled in all).
 
     A bin holds at most one document of a duplicate cluster (equal texts) and

@@ -1,16 +1,14 @@
-"""Reading the given tables, clash-free column names and tables written between steps."""
+"""Reading the given tables, and clash-free column names."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from leanarchive.sources.shared import written  # noqa: F401
+
 #: One word: a run of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
-BROADCAST_ROWS = 65_536
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,40 +26,6 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder only where it is unset (local tests)."""
-    own = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not own:
-        own = spark.conf.get("spark.checkpoint.dir", None)
-    if not own:
-        found = spark.sparkContext._jsc.sc().getCheckpointDir()
-        own = found.get() if found.isDefined() else None
-    if not own:
-        own = tempfile.mkdtemp(prefix="leanarchive-")
-        spark.sparkContext.setCheckpointDir(own)
-    return own.rstrip("/")
-
-
-CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """df written as Parquet into the shared folder and read again.
-
-    This cuts lineage, and what is written outlives executors. Spark deletes
-    the shuffle files of the write when it ends.
-    """
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    before = spark.conf.get(CLEAN, "false")
-    spark.conf.set(CLEAN, "true")
-    try:
-        df.write.parquet(path)
-    finally:
-        spark.conf.set(CLEAN, before)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def crc_held_out(column: str | Column) -> Column:
     """True where crc32 of the identifier as text leaves 1 modulo 3 (null: false)."""
     col = F.col(column) if isinstance(column, str) else column
