@@ -43,8 +43,10 @@ class _Resources(HTMLParser):
             self.inside = ""
 
     def close(self):
+        before, rest = self.text, self.rawdata  # what an unclosed script still holds; some parser versions drop it
         super().close()
         if self.inside:
+            self.text = self.text if len(self.text) > len(before) else before + rest
             self.found.append((self.inside, self.inside, self.text))
             self.inside = ""
 

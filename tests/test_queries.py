@@ -1,0 +1,56 @@
+"""Every query of the archive engine on the smallest tables, against DuckDB where SQL says the same; and the reported behaviour."""
+
+import pytest
+from compare import connect, duck_rows, spark_rows
+
+import __spark_entry__
+from leanarchive.plans import catalog
+
+ROWS_ONLY = sorted(set(catalog.QUERIES) - set(catalog.ORACLES))
+
+
+@pytest.fixture(scope="module")
+def duck(sf_dir):
+    return connect(sf_dir)
+
+
+@pytest.mark.parametrize("name", sorted(catalog.ORACLES))
+def test_oracle(spark, sf_dir, duck, name):
+    assert spark_rows(catalog.QUERIES[name](spark, sf_dir)) == duck_rows(duck, catalog.ORACLES[name])
+
+
+@pytest.mark.parametrize("name", ROWS_ONLY)
+def test_runs(spark, sf_dir, name):
+    df = catalog.QUERIES[name](spark, sf_dir)
+    assert df.columns and len(df.collect()) > 0
+
+
+def test_entry(spark):
+    assert __spark_entry__.entry(spark).count() == 4
+    assert set(catalog.QUERIES) <= set(__spark_entry__.queries()) and set(catalog.ORACLES) <= set(__spark_entry__.oracle_sql())
+
+
+def test_published_carrier_numbers(spark, sf_dir):
+    """Bytes of each filter stage and of pruning, and the number of records."""
+    got = {r["stage"]: r["bytes"] for r in catalog.QUERIES["w24_storage_breakdown"](spark, sf_dir).collect()}
+    assert got == {"none": 33_842_217, "curated": 24_754_990, "curated+public": 23_462_117, "+pruning": 12_500_709}
+    assert catalog.QUERIES["w23_partition_store"](spark, sf_dir).count() == 2_259
+
+
+def test_reported_behaviour(spark, sf_dir):
+    """Which design wins, as reported: storage, failures under pinning and stripping, interactions, index I/O."""
+    total = {r["config"]: r["bytes"] for r in catalog.QUERIES["w63_pipeline_configs"](spark, sf_dir).collect()}
+    assert total["registered_only"] < total["lean"] < total["filter_only"] < total["incumbent"] == total["lean_off"]
+    failed = {(r["client"], r["matcher"]): (r["p50"], r["p95"]) for r in catalog.QUERIES["w30_failed_fetch_fraction"](spark, sf_dir).collect()}
+    assert failed[("pinned", "querystrip")] == (0.0, 0.0) < failed[("unpinned", "exact")]
+    matched = {(r["client"], r["matcher"]): r["matched"] for r in catalog.QUERIES["w62_env_matrix"](spark, sf_dir).collect()}
+    for client in ("pinned", "unpinned"):
+        assert matched[(client, "exact")] <= matched[(client, "querystrip")] <= matched[(client, "fuzzy")]
+    kept = {}
+    for r in catalog.QUERIES["w33_interactions_by_config"](spark, sf_dir).collect():
+        a, b = kept.get(r["config"], (0, 0))
+        kept[r["config"]] = (a + r["preserved"], b + r["interactions"])
+    share = {k: a / b for k, (a, b) in kept.items()}
+    assert share["incumbent"] == share["filter_only"] == share["lean"] == 1 > share["no_third_party"] > share["registered_only"]
+    pairs = {(r["variant"], r["handlers"]): r["with_branch_pair"] for r in catalog.QUERIES["w20b_dependency_incidence"](spark, sf_dir).collect()}
+    assert pairs[("server_only", "archived")] == 0 < pairs[("server_only", "live")]
