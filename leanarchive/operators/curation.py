@@ -10,15 +10,16 @@ from leanarchive.operators.filterlist import Rule, verdicts
 
 
 def popular_scripts(fetches: DataFrame, min_pages: int = 1, top_k: int | None = None, approx: bool = False) -> DataFrame:
-    """(url, host, pages, sites, rank) of third-party scripts on at least min_pages pages; ties by URL.
+    """(url, host, pages, sites) of third-party scripts on at least min_pages pages.
 
-    The rank is over the aggregated URLs that pass min_pages, top_k cuts it.
+    With top_k, the most popular ones and their rank, ties by URL: only top_k
+    rows are ranked, so the global order costs a bounded heap per task.
     """
     distinct = F.approx_count_distinct if approx else F.count_distinct
     counts = fetches.where("third_party and ext = 'js'").groupBy("url", "host").agg(distinct("page").alias("pages"), distinct("site").alias("sites")).where(F.col("pages") >= min_pages)
-    if top_k is not None:
-        counts = counts.orderBy(F.desc("pages"), "url").limit(top_k)
-    return counts.withColumn("rank", F.row_number().over(W.orderBy(F.desc("pages"), "url")))
+    if top_k is None:
+        return counts
+    return counts.orderBy(F.desc("pages"), "url").limit(top_k).withColumn("rank", F.row_number().over(W.orderBy(F.desc("pages"), "url")))
 
 
 def propose_rules(popular: DataFrame, judged: DataFrame, min_precision: float = 1.0) -> DataFrame:

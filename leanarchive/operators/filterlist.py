@@ -9,6 +9,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from leanarchive.functions import automaton
 from leanarchive.functions.urls import decompose, host_suffixes
 from leanarchive.sources.shared import written
 
@@ -29,7 +30,7 @@ PUBLIC_TEXT = """! ads and analytics
 /old-rod.
 """
 EXCEPTION_TEXT = "@@||provider7.example.net/blue-bolt.js\n"
-PRIORITY = {"domain": 1, "file": 2, "token": 3}
+MOST_INLINE_TOKENS = 500
 SCOPES = ("third_party_js", "third_party_any", "any")
 
 
@@ -77,7 +78,8 @@ def verdicts(urls: DataFrame, rules: list[Rule]) -> DataFrame:
 
     Domain and file rules are one broadcast hash join on the URL's host
     suffixes and basename; tokens are one alternation. Domain goes before file
-    before token, then the earlier rule.
+    before token, then the earlier rule. Beyond MOST_INLINE_TOKENS tokens an
+    automaton in Arrow batches replaces the alternation.
     """
     spark = urls.sparkSession
     known = decompose(urls.select("url").distinct())
@@ -86,9 +88,15 @@ def verdicts(urls: DataFrame, rules: list[Rule]) -> DataFrame:
     hits = keyed.join(table, ["kind", "value"]).select("url", "rule_id", "kind")
     tokens = [(i, r.value.lower()) for i, r in enumerate(rules) if r.kind == "token"]
     if tokens:
-        any_token = "|".join(re.escape(v) for _, v in tokens)
-        which = F.coalesce(*[F.when(F.contains(F.lower("url"), F.lit(v)), F.lit(i)) for i, v in tokens])
-        hits = hits.unionByName(known.where(F.lower("url").rlike(any_token)).select("url", which.alias("rule_id"), F.lit("token").alias("kind")))
+        if len(tokens) <= MOST_INLINE_TOKENS:
+            any_token = "|".join(re.escape(v) for _, v in tokens)
+            which = F.coalesce(*[F.when(F.contains(F.lower("url"), F.lit(v)), F.lit(i)) for i, v in tokens])
+            token_hits = known.where(F.lower("url").rlike(any_token)).select("url", which.alias("rule_id"))
+        else:
+            numbers = F.array(*[F.lit(i) for i, _ in tokens])
+            found = known.select("url", automaton.matches(F.lower("url"), [v for _, v in tokens]).alias("m")).where(F.size("m") > 0)
+            token_hits = found.select("url", F.element_at(numbers, F.col("m")[0] + 1).alias("rule_id"))
+        hits = hits.unionByName(token_hits.withColumn("kind", F.lit("token")))
     order = F.when(F.col("kind") == "domain", 1).when(F.col("kind") == "file", 2).otherwise(3)
     best = hits.groupBy("url").agg(F.min(F.struct(order.alias("p"), "rule_id", "kind")).alias("b")).select("url", F.col("b.rule_id").alias("rule_id"), F.col("b.kind").alias("rule_kind"))
     saved = [r.value.lower() for r in rules if r.kind == "except"]

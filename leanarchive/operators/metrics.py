@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import zlib
 from functools import reduce
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -34,6 +36,16 @@ def js_share(parts: DataFrame, keys: list[str]) -> DataFrame:
     return parts.groupBy(*keys).agg(F.coalesce(F.sum(F.when(F.col("ext") == "js", F.col("len"))), F.lit(0).cast("long")).alias("js_bytes"), F.sum("len").alias("bytes")).withColumn("share", ratio(F.col("js_bytes"), F.col("bytes")))
 
 
+def zlib_bytes(body: Column | str) -> Column:
+    """Size of each text or binary body when compressed; null stays null."""
+
+    @F.pandas_udf("long")
+    def size(bodies: pd.Series) -> pd.Series:
+        return bodies.map(lambda b: None if b is None else len(zlib.compress(b.encode() if isinstance(b, str) else bytes(b))))
+
+    return size(body)
+
+
 def storage(files: DataFrame) -> DataFrame:
     """(ext, files, bytes) of deduplicated files."""
     return files.groupBy("ext").agg(F.count("*").alias("files"), F.sum("len").alias("bytes"))

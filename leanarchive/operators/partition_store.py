@@ -11,17 +11,25 @@ from leanarchive.operators import ranges
 KEYS = list(ranges.KEYS)
 
 
-def build(needed: DataFrame) -> DataFrame:
+#: Bytes of a file whose ranges meet in one row; ranges are cut at its multiples and joined again.
+BLOCK = 1 << 16
+
+
+def build(needed: DataFrame, block: int = BLOCK) -> DataFrame:
     """(url, hash, start, end, snap, crawl_ts, record_no): the records that storing snapshots in crawl order would make.
 
     First-toucher sweep: a byte belongs to the earliest (crawl_ts, snap) whose
     ranges hold it; a record is a maximal run of bytes with one owner. Equal
     ranges collapse to their first owner before the only shuffle, so a library
-    on every page sends a handful of rows. Touching ranges of different owners
+    on every page sends a handful of rows. Files are swept in blocks of bytes,
+    which bounds how many ranges meet at a time; runs are merged across them.
+    Touching ranges of different owners
     stay separate, as they lie in different containers.
     """
     firsts = needed.select(*KEYS, F.greatest("start", F.lit(0).cast("long")).alias("start"), "end", "crawl_ts", "snap").where("start < end").groupBy(*KEYS, "start", "end").agg(F.min(F.struct("crawl_ts", "snap")).alias("owner"))
-    files = firsts.groupBy(*KEYS).agg(F.collect_list(F.struct("start", "end", "owner")).alias("r"))
+    blocks = F.explode(F.sequence(F.expr(f"start div {block}"), F.expr(f"(end - 1) div {block}"))).alias("block")
+    parts = firsts.select("*", blocks).select(*KEYS, "block", F.greatest("start", F.col("block") * block).alias("start"), F.least("end", (F.col("block") + 1) * block).alias("end"), "owner")
+    files = parts.groupBy(*KEYS, "block").agg(F.collect_list(F.struct("start", "end", "owner")).alias("r"))
     points = F.array_sort(F.array_distinct(F.concat(F.col("r.start"), F.col("r.end"))))
     cut = files.withColumn("p", points)
     pieces = F.transform(

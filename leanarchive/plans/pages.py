@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from leanarchive.functions import jsparse, pagehtml
-from leanarchive.operators import filterlist, metrics, store
+from leanarchive.functions import automaton, jsparse, pagehtml
+from leanarchive.operators import filterlist, metrics, retrofit, store
 from leanarchive.plans import sql
 from leanarchive.plans.registry import query
 from leanarchive.sources import corpus
@@ -39,8 +39,8 @@ def w41(spark, sf_dir):
     """An existing archive with filtered scripts dropped and a pinning script in every page; nothing is pruned inside files."""
     f = corpus.crawl_fetch(spark, sf_dir)
     before = store.file_level(f).agg(F.sum("len").alias("bytes_before"))
-    after = store.file_level(filterlist.apply(f, filterlist.variant("curated+public"), mode="drop")).agg(F.sum("len").alias("bytes_after"))
-    html = pages(spark, sf_dir).select(pagehtml.inject_head(F.col("html"), "pinned();").alias("html"))
+    after = store.file_level(retrofit.drop_filtered(f, filterlist.variant("curated+public"))).agg(F.sum("len").alias("bytes_after"))
+    html = retrofit.pin_pages(pages(spark, sf_dir).select("html"), "pinned();")
     done = html.agg(F.count("*").alias("pages"), F.count_if(F.col("html").rlike("(?i)<head[^>]*><script>pinned")).alias("injected"), F.sum(F.length("html")).alias("chars"))
     return before.crossJoin(after).crossJoin(done)
 
@@ -114,10 +114,21 @@ def w45(spark, sf_dir):
 
 @query("w46_library_reuse", "SELECT item_id, count(*) AS documents, count(DISTINCT source) AS sources FROM benchmark b JOIN documents d ON contains(d.text, b.text) GROUP BY item_id")
 def w46(spark, sf_dir):
-    """Documents that hold a shared passage; the benchmark's passages are few and fixed, so they go to every task."""
-    lib = corpus.table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"))
-    docs = corpus.table(spark, sf_dir, "documents").select("doc_id", "source", "text")
-    return docs.join(F.broadcast(lib), F.contains("text", "passage")).groupBy("item_id").agg(F.count("*").alias("documents"), F.count_distinct("source").alias("sources"))
+    """Documents that hold a shared passage. The benchmark has a fixed number of passages, so they become one automaton and every text is read once."""
+    lib = [tuple(r) for r in corpus.table(spark, sf_dir, "benchmark").select("item_id", "text").collect()]
+    docs = corpus.table(spark, sf_dir, "documents").select("source", "text")
+    hits = docs.select("source", F.explode(automaton.matches(F.col("text"), [x for _, x in lib])).alias("n"))
+    names = F.array(*[F.lit(i).cast("long") for i, _ in lib])
+    return hits.select("source", F.element_at(names, F.col("n") + 1).alias("item_id")).groupBy("item_id").agg(F.count("*").alias("documents"), F.count_distinct("source").alias("sources"))
+
+
+@query("w03b_storage_compressed")
+def w03b(spark, sf_dir):
+    """Raw and compressed bytes of distinct texts and pages."""
+    docs = corpus.table(spark, sf_dir, "documents").select(F.lit("text").alias("kind"), F.col("text").alias("body"))
+    both = docs.unionByName(pages(spark, sf_dir).select(F.lit("html").alias("kind"), F.col("html").alias("body")))
+    once = both.groupBy("kind", F.sha2(F.col("body").cast("binary"), 256).alias("hash")).agg(F.any_value("body").alias("body"))
+    return once.select("kind", F.octet_length("body").alias("raw"), metrics.zlib_bytes("body").alias("z")).groupBy("kind").agg(F.sum("raw").alias("bytes"), F.sum("z").alias("compressed"))
 
 
 @query(

@@ -346,6 +346,13 @@ def op_stream_tumbling(spark, sf_dir):
     return streams.drained(streams.throughput(streams.event_stream(spark, sf_dir)), "complete").select(_day("start").alias("start"), "pages")
 
 
+@query("w34s_throughput_stream", "SELECT strftime(d, '%Y-%m-%d %H:%M') AS start, pages, round(pages / 86400, 9) AS per_second FROM (SELECT date_trunc('day', ts) AS d, count(*) AS pages FROM events GROUP BY 1)")
+def w34s(spark, sf_dir):
+    """Crawl throughput as a stream."""
+    done = streams.drained(streams.throughput(streams.event_stream(spark, sf_dir)), "complete")
+    return done.select(_day("start").alias("start"), "pages", F.round(F.col("pages") / 86400, 9).alias("per_second"))
+
+
 @query("op_stream_sliding", "SELECT strftime(s, '%Y-%m-%d %H:%M') AS start, count(*) AS pages FROM (SELECT unnest([time_bucket(INTERVAL 6 HOUR, ts) - to_hours(h) FOR h IN [0, 6, 12, 18]]) AS s FROM events) GROUP BY s")
 def op_stream_sliding(spark, sf_dir):
     return streams.drained(streams.throughput(streams.event_stream(spark, sf_dir), "1 day", "6 hours"), "complete").select(_day("start").alias("start"), "pages")

@@ -34,6 +34,13 @@ def test_rules(spark):
     assert filterlist.verdicts(spark.createDataFrame([("https://b.example/",)], "url string"), []).count() == 0
 
 
+def test_many_tokens(spark):
+    rules = [filterlist.Rule("token", f"t{i:04d}x") for i in range(700)]
+    urls_df = spark.createDataFrame([("https://h/T0699X/t0003x.js",), ("https://h/none.js",), (None,)], "url string")
+    got = [(r["url"], r["rule_id"]) for r in filterlist.verdicts(urls_df, rules).collect()]
+    assert got == [("https://h/T0699X/t0003x.js", 3)]
+
+
 def test_public_syntax():
     text = ["! comment", "[Adblock]", "||ads.example^", "||t.example^$script,third-party", "@@||ads.example/ok.js$script", "/banner/*", "x.com##.ad", "", "||cdn.example/path/a.js"]
     assert filterlist.parse_public(text) == [filterlist.Rule("domain", "ads.example"), filterlist.Rule("domain", "t.example"), filterlist.Rule("except", "ads.example/ok.js"), filterlist.Rule("token", "/banner/"), filterlist.Rule("token", "cdn.example/path/a.js")]

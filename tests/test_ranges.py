@@ -51,6 +51,11 @@ def test_store_equals_sequential_procedure(spark, seed):
     assert stored(partition_store.build(frame(spark, rows))) == sorted(sequential_store(rows))
 
 
+def test_blocks_change_nothing(spark):
+    rows = sample(21)
+    assert stored(partition_store.build(frame(spark, rows), block=7)) == sorted(sequential_store(rows))
+
+
 def test_append_equals_building_at_once(spark):
     rows = sorted(sample(7, n=80), key=lambda r: (r[4], r[5]))
     cut = DAY + datetime.timedelta(days=2)
