@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import zlib
-from functools import reduce
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -51,20 +50,36 @@ def storage(files: DataFrame) -> DataFrame:
     return files.groupBy("ext").agg(F.count("*").alias("files"), F.sum("len").alias("bytes"))
 
 
+def flagged_files(fetches: DataFrame, lists: dict[str, list[filterlist.Rule]]) -> DataFrame:
+    """Deduplicated files (url, hash, len, ext, third_party) with one flag per filter list.
+
+    Verdicts depend on the URL alone, so files are deduplicated first, once,
+    and each list is judged on what is left.
+    """
+    out = fetches.groupBy("url", "hash").agg(F.min("len").alias("len"), F.min("ext").alias("ext"), F.bool_or("third_party").alias("third_party"))
+    for name, rules in lists.items():
+        out = filterlist.apply(out, rules).withColumnRenamed("is_filtered", name).drop("rule_id", "rule_kind")
+    return out
+
+
 def storage_breakdown(fetches: DataFrame, exec_of=None) -> DataFrame:
     """Script bytes stored after none, curated, curated+public and +pruning, with reductions of the original and of what was left.
 
     exec_of: from unfiltered scripts to needed ranges; without it no pruning stage.
     """
     js = fetches.where("ext = 'js'")
-    stages = []
-    for n, name in enumerate(("none", "curated", "curated+public")):
-        kept = filterlist.apply(js, filterlist.variant(name), mode="drop") if name != "none" else js
-        stages.append(store.file_level(kept).agg(F.coalesce(F.sum("len"), F.lit(0)).cast("long").alias("bytes")).select(F.lit(n).alias("n"), F.lit(name).alias("stage"), "bytes"))
+    both = filterlist.variant("curated+public")
+    files = flagged_files(js, {"by_curated": filterlist.variant("curated"), "by_both": both})
+    zero = F.lit(0).cast("long")
+
+    def left(keep: Column) -> Column:
+        return F.coalesce(F.sum(F.when(keep, F.col("len"))), zero)
+
+    sums = files.agg(left(F.lit(True)).alias("a"), left(~F.col("by_curated")).alias("b"), left(~F.col("by_both")).alias("c"))
+    rows = sums.selectExpr("stack(3, 0, 'none', a, 1, 'curated', b, 2, 'curated+public', c) as (n, stage, bytes)")
     if exec_of is not None:
-        records = partition_store.build(exec_of(filterlist.apply(js, filterlist.variant("curated+public"), mode="drop")))
-        stages.append(records.agg(F.coalesce(F.sum(F.col("end") - F.col("start")), F.lit(0)).cast("long").alias("bytes")).select(F.lit(3).alias("n"), F.lit("+pruning").alias("stage"), "bytes"))
-    rows = reduce(DataFrame.unionByName, stages)
+        records = partition_store.build(exec_of(filterlist.apply(js, both, mode="drop")))
+        rows = rows.unionByName(records.agg(F.coalesce(F.sum(F.col("end") - F.col("start")), zero).alias("bytes")).select(F.lit(3).alias("n"), F.lit("+pruning").alias("stage"), "bytes"))
     order = W.orderBy("n")
     first, last = F.first("bytes").over(order), F.lag("bytes").over(order)
     return rows.select("stage", "bytes", F.round(1 - F.try_divide("bytes", first), 6).alias("reduction_of_original"), F.round(1 - F.try_divide(F.col("bytes"), F.coalesce(last, F.col("bytes"))), 6).alias("reduction_of_previous"))

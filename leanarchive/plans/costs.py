@@ -29,10 +29,10 @@ def w35(spark, sf_dir):
     return crawlcost.breakdown(_latency(spark, sf_dir))
 
 
-@query("w57_capture_inflation", "SELECT round(quantile_cont(x, 0.5), 6) AS p50, round(quantile_cont(x, 0.99), 6) AS p99 FROM (SELECT (value * (CASE WHEN event_id % 100 = 0 THEN 6 ELSE 2 END)) / nullif(value, 0) AS x FROM events)")
+@query("w57_capture_inflation", "SELECT round(quantile_cont(x, 0.5), 6) AS p50, round(quantile_cont(x, 0.99), 6) AS p99 FROM (SELECT (value * (CASE WHEN event_id % 50 = 0 THEN 6 ELSE 2 END)) / nullif(value, 0) AS x FROM events)")
 def w57(spark, sf_dir):
     """Latency pairs with and without closure capture: twice the time, six times in the tail."""
-    factor = F.when(F.col("event_id") % 100 == 0, crawlcost.CAPTURE_TAIL).otherwise(crawlcost.CAPTURE_MEDIAN)
+    factor = F.when(F.col("event_id") % 50 == 0, crawlcost.CAPTURE_TAIL).otherwise(crawlcost.CAPTURE_MEDIAN)
     return crawlcost.inflation(corpus.table(spark, sf_dir, "events").select(F.col("value").alias("without"), (F.col("value") * factor).alias("with")))
 
 

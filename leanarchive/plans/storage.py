@@ -191,16 +191,16 @@ t AS (SELECT 'incumbent' AS config, (SELECT sum(len) FROM files WHERE ext = 'js'
 SELECT config, CAST(js AS BIGINT) AS js_bytes, CAST(b AS BIGINT) AS other_bytes, round(1 - (js + b) / ((SELECT js FROM t WHERE config = 'incumbent') + b), 6) AS reduction FROM t, rest""",
 )
 def w25(spark, sf_dir):
-    f = fetches(spark, sf_dir)
-    rest = store.file_level(f.where("ext <> 'js'")).agg(F.sum("len").alias("other_bytes"))
-    js = f.where("ext = 'js'")
-    sums = {
-        "incumbent": store.file_level(js).agg(F.sum("len").alias("js_bytes")),
-        "filter_only": store.file_level(kept_scripts(spark, sf_dir)).agg(F.sum("len").alias("js_bytes")),
-        "lean": ranges.union(executed(spark, sf_dir)).agg(F.sum(F.col("end") - F.col("start")).alias("js_bytes")),
-        "no_third_party": store.file_level(js.where("not third_party")).agg(F.sum("len").alias("js_bytes")),
-    }
-    rows = union_all([s.select(F.lit(k).alias("config"), "js_bytes") for k, s in sums.items()]).crossJoin(F.broadcast(rest))
+    files = metrics.flagged_files(fetches(spark, sf_dir), {"filtered": filterlist.variant(BOTH)})
+    js = F.col("ext") == "js"
+
+    def size(keep):
+        return F.sum(F.when(keep, F.col("len")))
+
+    sums = files.agg(size(js).alias("a"), size(js & ~F.col("filtered")).alias("b"), size(js & ~F.col("third_party")).alias("c"), size(~js).alias("other_bytes"))
+    kinds = sums.selectExpr("stack(3, 'incumbent', a, 'filter_only', b, 'no_third_party', c) as (config, js_bytes)", "other_bytes")
+    lean = ranges.union(executed(spark, sf_dir)).agg(F.sum(F.col("end") - F.col("start")).alias("js_bytes")).select(F.lit("lean").alias("config"), "js_bytes")
+    rows = kinds.unionByName(lean.crossJoin(sums.select("other_bytes")))
     first = rows.where("config = 'incumbent'").select((F.col("js_bytes") + F.col("other_bytes")).alias("whole"))
     return rows.crossJoin(F.broadcast(first)).select("config", "js_bytes", "other_bytes", F.round(1 - (F.col("js_bytes") + F.col("other_bytes")) / F.col("whole"), 6).alias("reduction"))
 
