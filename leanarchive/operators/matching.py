@@ -15,14 +15,20 @@ MATCHERS = ("exact", "querystrip", "fuzzy")
 
 
 def _by_key(requests: DataFrame, crawled: DataFrame, matcher: str) -> DataFrame:
-    def numbered(df: DataFrame) -> DataFrame:
-        key = F.col("url") if matcher == "exact" else stripped(F.col("url"))
-        keyed = df.select("page", "pos", "url", key.alias("key"))
-        return keyed.withColumn("nth", F.row_number().over(W.partitionBy("page", "key").orderBy("pos")))
-
-    a = numbered(requests).select("page", F.col("pos").alias("req_pos"), F.col("url").alias("req_url"), "key", "nth")
-    b = numbered(crawled).select("page", F.col("pos").alias("crawl_pos"), F.col("url").alias("crawl_url"), "key", "nth")
-    return a.join(b, ["page", "key", "nth"], "left").select("page", "req_pos", "req_url", "crawl_pos", "crawl_url", F.when(F.col("crawl_pos").isNotNull(), F.levenshtein("req_url", "crawl_url")).alias("distance"))
+    """Both sides meet in one exchange by page: a window numbers each side's URLs of a key, and equal numbers are paired by an aggregate, not a join.
+
+    The pages' own measures group by page afterwards and need no exchange.
+    """
+    key = F.col("url") if matcher == "exact" else stripped(F.col("url"))
+    sides = [df.select("page", F.col("pos").cast("long").alias("pos"), "url", key.alias("key"), F.lit(side).alias("side")) for df, side in ((requests, "a"), (crawled, "b"))]
+    both = sides[0].unionByName(sides[1]).repartition("page")
+    nth = F.row_number().over(W.partitionBy("page", "key", "side").orderBy("pos"))
+
+    def of(side: str, column: str):
+        return F.max(F.when(F.col("side") == side, F.col(column)))
+
+    pairs = both.withColumn("nth", nth).groupBy("page", "key", "nth").agg(of("a", "pos").alias("req_pos"), of("a", "url").alias("req_url"), of("b", "pos").alias("crawl_pos"), of("b", "url").alias("crawl_url")).where("req_pos is not null")
+    return pairs.select("page", "req_pos", "req_url", "crawl_pos", "crawl_url", F.when(F.col("crawl_pos").isNotNull(), F.levenshtein("req_url", "crawl_url")).alias("distance"))
 
 
 def _fuzzy(requests: DataFrame, crawled: DataFrame, max_distance: int | None) -> DataFrame:
