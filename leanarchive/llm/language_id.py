@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from leanarchive.llm.tables import crc_held_out, fresh
+from leanarchive.llm.tables import crc_held_out, fresh, map_arrow
 from leanarchive.llm.textbytes import LOWER, column, pieces, slices
 
 UNKNOWN = "und"
@@ -169,7 +169,7 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(best, type=pa.string()), pa.array(value, type=pa.float64())], names=names)
 
     schema = docs.limit(0).withColumn(pred, F.lit("").cast("string")).withColumn(score, F.lit(0.0)).schema
-    return source.mapInArrow(run, schema)
+    return map_arrow(source, run, schema)
 
 
 def drop_unreadable(docs: DataFrame, model: Model | None, least: float = 0.05) -> DataFrame:

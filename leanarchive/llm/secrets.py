@@ -21,6 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from leanarchive.llm.tables import map_arrow
 from leanarchive.llm.textbytes import LOWER, column, runs, slices
 
 # The base patterns and least lengths.
@@ -173,4 +174,4 @@ def find_secrets(docs: DataFrame, text: str = "text", id_col: str = "doc_id") ->
             spans = [[{"kind": k, "start": s, "end": e} for s, e, k in spans_of(texts[i].as_py())] if hit[i] else [] for i in range(batch.num_rows)]
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(spans, type=_TYPE)], names=["doc_id", "spans"])
 
-    return docs.select(id_col, text).mapInArrow(run, SCHEMA)
+    return map_arrow(docs.select(id_col, text), run, SCHEMA)

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from leanarchive.llm.tables import written
+from leanarchive.llm.tables import map_arrow, written
 from leanarchive.llm.textbytes import U64, Spans, column, mix, pieces, slices
 
 WINDOW = 100
@@ -114,7 +114,7 @@ def runs_of(docs: DataFrame, window: int) -> DataFrame:
                 row, start, n, bucket, whole = window_runs(data[at[0] : at[-1]], at - at[0], window)
                 yield pa.RecordBatch.from_arrays([signed(bucket), signed(whole), pa.array(ids[first + row]), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32))], names=["bucket", "whole", "doc_id", "start", "n"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "bucket long, whole long, doc_id long, start int, n int")
+    return map_arrow(docs.select("doc_id", "text"), run, "bucket long, whole long, doc_id long, start int, n int")
 
 
 def settled(rows: DataFrame, payload: str | None = None) -> DataFrame:
@@ -181,7 +181,7 @@ def settled(rows: DataFrame, payload: str | None = None) -> DataFrame:
             yield out(kept, False)
 
     columns = ["bucket", "whole", "doc_id", "start", "n"] + ([payload] if payload else [])
-    return rows.repartition("bucket").sortWithinPartitions("bucket", "doc_id", "start").select(columns).mapInArrow(run, "bucket long, doc_id long, start int, n int, sure boolean, windows array<int>")
+    return map_arrow(rows.repartition("bucket").sortWithinPartitions("bucket", "doc_id", "start").select(columns), run, "bucket long, doc_id long, start int, n int, sure boolean, windows array<int>")
 
 
 def chunks_of(open_runs: DataFrame, docs: DataFrame, window: int) -> DataFrame:
@@ -222,7 +222,7 @@ def chunks_of(open_runs: DataFrame, docs: DataFrame, window: int) -> DataFrame:
             ids = batch.column(0).to_numpy()
             yield pa.RecordBatch.from_arrays([signed(core), signed(whole), pa.array(ids[row[s]]), pa.array((here[s] - offsets[row[s]]).astype(np.int32)), pa.array((e - s).astype(np.int32)), lists_of], names=names)
 
-    return joined.mapInArrow(run, "bucket long, whole long, doc_id long, start int, n int, windows array<int>")
+    return map_arrow(joined, run, "bucket long, whole long, doc_id long, start int, n int, windows array<int>")
 
 
 def later_windows(windows: DataFrame) -> DataFrame:
@@ -246,7 +246,7 @@ def later_windows(windows: DataFrame) -> DataFrame:
             same &= (doc != first_doc) | (at != first_at)
             yield pa.RecordBatch.from_arrays([pa.array(doc[same]), pa.array(at[same]), pa.array(np.ones(int(same.sum()), np.int32))], names=["doc_id", "start", "n"])
 
-    return windows.repartition("bucket", "check").sortWithinPartitions("bucket", "check", "doc_id", "start").mapInArrow(run, "doc_id long, start int, n int")
+    return map_arrow(windows.repartition("bucket", "check").sortWithinPartitions("bucket", "check", "doc_id", "start"), run, "doc_id long, start int, n int")
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_text: bool = False) -> DataFrame:
@@ -296,4 +296,4 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_text: bool = Fals
             yield pa.RecordBatch.from_arrays(columns, names=names)
 
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
-    return joined.mapInArrow(run, schema)
+    return map_arrow(joined, run, schema)

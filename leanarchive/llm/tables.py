@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from leanarchive.sources.shared import written  # noqa: F401
 
@@ -26,6 +29,25 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
+BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
+MOST_BATCH_BYTES = 8 << 20
+
+
+def map_arrow(df: DataFrame, run: Callable, schema: str | StructType) -> DataFrame:
+    """df.mapInArrow(run, schema) with batches of at most about 8 MB.
+
+    The limit is a runtime setting that Spark reads when the plan runs, so it
+    is lowered in the session and stays; a lower one is left alone. Long texts
+    would otherwise fill batches of 64 MB on both sides of each Python worker.
+    """
+    spark = df.sparkSession
+    now = spark.conf.get(BATCH_BYTES, "0").lower().rstrip("b")
+    size = int(now) if now.isdigit() else 0
+    if not 0 < size <= MOST_BATCH_BYTES:
+        spark.conf.set(BATCH_BYTES, str(MOST_BATCH_BYTES))
+    return df.mapInArrow(run, schema)
+
+
 def crc_held_out(column: str | Column) -> Column:
     """True where crc32 of the identifier as text leaves 1 modulo 3 (null: false)."""
     col = F.col(column) if isinstance(column, str) else column

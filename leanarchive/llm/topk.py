@@ -21,6 +21,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from leanarchive.llm.tables import map_arrow
+
 CHUNK = 2048
 
 
@@ -128,6 +130,6 @@ def top_k(vectors: DataFrame, k: int = 20, every: int = 20, scale: float = 64.0,
                 key = no + (np.int64(r["block"]) << 32)
                 yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (key, q_ids[no], ids, scores)], names=["key", "query_id", "vec_id", "score"])
 
-    found = units.mapInArrow(run, "key long, query_id long, vec_id long, score long")
+    found = map_arrow(units, run, "key long, query_id long, vec_id long, score long")
     nth = F.row_number().over(W.partitionBy("query_id", "key").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", nth).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

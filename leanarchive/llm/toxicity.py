@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from leanarchive.llm.tables import crc_held_out
+from leanarchive.llm.tables import crc_held_out, map_arrow
 from leanarchive.llm.textbytes import LOWER, U64, Spans, column, mix, pieces, runs, shingle_sets, slices
 
 #: Seed lexicon: common insults of four languages.
@@ -241,4 +241,4 @@ def score(docs: DataFrame, scorer: Scorer, text: str = "text", id_col: str = "do
             value = scorer.scores(*column(batch.column(1)))
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(value, type=pa.float64())], names=["doc_id", "score"])
 
-    return docs.select(id_col, text).mapInArrow(run, "doc_id long, score double")
+    return map_arrow(docs.select(id_col, text), run, "doc_id long, score double")
