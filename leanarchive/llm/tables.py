@@ -41,7 +41,7 @@ def map_arrow(df: DataFrame, run: Callable, schema: str | StructType) -> DataFra
     would otherwise fill batches of 64 MB on both sides of each Python worker.
     """
     spark = df.sparkSession
-    now = spark.conf.get(BATCH_BYTES, "0").lower().rstrip("b")
+    now = spark.conf.get(BATCH_BYTES).lower().rstrip("b")
     size = int(now) if now.isdigit() else 0
     if not 0 < size <= MOST_BATCH_BYTES:
         spark.conf.set(BATCH_BYTES, str(MOST_BATCH_BYTES))
