@@ -205,7 +205,7 @@ def w25(spark, sf_dir):
     return rows.crossJoin(F.broadcast(first)).select("config", "js_bytes", "other_bytes", F.round(1 - (F.col("js_bytes") + F.col("other_bytes")) / F.col("whole"), 6).alias("reduction"))
 
 
-_PACKED = {"lean": f"{sql.FETCH}, {sql.KEPT}, {sql.EXEC}, {sql.records()}, {sql.packed()}", "incumbent": f"{sql.FETCH}, {sql.FILES}, {sql.WHOLE}, {sql.packed('whole')}"}
+PACKED_SQL = {"lean": f"{sql.FETCH}, {sql.KEPT}, {sql.EXEC}, {sql.records()}, {sql.packed()}", "incumbent": f"{sql.FETCH}, {sql.FILES}, {sql.WHOLE}, {sql.packed('whole')}"}
 
 
 def _crawl_entries(layout: str) -> str:
@@ -221,11 +221,11 @@ FROM (SELECT url, crawl_ts, max(hash) AS hash FROM {source} GROUP BY ALL) a JOIN
 
 for _layout in ("incumbent", "lean"):
 
-    @query(f"w28_crawl_index_{_layout}", f"WITH {_PACKED[_layout]} {_crawl_entries(_layout)}")
+    @query(f"w28_crawl_index_{_layout}", f"WITH {PACKED_SQL[_layout]} {_crawl_entries(_layout)}")
     def w28(spark, sf_dir, layout=_layout):
         return store.exploded(store.crawl_index(packed(spark, sf_dir, layout), layout))
 
-    @query(f"w29_serving_index_{_layout}", f"WITH {_PACKED[_layout]} {_serving_entries('fetched' if _layout == 'incumbent' else '(SELECT * FROM kept WHERE ext = $$js$$)')}")
+    @query(f"w29_serving_index_{_layout}", f"WITH {PACKED_SQL[_layout]} {_serving_entries('fetched' if _layout == 'incumbent' else '(SELECT * FROM kept WHERE ext = $$js$$)')}")
     def w29(spark, sf_dir, layout=_layout):
         asked = fetches(spark, sf_dir) if layout == "incumbent" else kept_scripts(spark, sf_dir)
         return store.exploded(store.serving_index(packed(spark, sf_dir, layout), asked, layout))
@@ -235,7 +235,7 @@ def _size_sql(layout: str) -> str:
     key = "octet_length(encode(url))" if layout == "incumbent" else "octet_length(encode(url)) + 32"
     crawl = f"SELECT 'crawl_{layout}' AS index, count(DISTINCT ({'url' if layout == 'incumbent' else 'url, hash'})) AS keys, count(*) AS entries, sum({40 if layout == 'incumbent' else 24}) + (SELECT sum({key}) FROM (SELECT DISTINCT url{'' if layout == 'incumbent' else ', hash'} FROM c)) AS bytes FROM c"
     serve = f"SELECT 'serving_{layout}', count(DISTINCT (url, crawl_ts)), count(*), count(*) * 16 + (SELECT sum(octet_length(encode(url)) + 8) FROM (SELECT DISTINCT url, crawl_ts FROM s)) FROM s"
-    return f"WITH {_PACKED[layout]}, c AS ({_crawl_entries(layout)}), s AS ({_serving_entries('fetched' if layout == 'incumbent' else '(SELECT * FROM kept WHERE ext = $$js$$)')}) {crawl} UNION ALL {serve}"
+    return f"WITH {PACKED_SQL[layout]}, c AS ({_crawl_entries(layout)}), s AS ({_serving_entries('fetched' if layout == 'incumbent' else '(SELECT * FROM kept WHERE ext = $$js$$)')}) {crawl} UNION ALL {serve}"
 
 
 @query("w26_index_size", f"SELECT index, CAST(keys AS BIGINT) AS keys, CAST(entries AS BIGINT) AS entries, CAST(bytes AS BIGINT) AS bytes FROM (({_size_sql('incumbent')}) UNION ALL ({_size_sql('lean')}))")
@@ -257,7 +257,7 @@ def w27(spark, sf_dir):
 
 def _io_sql(layout: str) -> str:
     f = "fetched" if layout == "incumbent" else "kept"
-    return f"""(WITH {_PACKED[layout]}{', kept AS (SELECT * FROM fetched)' if layout == 'incumbent' else ''}, snaps AS (SELECT DISTINCT site, snap FROM {f}), w AS (SELECT snap, count(*) AS w FROM packed GROUP BY snap),
+    return f"""(WITH {PACKED_SQL[layout]}{', kept AS (SELECT * FROM fetched)' if layout == 'incumbent' else ''}, snaps AS (SELECT DISTINCT site, snap FROM {f}), w AS (SELECT snap, count(*) AS w FROM packed GROUP BY snap),
 h AS (SELECT url, hash, count(*) AS r FROM packed GROUP BY ALL), c AS (SELECT site, coalesce(w, 0) AS ios FROM snaps LEFT JOIN w USING (snap)),
 s AS (SELECT site, snap, sum(coalesce(r, 1)) AS ios FROM (SELECT DISTINCT site, snap, url, hash, ext FROM {f}) LEFT JOIN h USING (url, hash) GROUP BY ALL),
 m AS (SELECT 'crawl' AS op, site, quantile_cont(ios, 0.5) AS a, quantile_cont(ios, 0.9) AS b FROM c GROUP BY site UNION ALL SELECT 'serve', site, quantile_cont(ios, 0.5), quantile_cont(ios, 0.9) FROM s GROUP BY site)
@@ -284,7 +284,7 @@ for _asof in ("exact", "backward"):
 
     @query(
         f"w42_serve_asof_{_asof}",
-        f"""WITH {_PACKED['lean']}, {_REQUESTS}, known AS (SELECT url, crawl_ts, max(hash) AS hash FROM kept WHERE ext = 'js' GROUP BY ALL),
+        f"""WITH {PACKED_SQL['lean']}, {_REQUESTS}, known AS (SELECT url, crawl_ts, max(hash) AS hash FROM kept WHERE ext = 'js' GROUP BY ALL),
 chosen AS (SELECT r.url, r.ts, k.hash FROM requests r {'LEFT JOIN known k ON r.url = k.url AND r.ts = k.crawl_ts' if _asof == 'exact' else 'ASOF LEFT JOIN known k ON r.url = k.url AND r.ts >= k.crawl_ts'})
 SELECT c.url, c.ts, c.hash, count(p.container) AS records, CAST(coalesce(sum(p.length), 0) AS BIGINT) AS bytes FROM chosen c LEFT JOIN packed p ON c.url = p.url AND c.hash = p.hash GROUP BY ALL""",
     )

@@ -10,12 +10,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from leanarchive.functions import jsparse, urls
+from leanarchive.functions import urls
 from leanarchive.operators import ranges
-from leanarchive.plans import sql
+from leanarchive.plans import sql, sqlfront
 from leanarchive.plans.pages import SCRIPT
 from leanarchive.plans.registry import query
-from leanarchive.plans.storage import executed, fetches
+from leanarchive.plans.storage import PACKED_SQL, executed, fetches, kept_scripts, packed
 from leanarchive.sources import containers, corpus
 from leanarchive.sources.shared import shared_folder, written
 from leanarchive.streaming import streams
@@ -313,27 +313,28 @@ def op_udaf_ranges(spark, sf_dir):
 
 @query("op_udtf_script")
 def op_udtf_script(spark, sf_dir):
-    """A table function that lists a script's functions, joined laterally."""
-    spark.udtf.register("js_functions", JsFunctions)
+    """A table function that lists a script's functions and calls, joined laterally."""
+    sqlfront.register(spark, sf_dir)
     t(spark, sf_dir, "pages").select("page_id", F.regexp_extract("html", SCRIPT, 1).alias("src")).where("src <> ''").createOrReplaceTempView("page_scripts")
     return spark.sql("SELECT page_id, name, kind FROM page_scripts, LATERAL js_functions(src)")
 
 
-@F.udtf(returnType="name string, kind string")
-class JsFunctions:
-    def eval(self, src: str):
-        for name, _ in jsparse.calls(src or ""):
-            yield name, "call"
-        for f in jsparse.functions(src or "") or []:
-            yield f.name, "function"
+@query(
+    "op_sql_front",
+    f"""WITH {sql.FETCH}, {sql.KEPT}, {sql.EXEC}, {sql.records()}, r AS (SELECT url, count(*) AS records, sum(stop - start) AS bytes FROM records GROUP BY url)
+SELECT regexp_extract(url, '^https://([^/]*)', 1) AS host, CAST(sum(records) AS BIGINT) AS records, CAST(sum(bytes) AS BIGINT) AS bytes FROM r GROUP BY 1""",
+)
+def op_sql_front(spark, sf_dir):
+    """Methods called from SQL: the partition store as a view and a URL function."""
+    sqlfront.register(spark, sf_dir)
+    return spark.sql("SELECT url_host(url) AS host, count(*) AS records, sum(end - start) AS bytes FROM partition_record GROUP BY 1")
 
 
-@query("op_sql_front", f"WITH {sql.FETCH} SELECT ext, count(*) AS n FROM fetched WHERE third_party GROUP BY ext")
-def op_sql_front(spark, sf_dir):
-    """A method called from SQL: the crawl table as a view and a registered SQL function."""
-    fetches(spark, sf_dir).createOrReplaceTempView("crawl_fetches")
-    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION is_provider(h STRING) RETURNS BOOLEAN RETURN h LIKE '%.example.net'")
-    return spark.sql("SELECT ext, count(*) AS n FROM crawl_fetches WHERE is_provider(host) GROUP BY ext")
+@query("op_sql_classes", f"WITH {sql.ACCESS['server_only']} SELECT CASE action WHEN 'click' THEN 'navigational' WHEN 'view' THEN 'informational' ELSE 'transactional' END AS kind, count(DISTINCT (page, handler)) AS handlers FROM access GROUP BY 1")
+def op_sql_classes(spark, sf_dir):
+    """Handlers by class, from SQL."""
+    sqlfront.register(spark, sf_dir)
+    return spark.sql("SELECT interaction_class(action) AS kind, count(DISTINCT page, handler) AS handlers FROM state_access GROUP BY 1")
 
 
 def _day(c):
@@ -389,3 +390,14 @@ def op_stream_state(spark, sf_dir):
     finally:
         spark.conf.set(provider, before)
     return records.groupBy("url", "hash").agg(F.sum(F.col("end") - F.col("start")).alias("bytes"))
+
+
+@query(
+    "w29s_serving_index_stream",
+    f"""WITH {PACKED_SQL['lean']} SELECT url, crawl_ts, container, "offset" FROM (SELECT url, crawl_ts, max(hash) AS hash FROM kept WHERE ext = 'js' GROUP BY ALL) JOIN (SELECT url, hash, container, "offset" FROM packed) USING (url, hash)""",
+)
+def w29s(spark, sf_dir):
+    """The serving index derived asynchronously: record files arrive as a stream, each batch adds its entries once."""
+    feed = written(packed(spark, sf_dir, "lean").select("url", "hash", "container", "offset"), "record-feed")
+    stream = spark.readStream.schema(feed.schema).option("maxFilesPerTrigger", 2).parquet(feed.inputFiles()[0].rpartition("/")[0])
+    return streams.serving_entries(stream, kept_scripts(spark, sf_dir))

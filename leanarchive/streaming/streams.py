@@ -12,7 +12,7 @@ from pyspark.sql import types as T
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from leanarchive.sources.schemas import EVENTS
-from leanarchive.sources.shared import shared_folder
+from leanarchive.sources.shared import shared_folder, written
 
 
 def event_stream(spark: SparkSession, folder: str, watermark: str = "1 hour") -> DataFrame:
@@ -53,6 +53,23 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     return written.where(F.col("epoch") == last).drop("epoch")
 
 
+def serving_entries(records: DataFrame, fetches: DataFrame) -> DataFrame:
+    """(url, crawl_ts, container, offset): serving index entries of records (url, hash, container, offset) as they arrive.
+
+    Each micro-batch overwrites its own part, named by the batch, so a batch
+    that is run again after a failure adds nothing twice.
+    """
+    spark = records.sparkSession
+    base = f"{shared_folder(spark)}/serving-{uuid.uuid4().hex}"
+    asked = written(fetches.groupBy("url", "crawl_ts").agg(F.max("hash").alias("hash")), "versions")
+
+    def add(batch: DataFrame, epoch: int) -> None:
+        asked.join(batch, ["url", "hash"]).select("url", "crawl_ts", "container", "offset").write.mode("overwrite").parquet(f"{base}/index/epoch={epoch}")
+
+    records.writeStream.option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(add).start().awaitTermination()
+    return spark.read.parquet(f"{base}/index").drop("epoch")
+
+
 RECORDS = T.StructType([T.StructField("url", T.StringType()), T.StructField("hash", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("snap", T.LongType()), T.StructField("record_no", T.LongType())])
 
 
