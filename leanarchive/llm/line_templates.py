@@ -51,7 +51,7 @@ def recurring_lines(docs: DataFrame, depth: int = 4, max_children: int = 8, min_
     numbers of their lines in shared leaves. Both joins of texts are merge
     joins at every size: the other side grows with the documents.
     """
-    leaves = with_leaf(split_lines(docs), depth).select("leaf", "doc_id", "line_no")
+    leaves = written(with_leaf(split_lines(docs), depth).select("leaf", "doc_id", "line_no"), "leaves")
     shared = leaves.select("leaf", "doc_id").distinct().groupBy("leaf").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("leaf")
     numbers = leaves.join(shared, "leaf").groupBy("doc_id").agg(F.collect_set("line_no").alias("near"))
     near = with_leaf(split_lines(docs.join(numbers.hint("merge"), "doc_id")).where(F.array_contains("near", F.col("line_no"))).drop("near"), depth)
