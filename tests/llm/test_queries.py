@@ -89,12 +89,8 @@ def test_suffix_dedup_brute_force(spark, sf_dir, docs):
         assert tuple(got[i]) == (i, len(b), sum(gone), spans, hashlib.sha256(left).hexdigest())
 
 
-def test_suffix_dedup_periodic_texts(spark):
-    """Runs of one byte and short periods, whose windows all look alike."""
-    from leanarchive.llm import suffix_dedup
-
-    rows = [(0, "a" * 250), (1, "ab" * 120), (2, "xyz" * 30 + "a" * 130), (3, "ab" * 60 + "q" + "ab" * 60), (4, "ß" * 80)]
-    got = {r["doc_id"]: r["n_removed"] for r in suffix_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+def removed(rows):
+    """Bytes removed of each text, window by window."""
     seen, want = set(), {}
     for i, t in rows:
         b = t.encode()
@@ -104,7 +100,33 @@ def test_suffix_dedup_periodic_texts(spark):
                 gone[p : p + 100] = b"\1" * 100
             seen.add(b[p : p + 100])
         want[i] = sum(gone)
-    assert got == want
+    return want
+
+
+@pytest.mark.parametrize("most", [2, 250_000])
+def test_suffix_dedup_hot_passage(spark, monkeypatch, most):
+    """A passage in many texts with different surroundings, also when a bucket outgrows what is kept in memory."""
+    import random
+
+    from leanarchive.llm import suffix_dedup
+
+    monkeypatch.setattr(suffix_dedup, "MOST_RUNS", most)
+    r = random.Random(4)
+    noise = lambda n: "".join(r.choice("abcdefgh ") for _ in range(n))
+    passage = noise(300)
+    rows = [(i, noise(r.randrange(150)) + passage[r.randrange(60) : 300 - r.randrange(60)] + noise(r.randrange(150))) for i in range(60)]
+    rows += [(100 + i, t) for i, t in rows[:5]]
+    got = {x["doc_id"]: x["n_removed"] for x in suffix_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == removed(rows) and sum(got.values()) > 10_000
+
+
+def test_suffix_dedup_periodic_texts(spark):
+    """Runs of one byte and short periods, whose windows all look alike."""
+    from leanarchive.llm import suffix_dedup
+
+    rows = [(0, "a" * 250), (1, "ab" * 120), (2, "xyz" * 30 + "a" * 130), (3, "ab" * 60 + "q" + "ab" * 60), (4, "ß" * 80)]
+    got = {r["doc_id"]: r["n_removed"] for r in suffix_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == removed(rows)
 
 
 def base_spans(text):
