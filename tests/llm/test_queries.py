@@ -209,6 +209,20 @@ def test_topk_blocks_agree(spark, sf_dir):
     assert spark_rows(topk.top_k(v, query_rows=7, shard_rows=50, sample=40)) == spark_rows(queries.QUERIES["op1_topk"](spark, sf_dir))
 
 
+def test_line_templates(spark):
+    """Variable fields are generalised, by digits and by how many words a place takes; other lines stay."""
+    from leanarchive.llm import line_templates
+
+    names = ["ann", "bob", "cy", "dee", "eve", "flo", "gus", "hal", "ivy", "joe"]
+    rows = [(i, f"intro {names[i]} alone here now {names[-i]}\nuser {i} logged in at 10:0{i}\nposted to the list by {names[i]} on this site\nunique tail {names[i]}") for i in range(10)]
+    rows += [(20, "posted to the list by nobody"), (21, "user 7 left")]
+    got = {r["doc_id"]: r for r in line_templates.drop_recurring(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i in range(10):
+        lines = rows[i][1].split("\n")
+        assert got[i]["kept_text"] == "\n".join([lines[0], lines[3]]) and got[i]["n_dropped"] == 2 and got[i]["n_lines"] == 4
+    assert got[20]["n_dropped"] == got[21]["n_dropped"] == 0
+
+
 def test_pipeline_against_parts(spark, sf_dir, docs):
     """Every stage on what its predecessor kept: packed words are those of mixed copies of unique, readable texts."""
     import corpus_pipeline
