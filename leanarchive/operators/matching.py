@@ -14,39 +14,60 @@ from leanarchive.operators.metrics import ratio
 MATCHERS = ("exact", "querystrip", "fuzzy")
 
 
-def _by_key(requests: DataFrame, crawled: DataFrame, matcher: str) -> DataFrame:
+def tagged(requests: DataFrame, crawled: DataFrame) -> DataFrame:
+    """(page, pos, url, side): requests as side "a", crawled URLs as side "b"."""
+    sides = [df.select("page", F.col("pos").cast("long").alias("pos"), "url", F.lit(side).alias("side")) for df, side in ((requests, "a"), (crawled, "b"))]
+    return sides[0].unionByName(sides[1])
+
+
+def _by_key(both: DataFrame, matcher: str) -> DataFrame:
     """Both sides meet in one exchange by page: a window numbers each side's URLs of a key, and equal numbers are paired by an aggregate, not a join.
 
     The pages' own measures group by page afterwards and need no exchange.
     """
     key = F.col("url") if matcher == "exact" else stripped(F.col("url"))
-    sides = [df.select("page", F.col("pos").cast("long").alias("pos"), "url", key.alias("key"), F.lit(side).alias("side")) for df, side in ((requests, "a"), (crawled, "b"))]
-    both = sides[0].unionByName(sides[1]).repartition("page")
     nth = F.row_number().over(W.partitionBy("page", "key", "side").orderBy("pos"))
 
     def of(side: str, column: str):
         return F.max(F.when(F.col("side") == side, F.col(column)))
 
-    pairs = both.withColumn("nth", nth).groupBy("page", "key", "nth").agg(of("a", "pos").alias("req_pos"), of("a", "url").alias("req_url"), of("b", "pos").alias("crawl_pos"), of("b", "url").alias("crawl_url")).where("req_pos is not null")
+    met = both.select("page", "pos", "url", "side", key.alias("key")).repartition("page").withColumn("nth", nth)
+    pairs = met.groupBy("page", "key", "nth").agg(of("a", "pos").alias("req_pos"), of("a", "url").alias("req_url"), of("b", "pos").alias("crawl_pos"), of("b", "url").alias("crawl_url"))
     return pairs.select("page", "req_pos", "req_url", "crawl_pos", "crawl_url", F.when(F.col("crawl_pos").isNotNull(), F.levenshtein("req_url", "crawl_url")).alias("distance"))
 
 
-def _fuzzy(requests: DataFrame, crawled: DataFrame, max_distance: int | None) -> DataFrame:
+def _fuzzy(both: DataFrame, max_distance: int | None) -> DataFrame:
     """One row-local fold a page: each request in order takes the closest URL left, ties to the earliest."""
-    a = requests.groupBy("page").agg(F.array_sort(F.collect_list(F.struct("pos", "url"))).alias("asked"))
-    b = crawled.groupBy("page").agg(F.array_sort(F.collect_list(F.struct("pos", "url"))).alias("left"))
-    pages = a.join(b, "page", "left").withColumn("left", F.expr("coalesce(left, array())"))
+
+    def urls_of(side: str):
+        return F.array_sort(F.collect_list(F.when(F.col("side") == side, F.struct("pos", "url"))))
+
+    pages = both.groupBy("page").agg(urls_of("a").alias("asked"), urls_of("b").alias("left"))
     limit = "" if max_distance is None else f"and best.d <= {max_distance}"
     step = f"""aggregate(asked,
         named_struct('left', left, 'out', cast(array() as array<struct<req_pos:bigint,req_url:string,crawl_pos:bigint,crawl_url:string,distance:int>>)),
         (acc, r) -> transform(array(array_min(transform(acc.left, c -> named_struct('d', levenshtein(r.url, c.url), 'pos', c.pos, 'url', c.url)))), best ->
           named_struct('left', if(best is not null {limit}, filter(acc.left, c -> c.pos <> best.pos), acc.left),
-            'out', array_append(acc.out, named_struct('req_pos', cast(r.pos as bigint), 'req_url', r.url,
-              'crawl_pos', cast(if(best is not null {limit}, best.pos, null) as bigint), 'crawl_url', if(best is not null {limit}, best.url, null), 'distance', if(best is not null {limit}, best.d, null)))))[0],
-        acc -> acc.out)"""
+            'out', array_append(acc.out, named_struct('req_pos', r.pos, 'req_url', r.url,
+              'crawl_pos', if(best is not null {limit}, best.pos, null), 'crawl_url', if(best is not null {limit}, best.url, null), 'distance', if(best is not null {limit}, best.d, null)))))[0],
+        acc -> concat(acc.out, transform(acc.left, c -> named_struct('req_pos', cast(null as bigint), 'req_url', cast(null as string), 'crawl_pos', c.pos, 'crawl_url', c.url, 'distance', cast(null as int)))))"""
     return pages.select("page", F.inline(F.expr(step)))
 
 
+def match_sides(both: DataFrame, matcher: str = "querystrip", max_distance: int | None = None) -> DataFrame:
+    """As match, of rows of both sides (see tagged), with crawled URLs that no request took as rows without request."""
+    if matcher not in MATCHERS:
+        raise ValueError(matcher)
+    return _fuzzy(both, max_distance) if matcher == "fuzzy" else _by_key(both, matcher)
+
+
+def page_measures(matched: DataFrame) -> DataFrame:
+    """(page, requests, failed, failed_fraction, stored, unused, unused_fraction) of match_sides rows; fractions are null without a denominator."""
+    asked, stored = F.col("req_pos").isNotNull(), F.col("crawl_pos").isNotNull()
+    sums = matched.groupBy("page").agg(F.count_if(asked).alias("requests"), F.count_if(asked & ~stored).alias("failed"), F.count_if(stored).alias("stored"), F.count_if(stored & ~asked).alias("unused"))
+    return sums.withColumns({"failed_fraction": ratio(F.col("failed"), F.col("requests")), "unused_fraction": ratio(F.col("unused"), F.col("stored"))})
+
+
 def match(requests: DataFrame, crawled: DataFrame, matcher: str = "querystrip", max_distance: int | None = None, exact_first: bool = False) -> DataFrame:
     """(page, req_pos, req_url, crawl_pos, crawl_url, distance) of every request; unmatched ones with nulls.
 
@@ -59,12 +80,12 @@ def match(requests: DataFrame, crawled: DataFrame, matcher: str = "querystrip",
     if matcher not in MATCHERS:
         raise ValueError(matcher)
     if exact_first and matcher != "exact":
-        first = _by_key(requests, crawled, "exact")
-        done = first.where("crawl_pos is not null")
+        first = _by_key(tagged(requests, crawled), "exact")
+        done = first.where("req_pos is not null and crawl_pos is not null")
         rest_a = requests.join(done.select("page", F.col("req_pos").alias("pos")), ["page", "pos"], "left_anti")
         rest_b = crawled.join(done.select("page", F.col("crawl_pos").alias("pos")), ["page", "pos"], "left_anti")
         return done.unionByName(match(rest_a, rest_b, matcher, max_distance))
-    return _by_key(requests, crawled, matcher) if matcher != "fuzzy" else _fuzzy(requests, crawled, max_distance)
+    return match_sides(tagged(requests, crawled), matcher, max_distance).where("req_pos is not null")
 
 
 def unmatched(matched: DataFrame) -> DataFrame:

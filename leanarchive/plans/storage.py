@@ -11,6 +11,7 @@ from leanarchive.operators import curation, filterlist, metrics, partition_store
 from leanarchive.plans import sql
 from leanarchive.plans.registry import query
 from leanarchive.sources import corpus
+from leanarchive.sources.shared import written
 
 BOTH = "curated+public"
 
@@ -267,16 +268,18 @@ SELECT '{layout}' AS layout, op, round(quantile_cont(a, 0.5), 6) AS p50, round(q
 @query("w36_index_io", f"{_io_sql('incumbent')} UNION ALL {_io_sql('lean')}".replace("coalesce(r, 1)", "coalesce(r, CASE WHEN ext = 'js' THEN 0 ELSE 1 END)"))
 def w36(spark, sf_dir):
     """Index I/Os a snapshot: everything fetched in the incumbent, everything unfiltered in the lean archive (other types one record each)."""
-    f = fetches(spark, sf_dir)
-    lean = filterlist.apply(f, filterlist.variant(BOTH), mode="drop")
+    f = written(filterlist.apply(fetches(spark, sf_dir), filterlist.variant(BOTH)), "flagged-fetches")
+    lean = f.where("not is_filtered")
+    stores = {"incumbent": (f, store.whole_files(store.file_level(f))), "lean": (lean, partition_store.build(corpus.exec_ranges(lean.where("ext = 'js'"))))}
 
-    def io(rows, p, layout):
+    def io(rows, records, layout):
+        p = written(records.select("url", "hash", "snap"), "records")
         held = p.groupBy("url", "hash").agg(F.count("*").alias("r"))
         reads = rows.select("site", "snap", "url", "hash", "ext").distinct().join(held, ["url", "hash"], "left").groupBy("site", "snap").agg(F.sum(F.coalesce("r", F.when(F.col("ext") == "js", 0).otherwise(1))).alias("ios"))
         writes = rows.select("site", "snap").distinct().join(p.groupBy("snap").agg(F.count("*").alias("w")), "snap", "left").select("site", "snap", F.coalesce("w", F.lit(0)).alias("ios"))
         return [metrics.site_median(x).select(F.lit(layout).alias("layout"), F.lit(op).alias("op"), "p50", "p90") for op, x in (("crawl", writes), ("serve", reads))]
 
-    return union_all([*io(f, packed(spark, sf_dir, "incumbent"), "incumbent"), *io(lean, packed(spark, sf_dir, "lean"), "lean")])
+    return union_all([row for layout, (rows, records) in stores.items() for row in io(rows, records, layout)])
 
 
 _REQUESTS = "requests AS (SELECT DISTINCT url, crawl_ts + to_days(g) AS ts FROM kept, (VALUES (0), (1), (30)) v(g) WHERE ext = 'js')"

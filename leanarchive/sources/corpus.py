@@ -69,23 +69,30 @@ def state_access(spark: SparkSession, sf_dir: str, variant: str = "server_only")
     )
 
 
-def client_requests(fetches: DataFrame, pinned: bool) -> tuple[DataFrame, DataFrame]:
-    """(requests, crawled) with page = snap, pos, url: what a phone asks for in replay, and what a desktop crawl stored.
+def client_loads(fetches: DataFrame) -> DataFrame:
+    """(client, page = snap, pos, url, side, len): what each client asks for in replay (side a), and what a desktop crawl stored (side b).
 
-    Which scripts depend on screen width, device, time or presence follows z.
+    client: unpinned (a phone) or pinned. Which scripts depend on screen width,
+    device, time or presence follows z. One pass over the fetches.
     """
     z, url, snap = F.col("z"), F.col("url"), F.col("snap").cast("string")
-    width = F.concat(url, F.lit("?w=1920"))
-    crawled = F.when(z == 0, width).when(z == 3, F.concat(url, F.lit("?t="), snap)).otherwise(url)
-    later = F.concat(url, F.lit("?t="), (F.col("snap") + 1).cast("string"))
-    if pinned:
-        asked = F.array(F.when(z == 0, width).when(z == 3, later).otherwise(url))
-    else:
-        mobile = F.regexp_replace(url, r"\.([a-z]+)$", "-m.$1")
-        asked = F.when(z == 0, F.array(F.concat(url, F.lit("?w=375")))).when(z == 1, F.array(mobile)).when(z == 2, F.array().cast("array<string>")).when(z == 3, F.array(later)).when(z == 4, F.array(url, F.concat(url, F.lit("?extra")))).otherwise(F.array(url))
-    requests = fetches.select("site", F.col("snap").alias("page"), F.posexplode(asked).alias("i", "url"), "seq", "len").select("site", "page", (2 * F.col("seq") + F.col("i")).cast("int").alias("pos"), "url", "len")
-    stored = fetches.select("site", F.col("snap").alias("page"), (2 * F.col("seq")).cast("int").alias("pos"), crawled.alias("url"), "len")
-    return requests, stored
+    width, later = F.concat(url, F.lit("?w=1920")), F.concat(url, F.lit("?t="), (F.col("snap") + 1).cast("string"))
+    stored = F.when(z == 0, width).when(z == 3, F.concat(url, F.lit("?t="), snap)).otherwise(url)
+    mobile = F.regexp_replace(url, r"\.([a-z]+)$", "-m.$1")
+    phone = F.when(z == 0, F.array(F.concat(url, F.lit("?w=375")))).when(z == 1, F.array(mobile)).when(z == 2, F.array().cast("array<string>")).when(z == 3, F.array(later)).when(z == 4, F.array(url, F.concat(url, F.lit("?extra")))).otherwise(F.array(url))
+    asked = {"unpinned": phone, "pinned": F.array(F.when(z == 0, width).when(z == 3, later).otherwise(url))}
+
+    def rows(client: str, side: str, urls):
+        return F.transform(urls, lambda u, i: F.struct(F.lit(client).alias("client"), F.lit(side).alias("side"), (2 * F.col("seq") + i).cast("int").alias("pos"), u.alias("url")))
+
+    every = F.concat(*[rows(c, "a", asked[c]) for c in asked], *[rows(c, "b", F.array(stored)) for c in asked])
+    return fetches.select("site", F.col("snap").alias("page"), "len", F.explode(every).alias("r")).select("r.client", "site", "page", "r.pos", "r.url", "r.side", "len")
+
+
+def client_requests(fetches: DataFrame, pinned: bool) -> tuple[DataFrame, DataFrame]:
+    """(requests, crawled) of one client, see client_loads."""
+    loads = client_loads(fetches).where(F.col("client") == ("pinned" if pinned else "unpinned"))
+    return tuple(loads.where(F.col("side") == s).select("site", "page", "pos", "url", "len") for s in "ab")
 
 
 def page_url_pairs(spark: SparkSession, sf_dir: str, sources: str = "all") -> tuple[DataFrame, DataFrame]:
