@@ -11,6 +11,9 @@ from pyspark.sql import DataFrame, SparkSession
 CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
+_written: list[str] = []
+
+
 def shared_folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir of the session; a temporary folder only where it is unset (local tests)."""
     own = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
@@ -34,7 +37,17 @@ def written(df: DataFrame, name: str) -> DataFrame:
     before = spark.conf.get(CLEAN, "false")
     spark.conf.set(CLEAN, "true")
     try:
+        _written.append(path)
         df.write.parquet(path)
     finally:
         spark.conf.set(CLEAN, before)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def forget(spark: SparkSession) -> int:
+    """Deletes the tables that `written` has made in this process and says how many; plans that read them can't run again."""
+    n = 0
+    while _written:
+        path = spark._jvm.org.apache.hadoop.fs.Path(_written.pop())
+        n += bool(path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True))
+    return n
