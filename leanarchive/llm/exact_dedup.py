@@ -71,11 +71,12 @@ def exact_groups(
     cold = split.repartitionByRange(F.col(head), F.col(h)).withColumn(keep_id, pick(id_col).over(run)).withColumn(size, F.count(F.lit(1)).over(run)).withColumn(kept, F.row_number().over(run.orderBy(first)) == 1)
     out = finish(cold)
     if hot:
-        hot_rows = keyed.where(F.xxhash64(norm).isin(hot))
-        totals = hot_rows.groupBy(norm).agg(pick(id_col).alias(keep_id), F.count(F.lit(1)).alias(size))
-        joined = hot_rows.join(F.broadcast(totals), norm).withColumn(h, F.xxhash64(norm))
-        repeated = W.partitionBy(h, norm, id_col).orderBy(h)
-        out = out.unionByName(finish(joined.withColumn(kept, F.col(id_col).eqNullSafe(F.col(keep_id)) & (F.row_number().over(repeated) == 1))))
+        # the number of a row in its scan tells repeated rows apart; both uses of hot_rows scan the same splits
+        hot_rows = keyed.where(F.xxhash64(norm).isin(hot)).withColumn(h, F.monotonically_increasing_id())
+        own = F.col(id_col)
+        best = F.min(F.struct(own.isNull(), own, h)) if keep == "smallest" else F.max(F.struct(own.isNotNull(), own, h))
+        totals = hot_rows.groupBy(norm).agg(best.alias(head), F.count(F.lit(1)).alias(size)).select(norm, F.col(head)[id_col].alias(keep_id), F.col(head)[h].alias(head), size)
+        out = out.unionByName(finish(hot_rows.join(F.broadcast(totals), norm).withColumn(kept, F.col(h) == F.col(head))))
     return out
 
 
