@@ -14,6 +14,7 @@ rows.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
@@ -26,6 +27,10 @@ from leanarchive.llm.tables import crc_held_out, fresh, map_arrow
 from leanarchive.llm.textbytes import LOWER, column, pieces, slices
 
 UNKNOWN = "und"
+#: Usual n-grams that a text gets beside its own, so that a few strange ones don't reject a short text.
+DOUBT = 8
+#: An n-gram in a larger share of a language's texts is usual in all.
+COMMON = 0.04
 
 
 @dataclass
@@ -63,6 +68,22 @@ class Grams:
             flat[row[ok] * self.size + number[ok]] = 1
         return out
 
+    def familiar(self, data: np.ndarray, offsets: np.ndarray, usual: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Share of each text's distinct longest n-grams, those of letters and spaces, that are usual in the language at[text]; `DOUBT` more count as usual."""
+        n, base, out = len(self.tables), int(self.code.max()) + 1, np.ones(len(offsets) - 1)
+        for first, last in pieces(offsets, 1 << 19):
+            ends = offsets[first : last + 1] - offsets[first]
+            low = LOWER[data[offsets[first] : offsets[last]]]
+            lettered = ((low >= 97) & (low <= 122)) | (low >= 128) | (low == 32)
+            value, row = _grams(self.code[low], ends, n, base)
+            whole = _grams(lettered, ends, n, 2)[0] == 2**n - 1
+            row, value = np.divmod(np.unique(row[whole] * base**n + value[whole]), base**n)
+            number = self.tables[-1][value]
+            ok = (number >= 0) & usual[at[first:last][row], number]
+            known, every = (np.bincount(r, minlength=last - first) for r in (row[ok], row))
+            out[first:last] = (known + DOUBT) / (every + DOUBT)
+        return out
+
 
 def _grams(coded: np.ndarray, offsets: np.ndarray, n: int, base: int) -> tuple[np.ndarray, np.ndarray]:
     """(number of each n-gram inside a text, its text)."""
@@ -83,6 +104,9 @@ class Model:
     grams: Grams
     weights: np.ndarray
     bias: np.ndarray
+    heard: Grams | None = None
+    usual: np.ndarray | None = None
+    least: np.ndarray | None = None
 
     def scores(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """Ridge regression outputs, texts by languages; +1 for, -1 against."""
@@ -98,6 +122,42 @@ class Model:
         return out + self.bias
 
 
+def _least_familiar(shares: np.ndarray) -> float:
+    """Under what share a text doesn't fit a language with labelled texts of these shares.
+
+    That is at three times the strange n-grams of the worst hundredth, a tenth
+    of all at least, or at half the usual ones if that asks for more. Few texts
+    say little of a language, so they bound it less.
+    """
+    worst = np.quantile(shares, 0.01, method="lower") if len(shares) else 0.0
+    return min(0.9, max(1 - 3 * (1 - worst), worst / 2)) * len(shares) / (len(shares) + 4)
+
+
+def _familiarity(texts: list[str], labels_at: np.ndarray, scores: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> tuple[Grams, np.ndarray, np.ndarray]:
+    """(n-grams of the texts, languages by n-grams that are usual, the least share of each language).
+
+    Usual in a language: in any of its texts, or common (in over `COMMON` of
+    the texts) in some language, as quotations and notices are. Wrong labels
+    thus don't make the language of their texts a learned one. For the least
+    shares every text is held against the other ones.
+    """
+    distinct = sorted(set(zip(labels_at.tolist(), texts, strict=True)))
+    at, n = np.array([k for k, _ in distinct]), labels_at.max() + 1
+    data, offsets = column(pa.array([t for _, t in distinct]))
+    heard = Grams.of(data, offsets)
+    counts = np.zeros((n, heard.size), dtype=np.int32)
+    for a in range(0, len(distinct), 64):
+        b = min(a + 64, len(distinct))
+        seen = heard.presence(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+        for k in np.unique(at[a:b]):
+            counts[k] += seen[at[a:b] == k].sum(axis=0).astype(np.int32)
+    # one text is never common
+    common = ((counts > 1) & (counts > COMMON * np.bincount(at)[:, None])).any(axis=0)
+    best = scores(data, offsets).argmax(axis=1)
+    shares = heard.familiar(data, offsets, (counts > 1) | common, best)
+    return heard, (counts > 0) | common, np.array([_least_familiar(shares[best == k]) for k in range(n)])
+
+
 def train(texts: list[str], labels: list[str], landmarks: int = 48, ridge: float = 0.1, seed: int = 7) -> Model:
     """landmarks: texts a language whose n-grams span the kernel."""
     languages = sorted(set(labels))
@@ -122,7 +182,9 @@ def train(texts: list[str], labels: list[str], landmarks: int = 48, ridge: float
     mean, bias = phi.mean(axis=0), target.mean(axis=0)
     centred = phi - mean
     coef = np.linalg.solve(centred.T @ centred + ridge * np.eye(phi.shape[1]), centred.T @ (target - bias))
-    return Model(languages, grams, (fold @ coef).astype(np.float32), bias - mean @ coef)
+    model = Model(languages, grams, (fold @ coef).astype(np.float32), bias - mean @ coef)
+    model.heard, model.usual, model.least = _familiarity(texts, labels_at, model.scores)
+    return model
 
 
 def fit(docs: DataFrame, per_language: int = 300, languages: int = 64) -> Model | None:
@@ -143,13 +205,16 @@ def fit(docs: DataFrame, per_language: int = 300, languages: int = 64) -> Model
     return train([t for _, t in sample], [k for k, _ in sample])
 
 
-def identify(docs: DataFrame, model: Model | None) -> DataFrame:
+def identify(docs: DataFrame, model: Model | None, reject: bool = False) -> DataFrame:
     """docs with lang_pred and score (0 to 1); lang, source and identifiers are not used.
 
     Texts that are null, empty or without a letter get "und" and 0, and so does
     every text when nothing was learned. Texts of letters without a known
-    n-gram get the most frequent language. Clashing columns of docs keep their
-    names; the new ones get a leading underscore.
+    n-gram get the most frequent language. With reject, texts whose n-grams are
+    stranger to the model than the labelled texts of their language get "und"
+    and 0 as well: the outputs of a text always sum to 2 - L over L languages,
+    so its score is 1 / L or more and can't tell. Clashing columns of docs keep
+    their names; the new ones get a leading underscore.
     """
     pred, score, lettered = fresh(docs, "lang_pred", "score", "has_letter")
     names, text_at = [*docs.columns, pred, score], docs.columns.index("text")
@@ -162,8 +227,11 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
             if model is None:
                 best, value = np.full(batch.num_rows, UNKNOWN, dtype=object), np.zeros(batch.num_rows)
             else:
-                out = model.scores(*column(batch.column(text_at)))
+                data, offsets = column(batch.column(text_at))
+                out = model.scores(data, offsets)
                 at = out.argmax(axis=1)
+                if reject:
+                    letters &= model.heard.familiar(data, offsets, model.usual, at) >= model.least[at]
                 best = np.where(letters, np.array(model.languages, dtype=object)[at], UNKNOWN)
                 value = np.where(letters, np.clip((out[np.arange(len(at)), at] + 1) / 2, 0, 1), 0.0)
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(best, type=pa.string()), pa.array(value, type=pa.float64())], names=names)
@@ -173,8 +241,12 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
 
 
 def drop_unreadable(docs: DataFrame, model: Model | None, least: float = 0.05) -> DataFrame:
-    """The rows of docs whose text has a language: neither "und" nor scored under `least`. Nothing learned: all lettered rows stay."""
+    """The rows of docs whose text has a language: neither "und", being letterless or strange to the model, nor scored under `least`.
+
+    A score can be under `least` only with more than 1 / least languages.
+    Nothing learned: all lettered rows stay.
+    """
     pred, score = fresh(docs, "lang_pred", "score")
     if model is None:
         return docs.where(F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)))
-    return identify(docs, model).where((F.col(pred) != UNKNOWN) & (F.col(score) >= least)).select(*docs.columns)
+    return identify(docs, model, reject=True).where((F.col(pred) != UNKNOWN) & (F.col(score) >= least)).select(*docs.columns)

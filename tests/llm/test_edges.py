@@ -1,6 +1,7 @@
 """Nulls, empty and very long texts, ties, repeated rows, empty tables and clashing extra columns, for every operator and stage."""
 
 import hashlib
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -111,6 +112,24 @@ def test_language(odd, empty):
     assert kept.columns == odd.columns and kept.where("doc_id in (1, 2, 3, 7, 11)").count() == 0
 
 
+def test_language_rejects(spark):
+    """Lettered gibberish and texts of an unlearned language go, clean texts stay, however many languages are learned."""
+    rng = random.Random(5)
+
+    def words(sounds, n):
+        return " ".join("".join(rng.choice(sounds) for _ in range(rng.randint(1, 3))) for _ in range(n))
+
+    tongues = {"aa": ["ber", "ung", "sch", "ein"], "bb": ["cion", "que", "los", "ado"], "cc": ["eau", "oir", "ment", "elle"]}
+    for n in (1, 2, 3):
+        learned = list(tongues)[:n]
+        rows = [row(i, words(tongues[k], 6 + i % 50), k) for j, k in enumerate(learned) for i in range(200 * j, 200 * j + 200)]
+        clean = [row(10_000 + i, words(tongues[k], 3 + i), None) for k in learned for i in range(40)]
+        strange = [row(20_000 + i, words(["th", "ow", "ly", "nk", "ri"], 5 + i), None) for i in range(40)] + [row(30_000 + i, words("bcdfghjklmnpqrstvwxz", 12 + i), None) for i in range(40)] + [row(40_000, "Все люди рождаются свободными", None)]
+        model = language_id.fit(spark.createDataFrame(rows, SCHEMA))
+        kept = language_id.drop_unreadable(spark.createDataFrame(clean + strange, SCHEMA), model).collect()
+        assert sorted(r["doc_id"] for r in kept) == sorted(r[0] for r in clean), n
+
+
 def test_suffix(odd, empty):
     by = {}
     for r in suffix_dedup.remove_repeats(odd).collect():
