@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from leanarchive.llm.tables import fresh, n_words
+from leanarchive.llm.tables import n_words
 
 
 def source_targets(sized: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, cap: float = 2.0) -> DataFrame:
@@ -54,20 +54,26 @@ def mix(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.
     repeat an identifier are separate documents. The order depends on
     identifiers and sizes alone, so reruns agree.
     """
-    sized = docs.select("doc_id", F.col("source").alias("src"), n_words(F.col("text")).alias("size")).withColumn("h", F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("doc_id").cast("string")).cast("binary"))).withColumn("bucket", F.substring("h", 1, 3))
+    return _placed(docs.select("doc_id", F.col("source").alias("src"), n_words(F.col("text")).alias("size")), weights, share, copies, seed)
+
+
+def _placed(sized: DataFrame, weights: Sequence[float], share: float, copies: int, seed: int = 42, ties: Sequence[str] = ()) -> DataFrame:
+    """mix() of doc_id, src and size; other columns stay on their rows at the end. ties: columns that order rows of equal identifier and size."""
+    kept = [c for c in sized.columns if c not in ("doc_id", "src", "size", *ties)]
+    sized = sized.withColumn("h", F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("doc_id").cast("string")).cast("binary"))).withColumn("bucket", F.substring("h", 1, 3))
     targets = source_targets(sized, weights, share, float(copies))
     totals = sized.groupBy("src", "bucket").agg(F.sum("size").alias("words"))
     before = F.coalesce(F.sum("words").over(W.partitionBy("src").orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     offsets = totals.select("src", "bucket", before.alias("before"))
     plan = offsets.join(targets, offsets.src.eqNullSafe(targets.src)).select(offsets.src.alias("o_src"), offsets.bucket.alias("o_bucket"), "before", "source_size", "target")
-    inside = W.partitionBy("src", "bucket").orderBy("h", "doc_id", "size").rowsBetween(W.unboundedPreceding, 0)
+    inside = W.partitionBy("src", "bucket").orderBy("h", "doc_id", "size", *ties).rowsBetween(W.unboundedPreceding, 0)
     queued = sized.withColumn("inside", F.sum("size").over(inside))
     placed = queued.join(plan, queued.src.eqNullSafe(plan.o_src) & (queued.bucket == plan.o_bucket)).withColumn("start", F.col("before") + F.col("inside") - F.col("size"))
     given = sum(
         (F.greatest(F.lit(0).cast("long"), F.least(F.col("size"), F.floor("target") - F.col("start") - F.lit(c) * F.col("source_size"))) for c in range(copies)),
         F.lit(0).cast("long"),
     )
-    return placed.select("doc_id", F.col("src").alias("source"), "size", "source_size", "target", "start", given.cast("long").alias("taken"))
+    return placed.select("doc_id", F.col("src").alias("source"), "size", "source_size", "target", "start", given.cast("long").alias("taken"), *kept)
 
 
 def mixed_order(mixed: DataFrame, copies: int = 2) -> DataFrame:
@@ -84,12 +90,12 @@ def mixed_order(mixed: DataFrame, copies: int = 2) -> DataFrame:
 def mixed_documents(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, copies: int = 2) -> DataFrame:
     """Rows of docs in the mix, whole, once for each copy that begins before the cut; their columns are those of docs.
 
-    Documents without words or identifier are not in a mix. Rows that repeat an
-    identifier get as many copies as the one that gets most.
+    Documents without words are not in a mix. Rows without an identifier and
+    rows that repeat one get the copies of their own places in the queue: the
+    row travels with its place, and is never looked up by its identifier.
     """
-    plan = mix(docs, weights, share, copies).where("taken > 0 and doc_id is not null")
+    whole = F.struct(*[docs[c] for c in docs.columns])
+    sized = docs.select(docs["doc_id"], docs["source"].alias("src"), n_words(docs["text"]).alias("size"), F.xxhash64(docs["text"]).alias("tie"), whole.alias("row"))
     times = sum(((F.floor("target") > F.col("start") + F.lit(c) * F.col("source_size")).cast("int") for c in range(copies)), F.lit(0))
-    key, n = fresh(docs, "mix_id", "mix_copies")
-    plan = plan.groupBy(F.col("doc_id").alias(key)).agg(F.max(times).alias(n))
-    joined = docs.join(plan, docs["doc_id"] == F.col(key))
-    return joined.withColumn(n, F.explode(F.sequence(F.lit(1), F.col(n)))).select(*[docs[c] for c in docs.columns])
+    mixed = _placed(sized, weights, share, copies, ties=["tie"]).where("taken > 0")
+    return mixed.select("row", F.explode(F.sequence(F.lit(1), times))).select("row.*")

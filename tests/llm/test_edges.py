@@ -88,6 +88,20 @@ def test_mix(odd, empty):
     assert mixing.mixed_documents(odd).columns == odd.columns
 
 
+def test_mixed_documents_without_identifiers(spark):
+    """Rows with null and repeated identifiers keep their own places: the mix has the copies that mix() gives, text by text."""
+    rows = [row(None if i % 3 else i % 5, f"{'w ' * (i + 1)}", None, "ab"[i % 2]) for i in range(60)]
+    docs = spark.createDataFrame(rows, SCHEMA)
+    want = {}
+    for r in mixing.mix(docs).collect():
+        begins = [r["start"], r["start"] + r["source_size"]]
+        want[r["size"]] = sum(b < int(r["target"]) for b in begins)
+    got = {}
+    for r in mixing.mixed_documents(docs).collect():
+        got[len(r["text"].split())] = got.get(len(r["text"].split()), 0) + 1
+    assert len(want) == 60 and got == {k: n for k, n in want.items() if n}
+
+
 def test_packing(odd, empty):
     rows = packing.pack(odd, capacity=512, per_source=2).collect()
     bins = {}
