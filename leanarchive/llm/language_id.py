@@ -8,8 +8,8 @@ presence vectors, landmark matrix, map and weights fold into one matrix of
 n-grams by languages: a batch is scored by one product of its presence matrix.
 
 The model is fitted on the driver from a bounded sample: at most `per_language`
-labelled texts of at most `languages` languages. Everything else covers all
-rows.
+labelled texts of every language, fewer of each beyond `languages` languages.
+Everything else covers all rows.
 """
 
 from __future__ import annotations
@@ -159,8 +159,9 @@ def _familiarity(texts: list[str], labels_at: np.ndarray, scores: Callable[[np.n
 
 
 def train(texts: list[str], labels: list[str], landmarks: int = 48, ridge: float = 0.1, seed: int = 7) -> Model:
-    """landmarks: texts a language whose n-grams span the kernel."""
+    """landmarks: texts a language whose n-grams span the kernel; fewer of each, one at least, from 64 languages on."""
     languages = sorted(set(labels))
+    landmarks = min(landmarks, max(1, 64 * landmarks // len(languages)))
     labels_at = np.array([languages.index(x) for x in labels])
     rng = np.random.default_rng(seed)
     marks = np.concatenate([rng.permutation(np.flatnonzero(labels_at == k))[:landmarks] for k in range(len(languages))])
@@ -190,13 +191,15 @@ def train(texts: list[str], labels: list[str], landmarks: int = 48, ridge: float
 def fit(docs: DataFrame, per_language: int = 300, languages: int = 64) -> Model | None:
     """A model from labelled rows that aren't held out; None without any.
 
-    The sample: of the `languages` most frequent languages, up to
-    `per_language` texts each in the order of a hash of the identifier.
+    All languages are learned. The sample: up to `per_language` texts of each
+    in the order of a hash of the identifier; from `languages` on, the more
+    there are the fewer texts each gives, one at least.
     """
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~crc_held_out("doc_id"))
-    counts = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(languages).collect()}
+    counts = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}
     if not counts:
         return None
+    per_language = min(per_language, max(1, per_language * languages // len(counts)))
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, (1.3 * per_language + 30) / n))])
     luck = F.pmod(F.xxhash64(F.col("doc_id"), F.lit(11)), F.lit(1_000_003)) / F.lit(1_000_003.0)
     near = rows.select("text", "lang", luck.alias("luck")).where(F.col("luck") < F.element_at(share, F.col("lang")))

@@ -144,6 +144,16 @@ def test_language_rejects(spark):
         assert sorted(r["doc_id"] for r in kept) == sorted(r[0] for r in clean), n
 
 
+def test_language_of_many(spark):
+    """Every label is learned, the rarest too; the sample stays bounded."""
+    signs = [chr(97 + k // 26) + chr(97 + k % 26) + "q" for k in range(70)]
+    rows = [row(100 * k + i, " ".join([s] * (3 + i)), s) for k, s in enumerate(signs) for i in range(12 if k else 6)]
+    model = language_id.fit(spark.createDataFrame(rows, SCHEMA), per_language=5)
+    assert model.languages == sorted(signs)
+    new = spark.createDataFrame([row(k, " ".join([s] * 20), None) for k, s in enumerate(signs)], SCHEMA)
+    assert {r["doc_id"]: r["lang_pred"] for r in language_id.identify(new, model).collect()} == dict(enumerate(signs))
+
+
 def test_suffix(odd, empty):
     by = {}
     for r in suffix_dedup.remove_repeats(odd).collect():
