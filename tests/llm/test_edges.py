@@ -102,6 +102,16 @@ def test_mixed_documents_without_identifiers(spark):
     assert len(want) == 60 and got == {k: n for k, n in want.items() if n}
 
 
+def test_mix_is_the_sorted_cut(spark):
+    """taken is what a cut at the budget leaves of all words of all copies, sorted by virtual time."""
+    docs = spark.createDataFrame([row(i, "w " * (1 + i * 7 % 23), None, "abc"[i * i % 3]) for i in range(90)], SCHEMA)
+    rows = mixing.mix(docs).collect()
+    words = sorted(((r["start"] + c * r["source_size"] + w + 1) / r["target"], r["doc_id"]) for r in rows for c in range(2) for w in range(r["size"]))
+    budget = sum(int(t) for t in {r["source"]: r["target"] for r in rows}.values())
+    first = [i for _, i in words[:budget]]
+    assert {r["doc_id"]: r["taken"] for r in rows} == {r["doc_id"]: first.count(r["doc_id"]) for r in rows}
+
+
 def test_packing(odd, empty):
     rows = packing.pack(odd, capacity=512, per_source=2).collect()
     bins = {}
