@@ -150,9 +150,9 @@ def op_join_cross(spark, sf_dir):
     return t(spark, sf_dir, "region").crossJoin(t(spark, sf_dir, "nation")).agg(F.count("*").alias("n"))
 
 
-@query("op_join_lateral", "SELECT o_orderkey, step FROM orders, unnest(range(0, CAST(o_orderkey % 3 AS BIGINT) + 1)) AS u(step) WHERE o_orderkey < 500")
+@query("op_join_lateral", "SELECT o_orderkey, step FROM orders, unnest(range(0, CAST(o_orderkey % 3 AS BIGINT) + 1)) AS u(step)")
 def op_join_lateral(spark, sf_dir):
-    o = t(spark, sf_dir, "orders").where("o_orderkey < 500").select("o_orderkey")
+    o = t(spark, sf_dir, "orders").select("o_orderkey")
     o.createOrReplaceTempView("lateral_orders")
     return spark.sql("SELECT o_orderkey, step FROM lateral_orders, LATERAL explode(sequence(0L, o_orderkey % 3)) AS u(step)")
 
