@@ -11,16 +11,27 @@ from pyspark.sql import DataFrame, SparkSession
 CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
+#: Written tables get partitions of about this size, so a small one is one file.
+PARTITION = "32m"
+_EVEN = {
+    "spark.sql.adaptive.coalescePartitions.parallelismFirst": "false",
+    "spark.sql.adaptive.advisoryPartitionSizeInBytes": PARTITION,
+    CLEAN: "true",
+}
+
 _written: list[str] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder only where it is unset (local tests)."""
+    """spark.checkpoint.dir of the session. Where it is unset, a temporary folder if the master is local, as in tests; else an error."""
     own = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not own:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         own = found.get() if found.isDefined() else None
     if not own:
+        master = spark.sparkContext.master
+        if not (master == "local" or master.startswith("local[")):
+            raise RuntimeError(f"spark.checkpoint.dir must name a folder that driver and executors of {master} share")
         own = tempfile.mkdtemp(prefix="leanarchive-")
         spark.sparkContext.setCheckpointDir(own)
     return own.rstrip("/")
@@ -34,20 +45,38 @@ def written(df: DataFrame, name: str) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    before = spark.conf.get(CLEAN, "false")
-    spark.conf.set(CLEAN, "true")
+    before = {key: spark.conf.get(key, None) for key in _EVEN}
     try:
+        for key, value in _EVEN.items():
+            spark.conf.set(key, value)
         _written.append(path)
         df.write.parquet(path)
     finally:
-        spark.conf.set(CLEAN, before)
-    return spark.read.schema(df.schema).parquet(path)
+        for key, value in before.items():
+            if value is None:
+                spark.conf.unset(key)
+            else:
+                spark.conf.set(key, value)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_to = path
+    return out
+
+
+def _delete(spark: SparkSession, path: str) -> bool:
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return bool(there.getFileSystem(spark._jsc.hadoopConfiguration()).delete(there, True))
+
+
+def release(df: DataFrame) -> None:
+    """Deletes a table that `written` returned, once nothing that reads it will run again."""
+    path = df._written_to
+    _written.remove(path)
+    _delete(df.sparkSession, path)
 
 
 def forget(spark: SparkSession) -> int:
     """Deletes the tables that `written` has made in this process and says how many; plans that read them can't run again."""
     n = 0
     while _written:
-        path = spark._jvm.org.apache.hadoop.fs.Path(_written.pop())
-        n += bool(path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True))
+        n += _delete(spark, _written.pop())
     return n

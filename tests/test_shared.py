@@ -2,7 +2,7 @@
 
 from pathlib import Path
 
-from leanarchive.sources.shared import forget, shared_folder, written
+from leanarchive.sources.shared import forget, release, shared_folder, written
 
 
 def test_written_tables_survive_and_can_be_forgotten(spark):
@@ -13,5 +13,9 @@ def test_written_tables_survive_and_can_be_forgotten(spark):
     assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
     new = set(Path(shared_folder(spark).removeprefix("file:")).iterdir()) - before
     assert len(new) == 1 and forget(spark) == 1 and not next(iter(new)).exists()
+    gone = written(spark.range(100), "small")
+    assert len(list(Path(gone._written_to.removeprefix("file:")).glob("*.parquet"))) >= 1
+    release(gone)
+    assert not Path(gone._written_to.removeprefix("file:")).exists() and forget(spark) == 0
     empty = written(spark.range(0), "none")
     assert empty.count() == 0
