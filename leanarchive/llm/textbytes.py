@@ -77,59 +77,106 @@ def runs(inside: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return np.flatnonzero(inside & (~before | edge[:n])), np.flatnonzero(inside & (~after | edge[1:])) + 1
 
 
-class Spans:
-    """64-bit identifiers of byte strings of one chunk, the same wherever those bytes stand.
+def eights(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each position on as one number; zeros follow the end."""
+    wide = np.lib.stride_tricks.sliding_window_view(np.concatenate((data, np.zeros(8, np.uint8))), 8)
+    return np.ascontiguousarray(wide[: len(data)]).view(np.uint64).ravel()
 
-    Running polynomial sums make any string's value a difference; it is aligned
-    to the chunk's end, and the chunk's length is taken out again.
-    """
 
-    def __init__(self, data: np.ndarray):
-        n = len(data)
-        self.powers = np.full(n + 1, _BASE, dtype=np.uint64)
-        self.powers[0] = 1
-        np.cumprod(self.powers, out=self.powers)
-        self.total = np.zeros(n + 1, dtype=np.uint64)
-        np.cumsum((data.astype(np.uint64) + U64(1)) * self.powers[:n], out=self.total[1:])
-        self.inverse = U64(pow(int(_BASE), -n, 1 << 64))
-        self.n = n
+def string_ids(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit identifiers of the byte strings data[start:end] (none empty), the same wherever those bytes stand.
 
-    def ids(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        value = (self.total[end] - self.total[start]) * self.powers[self.n - start] * self.inverse
-        return mix(value ^ mix((end - start).astype(np.uint64)))
+    Eight bytes at a time go through the finaliser with their place before they
+    are summed, so no repeating structure of the bytes cancels out.
+    """
+    blocks = (end - start + 7) >> 3
+    first = np.cumsum(blocks) - blocks
+    place = np.arange(int(blocks.sum())) - np.repeat(first, blocks)
+    at = np.repeat(start, blocks) + 8 * place
+    wide = np.lib.stride_tricks.sliding_window_view(np.concatenate((data, np.zeros(8, np.uint8))), 8)
+    value = np.ascontiguousarray(wide[at]).view(np.uint64).ravel()
+    left = np.minimum(np.repeat(end, blocks) - at, 8).astype(np.uint64)
+    value = value & (U64(0xFFFFFFFFFFFFFFFF) >> (U64(64) - U64(8) * left))
+    mixed = mix(mix(value) + (place.astype(np.uint64) + U64(1)) * _BASE)
+    total = np.add.reduceat(mixed, first) if len(first) else np.zeros(0, np.uint64)
+    return mix(total ^ mix((end - start).astype(np.uint64)))
+
+
+def text_parts(data: np.ndarray, offsets: np.ndarray, limit: int = 1 << 21):
+    """(row of the first text, bytes, offsets) of parts of about `limit` bytes, so that arrays made of them stay small.
+
+    A text of more than twice as much is cut in front of white space into parts of its own row.
+    """
+    for first, last in pieces(offsets, limit):
+        low, high = int(offsets[first]), int(offsets[last])
+        if high - low <= 2 * limit:
+            yield first, data[low:high], offsets[first : last + 1] - low
+            continue
+        while low < high:
+            end = min(high, low + limit)
+            while end < high:
+                space = np.flatnonzero(IS_SPACE[data[end : end + 65_536]])
+                if len(space):
+                    end += int(space[0])
+                    break
+                end = min(high, end + 65_536)
+            yield first, data[low:end], np.array([0, end - low])
+            low = end
 
 
 def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True):
     """(identifier of each word, number of words of each text) of whole texts."""
     start, end = runs(~IS_SPACE[data], offsets)
-    value = Spans(LOWER[data] if lower else data).ids(start, end)
-    return value, np.diff(np.searchsorted(start, offsets))
+    return string_ids(LOWER[data] if lower else data, start, end), np.diff(np.searchsorted(start, offsets))
+
+
+def _rolled(value: np.ndarray) -> np.ndarray:
+    """Hash of each five consecutive words."""
+    m = len(value) - SHINGLE + 1
+    if m <= 0:
+        return np.zeros(0, np.uint64)
+    out = value[:m] * _WEIGHTS[0]
+    for j in range(1, SHINGLE):
+        out = out + mix(value[j : j + m] + _WEIGHTS[j]) * _WEIGHTS[j]
+    return mix(out)
+
+
+def _set_of(value: np.ndarray, rolled: np.ndarray) -> np.ndarray:
+    """Sorted distinct shingles of a text with these words, rolled being the hashes of its shingles."""
+    if len(value) >= SHINGLE:
+        return np.unique(rolled)
+    if not len(value):
+        return np.zeros(0, np.uint64)
+    short = np.array([len(value)], dtype=np.uint64)
+    for k in range(len(value)):
+        short = mix(short * _WEIGHTS[4] + value[k : k + 1])
+    return short
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
     """Sorted distinct 5-word shingle hashes of each text; shorter texts are one shingle; without words none."""
     out: list[np.ndarray] = []
-    for first, last in pieces(offsets):
-        at = offsets[first : last + 1]
-        value, counts = words(data[at[0] : at[-1]], at - at[0])
-        ends = np.cumsum(counts)
-        m = len(value) - SHINGLE + 1
-        rolled = np.zeros(0, np.uint64)
-        if m > 0:
-            rolled = value[:m] * _WEIGHTS[0]
-            for j in range(1, SHINGLE):
-                rolled = rolled + mix(value[j : j + m] + _WEIGHTS[j]) * _WEIGHTS[j]
-            rolled = mix(rolled)
+    long_row, long_words = -1, []
+
+    def close_long() -> None:
+        value = np.concatenate(long_words)
+        step = 1 << 19
+        parts = [np.unique(_rolled(value[a : a + step + SHINGLE - 1])) for a in range(0, max(1, len(value)), step)]
+        out.append(_set_of(value, np.concatenate(parts)))
+        long_words.clear()
+
+    for first, part, at in text_parts(data, offsets):
+        if long_words and first != long_row:
+            close_long()
+        value, counts = words(part, at)
+        if len(at) == 2:  # one text, or a part of one
+            long_row = first
+            long_words.append(value)
+            continue
+        rolled, ends = _rolled(value), np.cumsum(counts)
         for end, count in zip(ends.tolist(), counts.tolist(), strict=True):
             begin = end - count
-            if count >= SHINGLE:
-                out.append(np.unique(rolled[begin : end - SHINGLE + 1]))
-            elif count:
-                short = np.array([count], dtype=np.uint64)
-                for k in range(begin, end):
-                    short = mix(short * _WEIGHTS[4] + value[k : k + 1])
-                out.append(short)
-            else:
-                out.append(np.zeros(0, np.uint64))
+            out.append(_set_of(value[begin:end], rolled[begin : max(begin, end - SHINGLE + 1)]))
+    if long_words:
+        close_long()
     return out
-

@@ -28,7 +28,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from leanarchive.llm.tables import crc_held_out, map_arrow
-from leanarchive.llm.textbytes import LOWER, U64, Spans, column, mix, pieces, runs, shingle_sets, slices
+from leanarchive.llm.textbytes import LOWER, U64, column, mix, runs, shingle_sets, slices, string_ids, text_parts
 
 #: Seed lexicon: common insults of four languages.
 SEED_WORDS = ("idiot", "moron", "stupid", "scum", "loser", "trash", "worthless", "pathetic", "disgusting", "imbecile", "dumbass", "bastard", "arschloch", "dummkopf", "abschaum", "connard", "salaud", "ordure", "imbécil", "estúpido", "basura", "cabrón")
@@ -58,24 +58,23 @@ def features(data: np.ndarray, offsets: np.ndarray, wanted: np.ndarray | None =
         ids.append(identifier)
         rows.append(row)
 
-    for first, last in pieces(offsets):
-        at = offsets[first : last + 1] - offsets[first]
-        part = data[offsets[first] : offsets[last]]
-        spans = Spans(LOWER[part])
+    letters, capitals = np.zeros(len(offsets) - 1, np.int64), np.zeros(len(offsets) - 1, np.int64)
+    for first, part, at in text_parts(data, offsets):
+        low = LOWER[part]
         start, end = runs(_LETTER[part], at)
         row = np.searchsorted(at, start, side="right") - 1 + first
-        add(spans.ids(start, end), row)
+        add(string_ids(low, start, end), row)
         for k in OPENINGS:
             longer = end - start > k
-            add(mix(spans.ids(start[longer], start[longer] + k) + U64(k)), row[longer])
-        letters = np.concatenate(([0], np.cumsum(_LETTER[part])))
-        capitals = np.concatenate(([0], np.cumsum(_UPPER[part])))
-        n, c = letters[at[1:]] - letters[at[:-1]], capitals[at[1:]] - capitals[at[:-1]]
-        loud = np.flatnonzero((n >= 20) & (2 * c > n)) + first
-        add(np.full(len(loud), SHOUT), loud)
+            add(mix(string_ids(low, start[longer], start[longer] + k) + U64(k)), row[longer])
+        for total, table_of in ((letters, _LETTER), (capitals, _UPPER)):
+            sums = np.concatenate(([0], np.cumsum(table_of[part], dtype=np.int32)))
+            total[first : first + len(at) - 1] += sums[at[1:]] - sums[at[:-1]]
         s, e = runs(part == ord("!"), at)
         bang = np.unique(np.searchsorted(at, s[e - s >= 2], side="right") - 1 + first)
         add(np.full(len(bang), BANG), bang)
+    loud = np.flatnonzero((letters >= 20) & (2 * capitals > letters))
+    add(np.full(len(loud), SHOUT), loud)
     return (np.concatenate(ids), np.concatenate(rows)) if ids else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
 
 
@@ -96,7 +95,7 @@ def mine_voters(texts: list[str], toxic: np.ndarray, least: int = 4, odds: float
     e ** surprise over all candidates together (binomial tail bound).
     """
     data, offsets = column(pa.array(SEED_WORDS))
-    seeds = Spans(LOWER[data]).ids(offsets[:-1], offsets[1:])
+    seeds = string_ids(LOWER[data], offsets[:-1], offsets[1:])
     data, offsets = column(pa.array(texts, type=pa.string()))
     ids, rows = features(data, offsets)
     order = np.lexsort((rows, ids))

@@ -71,6 +71,53 @@ def test_near_dedup_shared_passages_and_chains(spark):
     assert blocks == got
 
 
+def test_near_dedup_structured_words(spark):
+    """Two long words that cancel out in polynomial hashes share nothing."""
+    from leanarchive.llm import near_dedup
+
+    word = "a"
+    for _ in range(10):
+        word += word.translate(str.maketrans("ab", "ba"))
+    rows = [(1, word), (2, word.translate(str.maketrans("ab", "ba"))), (3, word)]
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_groups(spark.createDataFrame(rows, "doc_id long, text string"), 85).collect()}
+    assert got == {1: 1, 2: 2, 3: 1}
+
+
+def test_near_dedup_sketch_filter_loses_nothing(spark, sf_dir):
+    """With the sketch filter off every candidate is verified; the filter drops no true link of these tables."""
+    from leanarchive.llm import near_dedup
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    exact = spark_rows(near_dedup.near_groups(docs, 80, far_below=0))
+    assert spark_rows(near_dedup.near_groups(docs, 80)) == exact
+    assert len({r for r in exact if "False" in r}) > 50
+
+
+def test_clusters_of_strangers_and_chains():
+    """Exact clusters against all pairs, for members that mostly share nothing."""
+    import numpy as np
+
+    from leanarchive.llm import near_dedup
+
+    rng = np.random.default_rng(3)
+    sets = [np.unique(rng.integers(0, 60, 25 + i % 5).astype(np.uint64) + np.uint64(40 * (i % 7))) for i in range(120)]
+    sets += [np.unique(np.concatenate([s[1:], rng.integers(10_000, 10_003, 1).astype(np.uint64)])) for s in sets[:40]]
+    root = list(range(len(sets)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for a in range(len(sets)):
+        for b in range(a):
+            k = len(np.intersect1d(sets[a], sets[b]))
+            if 100 * k >= 80 * (len(sets[a]) + len(sets[b]) - k):
+                x, y = find(a), find(b)
+                root[max(x, y)] = min(x, y)
+    assert near_dedup.clusters_of(list(range(len(sets))), sets, 80).tolist() == [find(i) for i in range(len(sets))]
+
+
 def test_suffix_dedup_brute_force(spark, sf_dir, docs):
     got = {r["doc_id"]: r for r in queries.QUERIES["op7_suffix_dedup"](spark, sf_dir).collect()}
     seen = set()
@@ -103,14 +150,15 @@ def removed(rows):
     return want
 
 
-@pytest.mark.parametrize("most", [2, 250_000])
-def test_suffix_dedup_hot_passage(spark, monkeypatch, most):
-    """A passage in many texts with different surroundings, also when a bucket outgrows what is kept in memory."""
+@pytest.mark.parametrize(("local", "most", "cut"), [(64, 4096, 1 << 19), (1, 4096, 1 << 19), (64, 2, 1 << 19), (2, 3, 40)])
+def test_suffix_dedup_hot_passage(spark, monkeypatch, local, most, cut):
+    """A passage in many texts with different surroundings, also when its buckets are hot in a batch or in all, and when texts are cut."""
     import random
 
     from leanarchive.llm import suffix_dedup
 
-    monkeypatch.setattr(suffix_dedup, "MOST_RUNS", most)
+    for name, limit in (("LOCAL", local), ("MOST", most), ("SLICE", cut)):
+        monkeypatch.setattr(suffix_dedup, name, limit)
     r = random.Random(4)
     noise = lambda n: "".join(r.choice("abcdefgh ") for _ in range(n))
     passage = noise(300)
