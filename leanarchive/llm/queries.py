@@ -92,26 +92,31 @@ SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 20
     "op4_mixing": r"""
 WITH sized AS (
   SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS BIGINT) AS size,
-         md5(concat_ws(':', '42', CAST(doc_id AS VARCHAR))) AS h
+         md5(concat_ws(':', '42', CAST(doc_id AS VARCHAR), text)) AS h
   FROM documents),
 per AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM sized GROUP BY source),
-weighted AS (
-  SELECT *, [5.0::DOUBLE, 2.0::DOUBLE, 1.0::DOUBLE][((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1)::INT] AS weight FROM per),
+numbered AS (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) AS no FROM per),
+weighted AS (SELECT *, [5.0::DOUBLE, 2.0::DOUBLE, 1.0::DOUBLE][((no - 1) % 3 + 1)::INT] AS weight FROM numbered),
 ordered AS (SELECT *, row_number() OVER (ORDER BY source_size / weight, source NULLS LAST) AS nth FROM weighted),
 levels AS (
-  SELECT a.source, a.source_size, a.weight, a.nth,
+  SELECT a.source, a.no, a.source_size, a.weight, a.nth,
          (1.5::DOUBLE * (SELECT sum(source_size) FROM per)::DOUBLE
           - 2.0::DOUBLE * coalesce((SELECT sum(b.source_size) FROM ordered b WHERE b.nth < a.nth), 0)::DOUBLE)
          / (SELECT sum(b.weight) FROM ordered b WHERE b.nth >= a.nth) AS level
   FROM ordered a),
-cut AS (SELECT arg_min(level, nth) AS level FROM levels WHERE level * weight <= 2.0::DOUBLE * source_size),
+capped AS (SELECT arg_min(level, nth) AS level FROM levels WHERE level * weight <= 2.0::DOUBLE * source_size),
 targets AS (
-  SELECT source, source_size, least(2.0::DOUBLE * source_size, coalesce((SELECT level FROM cut) * weight, 2.0::DOUBLE * source_size)) AS target FROM levels),
-queued AS (
-  SELECT *, CAST(sum(size) OVER (PARTITION BY source ORDER BY h, doc_id, size ROWS UNBOUNDED PRECEDING) AS BIGINT) - size AS start FROM sized)
-SELECT doc_id, size, source_size, target,
-       CAST(greatest(0, least(size, floor(target)::BIGINT - start)) + greatest(0, least(size, floor(target)::BIGINT - start - source_size)) AS BIGINT) AS taken
-FROM queued q JOIN targets t ON q.source IS NOT DISTINCT FROM t.source
+  SELECT source, no, source_size, least(2.0::DOUBLE * source_size, coalesce((SELECT level FROM capped) * weight, 2.0::DOUBLE * source_size)) AS target FROM levels),
+queue AS (
+  SELECT *, row_number() OVER () AS r, CAST(sum(size) OVER (PARTITION BY source ORDER BY h, doc_id, size ROWS UNBOUNDED PRECEDING) AS BIGINT) - size AS start FROM sized),
+placed AS (SELECT q.r, q.doc_id, q.size, q.start, t.no, t.source_size, t.target FROM queue q JOIN targets t ON q.source IS NOT DISTINCT FROM t.source),
+parts AS (
+  SELECT r, no, start, copy, part, least(256, size - part * 256) AS words,
+         (start + copy * source_size + part * 256 + least(256, size - part * 256)) / target AS finish
+  FROM placed, (VALUES (0), (1)) AS c(copy), unnest(range(0, (size + 255) // 256)) AS p(part)),
+mixed AS (SELECT r, words, sum(words) OVER (ORDER BY finish, no, start, copy, part ROWS UNBOUNDED PRECEDING) - words AS before FROM parts),
+given AS (SELECT r, sum(greatest(0, least(words, floor(1.5::DOUBLE * (SELECT sum(source_size) FROM per)::DOUBLE)::BIGINT - before))) AS taken FROM mixed GROUP BY r)
+SELECT doc_id, size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS taken FROM placed LEFT JOIN given USING (r)
 """,
     "op6_exact_dedup": """
 SELECT doc_id, max(doc_id) OVER same AS keep_id, count(*) OVER same AS group_size,

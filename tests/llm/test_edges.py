@@ -77,39 +77,62 @@ def test_mix(odd, empty):
     rows = mixing.mix(odd).collect()
     assert len(rows) == 14 and all(0 <= r["taken"] <= 2 * r["size"] for r in rows)
     total = sum(r["size"] for r in rows)
-    assert abs(sum({r["source"]: r["target"] for r in rows}.values()) - 1.5 * total) < 1e-6
+    assert abs(sum({r["source"]: r["target"] for r in rows}.values()) - 1.5 * total) < 1e-6 and sum(r["taken"] for r in rows) == int(1.5 * total)
     for s in {r["source"] for r in rows}:
         own = [r for r in rows if r["source"] == s]
-        assert sum(r["taken"] for r in own) == int(own[0]["target"])
-    assert mixing.mix(empty).count() == 0 and mixing.mixed_documents(empty).count() == 0
-    order = mixing.mixed_order(mixing.mix(odd)).collect()
+        assert abs(sum(r["taken"] for r in own) - own[0]["target"]) <= mixing.PACKET
+    assert mixing.mix(empty).count() == 0 and mixing.mixed_documents(empty).count() == 0 and mixing.mixed_order(empty).count() == 0
+    order = mixing.mixed_order(odd).collect()
     assert sum(r["words"] for r in order) == sum(r["taken"] for r in rows)
     assert [r["virtual_finish"] for r in order] == sorted(r["virtual_finish"] for r in order)
     assert mixing.mixed_documents(odd).columns == odd.columns
 
 
+def sorted_mix(rows, packet, copies=2):
+    """(place in the mix, copy, words given) of each row of mix(), by sorting all packets in one list and cutting it."""
+    numbers = {s: k for k, s in enumerate(sorted({r["source"] for r in rows}, key=lambda s: (s is None, s)))}
+    parts = []
+    for i, r in enumerate(rows):
+        for c in range(copies):
+            for p in range(0, r["size"], packet):
+                n = min(packet, r["size"] - p)
+                parts.append(((r["start"] + c * r["source_size"] + p + n) / r["target"], numbers[r["source"]], r["start"], c, p, n, i))
+    left, taken = int(1.5 * sum(r["size"] for r in rows)), []
+    for *_, c, _p, n, i in sorted(parts):
+        if min(n, left) > 0:
+            taken.append((i, c, min(n, left)))
+        left -= min(n, left)
+    return taken
+
+
+@pytest.mark.parametrize("packet", [1, 5, 256])
+def test_mix_is_the_sorted_cut(spark, packet, monkeypatch):
+    """taken is what a cut at the budget leaves of all packets sorted by virtual time; slots of any width agree."""
+    monkeypatch.setattr(mixing, "SLOT_WORDS", 40)
+    docs = spark.createDataFrame([row(i, "w " * (1 + i * 7 % 23), None, "abc"[i * i % 3]) for i in range(90)], SCHEMA)
+    rows = mixing.mix(docs, packet=packet).collect()
+    want = {}
+    for i, _, n in sorted_mix(rows, packet):
+        want[i] = want.get(i, 0) + n
+    assert [r["taken"] for r in rows] == [want.get(i, 0) for i in range(90)]
+    if packet < 256:
+        for s in "abc":
+            own = [r for r in rows if r["source"] == s]
+            assert not own or abs(sum(r["taken"] for r in own) - own[0]["target"]) <= packet
+
+
 def test_mixed_documents_without_identifiers(spark):
-    """Rows with null and repeated identifiers keep their own places: the mix has the copies that mix() gives, text by text."""
+    """Rows with null and repeated identifiers keep their own places: the mix has the copies that the sorted cut gives, text by text."""
     rows = [row(None if i % 3 else i % 5, f"{'w ' * (i + 1)}", None, "ab"[i % 2]) for i in range(60)]
     docs = spark.createDataFrame(rows, SCHEMA)
+    placed = mixing.mix(docs, packet=8).collect()
     want = {}
-    for r in mixing.mix(docs).collect():
-        begins = [r["start"], r["start"] + r["source_size"]]
-        want[r["size"]] = sum(b < int(r["target"]) for b in begins)
+    for i, c, _ in sorted_mix(placed, 8):
+        want.setdefault(placed[i]["size"], set()).add(c)
     got = {}
-    for r in mixing.mixed_documents(docs).collect():
+    for r in mixing.mixed_documents(docs, packet=8).collect():
         got[len(r["text"].split())] = got.get(len(r["text"].split()), 0) + 1
-    assert len(want) == 60 and got == {k: n for k, n in want.items() if n}
-
-
-def test_mix_is_the_sorted_cut(spark):
-    """taken is what a cut at the budget leaves of all words of all copies, sorted by virtual time."""
-    docs = spark.createDataFrame([row(i, "w " * (1 + i * 7 % 23), None, "abc"[i * i % 3]) for i in range(90)], SCHEMA)
-    rows = mixing.mix(docs).collect()
-    words = sorted(((r["start"] + c * r["source_size"] + w + 1) / r["target"], r["doc_id"]) for r in rows for c in range(2) for w in range(r["size"]))
-    budget = sum(int(t) for t in {r["source"]: r["target"] for r in rows}.values())
-    first = [i for _, i in words[:budget]]
-    assert {r["doc_id"]: r["taken"] for r in rows} == {r["doc_id"]: first.count(r["doc_id"]) for r in rows}
+    assert len(placed) == 60 and got == {k: len(c) for k, c in want.items()}
 
 
 def test_packing(odd, empty):
