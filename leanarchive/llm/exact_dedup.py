@@ -9,7 +9,7 @@ because the range partitioning already keeps a text's rows together.
 A text that makes up more than `hot_share` of all rows would fill one range.
 Such texts (fewer than 1 / hot_share of them, found by a pre-aggregated count
 of 64-bit hashes) are instead combined on the map side, and their few totals
-are broadcast back to their rows.
+are broadcast back to their rows by digest.
 """
 
 from __future__ import annotations
@@ -35,13 +35,41 @@ def hot_hashes(hashed: DataFrame, column: str, share: float) -> list[int]:
     return [r[0] for r in rows]
 
 
+def _hot_groups(rows: DataFrame, own: list[str], norm: str, id_col: str, keep: str, names: tuple[str, str, str]) -> DataFrame:
+    """rows (columns `own` and norm, of few different texts) with keep_id, group_size and kept, without gathering a text's rows.
+
+    Where several rows of a text have the identifier that stays, equal ones are
+    counted together, and the first of the kind with the least hash of all
+    columns stays: which row that is depends on no row's place.
+    """
+    keep_id, size, kept = names
+    digest, best, n_best, h1, h2, one, copies, nth, least = fresh(rows.select("*", *[F.lit(0).alias(x) for x in names]), *"digest best n_best h1 h2 one copies nth least".split())
+    own_id, same = F.col(id_col), F.col(id_col).eqNullSafe(F.col(keep_id))
+    pick = F.min(own_id) if keep == "smallest" else F.max(own_id)
+    ends = F.min(F.struct(own_id.isNull(), own_id, F.col(size).alias(n_best))) if keep == "smallest" else F.max(F.struct(own_id.isNotNull(), own_id, F.col(size).alias(n_best)))
+    marked = rows.withColumn(digest, F.sha2(F.col(norm).cast("binary"), 256))
+    per_id = rows.groupBy(norm, id_col).agg(F.count(F.lit(1)).alias(size))
+    named = per_id.groupBy(norm).agg(pick.alias(keep_id), F.sum(size).alias(size), ends.alias(best))
+    # a row for each hot text: fewer than 1 / hot_share
+    totals = named.select(F.sha2(F.col(norm).cast("binary"), 256).alias(digest), keep_id, F.col(size).cast("long").alias(size), F.col(best)[n_best].alias(n_best))
+    joined = marked.join(F.broadcast(totals), digest)
+    sure = joined.where(~same | (F.col(n_best) == 1)).withColumn(kept, same)
+    hashed = joined.where(same & (F.col(n_best) > 1)).withColumns({h1: F.xxhash64(*own), h2: F.xxhash64(F.lit(1), *own)})
+    kinds = hashed.groupBy(digest, h1, h2).agg(F.any_value(F.struct(*own, norm, keep_id, size)).alias(one), F.count(F.lit(1)).alias(copies))
+    firsts = hashed.groupBy(digest).agg(F.min(F.struct(h1, h2)).alias(least))
+    again = kinds.join(F.broadcast(firsts), digest).withColumn(nth, F.explode(F.sequence(F.lit(1).cast("long"), F.col(copies))))
+    again = again.select(f"{one}.*", ((F.struct(h1, h2) == F.col(least)) & (F.col(nth) == 1)).alias(kept))
+    columns = [*own, norm, keep_id, size, kept]
+    return sure.select(columns).unionByName(again.select(columns))
+
+
 def exact_groups(
     docs: DataFrame,
     text: str = "text",
     id_col: str = "doc_id",
     keep: str = "smallest",
     normalise: Callable[[Column], Column] | None = None,
-    hot_share: float = 0.01,
+    hot_share: float = 0.001,
     names: tuple[str, str, str, str] = ("keep_id", "group_size", "kept", "text_sha256"),
 ) -> DataFrame:
     """docs with keep_id, group_size, kept and text_sha256.
@@ -71,12 +99,7 @@ def exact_groups(
     cold = split.repartitionByRange(F.col(head), F.col(h)).withColumn(keep_id, pick(id_col).over(run)).withColumn(size, F.count(F.lit(1)).over(run)).withColumn(kept, F.row_number().over(run.orderBy(first)) == 1)
     out = finish(cold)
     if hot:
-        # the number of a row in its scan tells repeated rows apart; both uses of hot_rows scan the same splits
-        hot_rows = keyed.where(F.xxhash64(norm).isin(hot)).withColumn(h, F.monotonically_increasing_id())
-        own = F.col(id_col)
-        best = F.min(F.struct(own.isNull(), own, h)) if keep == "smallest" else F.max(F.struct(own.isNotNull(), own, h))
-        totals = hot_rows.groupBy(norm).agg(best.alias(head), F.count(F.lit(1)).alias(size)).select(norm, F.col(head)[id_col].alias(keep_id), F.col(head)[h].alias(head), size)
-        out = out.unionByName(finish(hot_rows.join(F.broadcast(totals), norm).withColumn(kept, F.col(h) == F.col(head))))
+        out = out.unionByName(finish(_hot_groups(keyed.where(F.xxhash64(norm).isin(hot)), docs.columns, norm, id_col, keep, (keep_id, size, kept))))
     return out
 
 

@@ -29,16 +29,42 @@ from leanarchive.llm.textbytes import LOWER, column, pieces, slices
 UNKNOWN = "und"
 #: Usual n-grams that a text gets beside its own, so that a few strange ones don't reject a short text.
 DOUBT = 8
+#: Bytes of texts whose arrays are in memory at a time.
+STRETCH = 1 << 19
 #: An n-gram in a larger share of a language's texts is usual in all.
 COMMON = 0.04
 
 
+@dataclass
+class Table:
+    """Numbers of n-grams given as symbols in base `base`; -1 where there is none. Only beginnings that occur have rows."""
+
+    row_of: np.ndarray
+    rows: np.ndarray
+    base: int
+
+    @classmethod
+    def of(cls, got: np.ndarray, n: int, base: int, first: int) -> Table:
+        """got: the n-grams, sorted; they are numbered from `first`."""
+        lead, last = np.divmod(got, base)
+        leads = np.unique(lead)
+        row_of = np.zeros(base ** (n - 1), dtype=np.int32)
+        row_of[leads] = np.arange(1, len(leads) + 1)
+        rows = np.full(((len(leads) + 1), base), -1, dtype=np.int32)
+        rows[row_of[lead], last] = np.arange(first, first + len(got))
+        return cls(row_of, rows.reshape(-1), base)
+
+    def numbers(self, value: np.ndarray) -> np.ndarray:
+        lead, last = np.divmod(value, self.base)
+        return self.rows[self.row_of[lead] * np.int64(self.base) + last]
+
+
 @dataclass
 class Grams:
     """Numbers for the n-grams of some texts: code maps bytes to symbols, the last symbol being any other byte."""
 
     code: np.ndarray
-    tables: list[np.ndarray]
+    tables: list[Table]
     size: int
 
     @classmethod
@@ -48,43 +74,55 @@ class Grams:
         code[symbols] = np.arange(len(symbols), dtype=np.int32)
         base, size, tables = len(symbols) + 1, 0, []
         for n in range(1, longest + 1):
-            at, _ = _grams(code[LOWER[data]], offsets, n, base)
-            got = np.unique(at)
-            table = np.full(base**n, -1, dtype=np.int32)
-            table[got] = np.arange(size, size + len(got), dtype=np.int32)
-            tables.append(table)
+            got = [np.unique(_grams(code[LOWER[part]], at, n, base)[0]) for part, at in _stretches(data, offsets, n)]
+            got = np.unique(np.concatenate(got)) if got else np.zeros(0, np.int64)
+            tables.append(Table.of(got, n, base, size))
             size += len(got)
         return cls(code, tables, size)
 
+    @property
+    def base(self) -> int:
+        return self.tables[0].base
+
     def presence(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """0/1 matrix of texts by n-grams."""
         out = np.zeros((len(offsets) - 1, self.size), dtype=np.float32)
-        coded, base = self.code[LOWER[data]], int(self.code.max()) + 1
         flat = out.reshape(-1)
-        for n, table in enumerate(self.tables, 1):
-            at, row = _grams(coded, offsets, n, len(table) if n == 1 else base)
-            number = table[at]
-            ok = number >= 0
-            flat[row[ok] * self.size + number[ok]] = 1
+        for part, ends in _stretches(data, offsets, len(self.tables)):
+            coded = self.code[LOWER[part]]
+            for n, table in enumerate(self.tables, 1):
+                value, row = _grams(coded, ends, n, self.base)
+                number = table.numbers(value)
+                ok = number >= 0
+                flat[row[ok] * self.size + number[ok]] = 1
         return out
 
     def familiar(self, data: np.ndarray, offsets: np.ndarray, usual: np.ndarray, at: np.ndarray) -> np.ndarray:
         """Share of each text's distinct longest n-grams, those of letters and spaces, that are usual in the language at[text]; `DOUBT` more count as usual."""
-        n, base, out = len(self.tables), int(self.code.max()) + 1, np.ones(len(offsets) - 1)
-        for first, last in pieces(offsets, 1 << 19):
-            ends = offsets[first : last + 1] - offsets[first]
-            low = LOWER[data[offsets[first] : offsets[last]]]
-            lettered = ((low >= 97) & (low <= 122)) | (low >= 128) | (low == 32)
-            value, row = _grams(self.code[low], ends, n, base)
-            whole = _grams(lettered, ends, n, 2)[0] == 2**n - 1
-            row, value = np.divmod(np.unique(row[whole] * base**n + value[whole]), base**n)
-            number = self.tables[-1][value]
+        n, kinds, out = len(self.tables), self.base ** len(self.tables), np.ones(len(offsets) - 1)
+        for first, last in pieces(offsets, STRETCH):
+            met = []
+            for part, ends in _stretches(data[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first], n):
+                low = LOWER[part]
+                lettered = ((low >= 97) & (low <= 122)) | (low >= 128) | (low == 32)
+                value, row = _grams(self.code[low], ends, n, self.base)
+                whole = _grams(lettered, ends, n, 2)[0] == 2**n - 1
+                met.append(np.unique(row[whole] * kinds + value[whole]))
+            row, value = np.divmod(np.unique(np.concatenate(met)) if met else np.zeros(0, np.int64), kinds)
+            number = self.tables[-1].numbers(value)
             ok = (number >= 0) & usual[at[first:last][row], number]
             known, every = (np.bincount(r, minlength=last - first) for r in (row[ok], row))
             out[first:last] = (known + DOUBT) / (every + DOUBT)
         return out
 
 
+def _stretches(data: np.ndarray, offsets: np.ndarray, n: int):
+    """(bytes, offsets) of stretches of bounded length that together hold each n-gram of the texts; texts keep their numbers."""
+    for low in range(0, len(data), STRETCH):
+        high = min(len(data), low + STRETCH + n - 1)
+        yield data[low:high], np.clip(offsets - low, 0, high - low)
+
+
 def _grams(coded: np.ndarray, offsets: np.ndarray, n: int, base: int) -> tuple[np.ndarray, np.ndarray]:
     """(number of each n-gram inside a text, its text)."""
     m = len(coded) - n + 1
@@ -112,7 +150,7 @@ class Model:
         """Ridge regression outputs, texts by languages; +1 for, -1 against."""
         out = np.zeros((len(offsets) - 1, len(self.languages)))
         step = max(1, (1 << 22) // max(1, self.grams.size))
-        for first, last in pieces(offsets, 1 << 19):
+        for first, last in pieces(offsets, STRETCH):
             for a in range(first, last, step):
                 b = min(last, a + step)
                 at = offsets[a : b + 1]
@@ -143,7 +181,7 @@ def _familiarity(texts: list[str], labels_at: np.ndarray, scores: Callable[[np.n
     """
     distinct = sorted(set(zip(labels_at.tolist(), texts, strict=True)))
     at, n = np.array([k for k, _ in distinct]), labels_at.max() + 1
-    data, offsets = column(pa.array([t for _, t in distinct]))
+    data, offsets = column(pa.array([t for _, t in distinct], type=pa.large_string()))
     heard = Grams.of(data, offsets)
     counts = np.zeros((n, heard.size), dtype=np.int32)
     for a in range(0, len(distinct), 64):
@@ -188,12 +226,16 @@ def train(texts: list[str], labels: list[str], landmarks: int = 48, ridge: float
     return model
 
 
-def fit(docs: DataFrame, per_language: int = 300, languages: int = 64) -> Model | None:
+def fit(docs: DataFrame, per_language: int = 300, languages: int = 64, most_chars: int = 8192) -> Model | None:
     """A model from labelled rows that aren't held out; None without any.
 
     All languages are learned. The sample: up to `per_language` texts of each
-    in the order of a hash of the identifier; from `languages` on, the more
-    there are the fewer texts each gives, one at least.
+    in the order of a hash of identifier and text; from `languages` on, the
+    more there are the fewer texts each gives, one at least. A text of more than
+    `most_chars` characters gives that many from its middle, so the sample is
+    bounded in bytes as well; scoring reads whole texts. Rows without an
+    identifier count as not held out. Rows that repeat an identifier are texts
+    of their own, and one text may have labels that conflict.
     """
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~crc_held_out("doc_id"))
     counts = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}
@@ -201,8 +243,10 @@ def fit(docs: DataFrame, per_language: int = 300, languages: int = 64) -> Model
         return None
     per_language = min(per_language, max(1, per_language * languages // len(counts)))
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, (1.3 * per_language + 30) / n))])
-    luck = F.pmod(F.xxhash64(F.col("doc_id"), F.lit(11)), F.lit(1_000_003)) / F.lit(1_000_003.0)
-    near = rows.select("text", "lang", luck.alias("luck")).where(F.col("luck") < F.element_at(share, F.col("lang")))
+    luck = F.pmod(F.xxhash64("doc_id", "text", F.lit(11)), F.lit(1_000_003)) / F.lit(1_000_003.0)
+    size = F.length("text")
+    passage = F.when(size > most_chars, F.substring("text", ((size - most_chars) / 2).cast("int") + 1, F.lit(most_chars))).otherwise(F.col("text"))
+    near = rows.select(passage.alias("text"), "lang", luck.alias("luck")).where(F.col("luck") < F.element_at(share, F.col("lang")))
     first = near.withColumn("nth", F.row_number().over(W.partitionBy("lang").orderBy("luck", F.xxhash64("text")))).where(F.col("nth") <= per_language)
     sample = sorted((r["lang"], r["text"]) for r in first.select("text", "lang").collect())
     return train([t for _, t in sample], [k for k, _ in sample])
@@ -225,7 +269,7 @@ def identify(docs: DataFrame, model: Model | None, reject: bool = False) -> Data
 
     def run(batches):
         np.seterr(over="ignore")
-        for batch in slices(batches, text_at):
+        for batch in slices(batches, text_at, 1 << 22):
             letters = batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False).astype(bool)
             if model is None:
                 best, value = np.full(batch.num_rows, UNKNOWN, dtype=object), np.zeros(batch.num_rows)

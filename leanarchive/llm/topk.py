@@ -1,13 +1,16 @@
 """Exact top-k inner products.
 
-Candidates are dealt by hash to shards of bounded size, queries to blocks, and
-each (shard, block) pair is one unit of work. Inside a unit candidates come in
-the order of descending length. An SVD rotation gathers most of the inner
-product in the first coordinates; the rest is bounded by the product of
-residual lengths (Cauchy-Schwarz). A query is done with a unit when its length
-times the next candidate's can't reach its k-th score; a candidate is dropped
-when partial sum plus residual bound can't. What survives gets its exact
-integer score. Bounds carry a margin for rounding and never drop ties.
+Candidates are dealt by hash to shards, queries to groups of blocks. A unit of
+work is a shard and a group: the shard is prepared once, then blocks of queries
+stream past it. Inside, candidates come in the order of descending length. An
+SVD rotation moves most of the inner product into the first coordinates. Sums
+over a few coordinates, then over more, are completed by the product of the
+lengths of the rest (Cauchy-Schwarz); a pair that can't reach the query's k-th
+score is dropped at each step, and only what survives the last one gets its
+exact integer score. A query is done with a shard when its length times the next
+candidate's can't reach its k-th score. Bounds carry a margin for rounding and
+never drop ties. Scores of a few of the longest vectors, which all units know,
+give each query a first bound on its k-th score.
 
 The rotation is fitted on at most about `sample` vectors; any rotation gives
 the same results, only the pruning changes.
@@ -23,7 +26,9 @@ from pyspark.sql import functions as F
 
 from leanarchive.llm.tables import map_arrow
 
-CHUNK = 2048
+CHUNK = 512
+#: Sixteenths of the coordinates after which pairs are held against the bound.
+STEPS = (4, 8, 12, 14, 15)
 
 
 def quantised(vector: Column, scale: float = 64.0) -> Column:
@@ -33,49 +38,87 @@ def quantised(vector: Column, scale: float = 64.0) -> Column:
     return F.when(vector.isNotNull() & fit, whole)
 
 
-def best_of_unit(c_ids, c, q_ids, q, k: int, rotation: np.ndarray | None):
-    """(query number, candidate id, score) of each query's best k; a query's own identifier is left out."""
-    n, d = c.shape
-    if not n or not len(q):
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    length = np.sqrt((c * c).sum(axis=1))
-    order = np.lexsort((c_ids, -length))
-    c, c_ids, length = c[order], c_ids[order], length[order]
-    q_length = np.sqrt((q * q).sum(axis=1))
-    r = rotation if rotation is not None else np.eye(d)
-    h = max(1, d // 4) if d else 0
-    cr, qr = c @ r, q @ r
-    c_rest, q_rest = np.sqrt((cr[:, h:] ** 2).sum(axis=1)), np.sqrt((qr[:, h:] ** 2).sum(axis=1))
+class Shard:
+    """Candidates by descending length, rotated, with the lengths of what follows each step's coordinates."""
+
+    def __init__(self, ids: np.ndarray, m: np.ndarray, rotation: np.ndarray | None):
+        length = np.sqrt((m * m).sum(axis=1))
+        order = np.lexsort((ids, -length))
+        self.m, self.ids, self.length = m[order], ids[order], length[order]
+        d = m.shape[1]
+        self.rotation = rotation if rotation is not None else np.eye(d)
+        self.steps = sorted({max(1, d * s // 16) for s in STEPS} - {d}) if d > 1 else []
+        self.rotated, self.rest = self.turned(self.m)
+
+    def turned(self, m: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+        r = m @ self.rotation
+        return r, [np.sqrt((r[:, h:] ** 2).sum(axis=1)) for h in self.steps]
+
+
+def merged(top, ids: np.ndarray, scores: np.ndarray, k: int):
+    """The best k of two lists of (identifiers, scores), ties to the smaller identifier."""
+    ids, scores = np.concatenate([top[0], ids]), np.concatenate([top[1], np.rint(scores).astype(np.int64)])
+    first = np.lexsort((ids, -scores))[:k]
+    return ids[first], scores[first]
+
+
+def first_floor(q_ids: np.ndarray, q: np.ndarray, k: int, seeds: tuple[np.ndarray, np.ndarray] | None) -> np.ndarray:
+    """A score that each query's k-th is not below: its k-th among the seeds (identifiers, matrix)."""
     floor = np.full(len(q), -np.inf)
-    top = [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(q)
+    if seeds is not None and len(seeds[0]) > k and len(q):
+        scores = np.where(seeds[0][None, :] == q_ids[:, None], -np.inf, q @ seeds[1].T)
+        floor = np.rint(np.partition(scores, len(seeds[0]) - k, axis=1)[:, len(seeds[0]) - k])
+    return floor
+
+
+def best_of_unit(shard: Shard, q_ids: np.ndarray, q: np.ndarray, k: int, floor: np.ndarray, tally: list[int] | None = None):
+    """(query number, candidate id, score) of each query's best k at least as good as its floor; a query's own identifier is left out.
+
+    tally gets the numbers of pairs and of those scored in full.
+    """
+    n, full = len(shard.ids), 0
+    q_length, (qr, q_rest) = np.sqrt((q * q).sum(axis=1)), shard.turned(q)
+    floor, top = floor.copy(), [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(q)
     for a in range(0, n, CHUNK):
-        slack = 1e-6 * (1 + q_length * length[a])
-        live = np.flatnonzero(q_length * length[a] + slack >= floor)
+        b = min(n, a + CHUNK)
+        slack = 1e-6 * (1 + q_length * shard.length[a])
+        live = np.flatnonzero(q_length * shard.length[a] + slack >= floor)
         if not len(live):
             break
-        b = min(n, a + CHUNK)
-        if np.isinf(floor[live]).any():
-            keep = np.ones((len(live), b - a), dtype=bool)
+        keep, partial, done = np.ones((len(live), b - a), dtype=bool), np.zeros((len(live), b - a)), 0
+        for h, c_rest, own_rest in zip(shard.steps, shard.rest, q_rest, strict=True):
+            if np.isinf(floor[live]).all():
+                break
+            partial += qr[live, done:h] @ shard.rotated[a:b, done:h].T
+            done = h
+            keep = partial + own_rest[live, None] * c_rest[None, a:b] >= (floor - slack)[live, None]
+            some = keep.any(axis=1)
+            if not some.all():
+                live, keep, partial = live[some], keep[some], partial[some]
+            if not len(live) or keep.mean() < 0.02:
+                break
+        full += int(keep.sum())
+        i, j = np.nonzero(keep)
+        score = np.empty(len(i))
+        if keep.size and keep.mean() > 0.2:
+            score = (q[live] @ shard.m[a:b].T)[i, j]
         else:
-            bound = qr[live, :h] @ cr[a:b, :h].T
-            bound += q_rest[live, None] * c_rest[None, a:b]
-            keep = bound + slack[live, None] >= floor[live, None]
-        dense = keep.mean() > 0.05
-        exact = q[live] @ c[a:b].T if dense else None
-        for row in np.flatnonzero(keep.any(axis=1)).tolist():
-            i = int(live[row])
-            at = np.flatnonzero(keep[row])
-            at = at[c_ids[a + at] != q_ids[i]]
-            score = exact[row, at] if dense else c[a + at] @ q[i]
-            good = score >= floor[i]
-            ids = np.concatenate([top[i][0], c_ids[a + at[good]]])
-            scores = np.concatenate([top[i][1], np.rint(score[good]).astype(np.int64)])
-            first = np.lexsort((ids, -scores))[:k]
-            top[i] = ids[first], scores[first]
-            if len(first) == k:
-                floor[i] = scores[first[-1]]
+            for s in range(0, len(i), 1 << 16):
+                at = slice(s, s + (1 << 16))
+                score[at] = np.einsum("ij,ij->i", q[live[i[at]]], shard.m[a + j[at]])
+        good = (score >= floor[live[i]]) & (shard.ids[a + j] != q_ids[live[i]])
+        i, j, score = i[good], j[good], score[good]
+        edge = np.flatnonzero(np.concatenate((np.diff(i, prepend=-1) != 0, [True]))) if len(i) else []
+        for s, e in zip(edge[:-1], edge[1:], strict=True):
+            no = int(live[i[s]])
+            top[no] = merged(top[no], shard.ids[a + j[s:e]], score[s:e], k)
+            if len(top[no][0]) == k:
+                floor[no] = max(floor[no], top[no][1][-1])
+    if tally is not None:
+        tally[0] += n * len(q)
+        tally[1] += full
     numbers = np.repeat(np.arange(len(q)), [len(t[0]) for t in top])
-    return numbers, np.concatenate([t[0] for t in top]), np.concatenate([t[1] for t in top])
+    return (numbers, *(np.concatenate([t[x] for t in top]) if top else np.zeros(0, np.int64) for x in (0, 1)))
 
 
 def rotations(vectors: DataFrame, total: int, sample: int) -> dict[int, np.ndarray]:
@@ -101,35 +144,59 @@ def packed(rows: DataFrame, number: str) -> DataFrame:
     return rows.groupBy("dim", number).applyInArrow(run, f"dim int, {number} int, ids binary, m binary, wide boolean")
 
 
-def top_k(vectors: DataFrame, k: int = 20, every: int = 20, scale: float = 64.0, query_rows: int = 1024, shard_rows: int = 65_536, sample: int = 10_000) -> DataFrame:
+def longest(vectors: DataFrame, n: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """(identifiers, matrix) of the n longest vectors, by dimension; repeated identifiers count once."""
+    square = F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)
+    rows = vectors.select("vec_id", "v").orderBy(square.desc(), "vec_id").limit(n).collect()
+    by: dict[int, dict] = {}
+    for r in rows:
+        by.setdefault(len(r["v"]), {}).setdefault(r["vec_id"], r["v"])
+    return {d: (np.array(list(x), dtype=np.int64), np.array(list(x.values()), dtype=np.float64).reshape(len(x), d)) for d, x in by.items()}
+
+
+def matrix(row: dict) -> tuple[np.ndarray, np.ndarray]:
+    ids = np.frombuffer(row["ids"], np.int64)
+    return ids, np.frombuffer(row["m"], np.float64 if row["wide"] else np.int32).astype(np.float64).reshape(len(ids), row["dim"])
+
+
+def top_k(vectors: DataFrame, k: int = 20, every: int = 20, scale: float = 64.0, query_rows: int = 1024, shard_rows: int = 65_536, group_blocks: int = 64, sample: int = 10_000, seeds: int = 256) -> DataFrame:
     """(query_id, rank from 1, vec_id, score) of rows whose vec_id is divisible by `every`, ties to the smaller vec_id.
 
     vectors: vec_id, embedding. Rows with a null identifier, a null vector, or
     a null or non-finite component take no part. Vectors of different lengths
     are never compared. Repeated rows: all rows of an identifier are its own,
     so none is its candidate; every repeated query row is answered. Scores are
-    exact while they stay below 2 ** 53.
+    exact while they stay below 2 ** 53. Other columns are not read; an empty
+    table gives an empty result.
+
+    A shard holds about `shard_rows` candidates (fewer where that leaves cores
+    without a shard), a group `group_blocks` blocks of `query_rows` queries; a
+    shard is shipped once for each group and a block once for each shard.
     """
     rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), quantised(F.col("embedding"), scale).alias("v")).where(F.col("v").isNotNull() & F.col("vec_id").isNotNull()).withColumn("dim", F.size("v"))
     n, n_queries = rows.agg(F.count("*"), F.count_if(F.pmod("vec_id", F.lit(every)) == 0)).first()
-    shards, blocks = max(1, -(-n // shard_rows)), max(1, -(-n_queries // query_rows))
-    turns = rotations(rows, n, sample)
+    cores = vectors.sparkSession.sparkContext.defaultParallelism
+    shards, blocks = max(1, -(-n // shard_rows), min(cores, -(-n // 4096))), max(1, -(-n_queries // query_rows))
+    groups = -(-blocks // group_blocks)
+    turns, known = rotations(rows, n, sample), longest(rows, seeds)
     luck = F.xxhash64("vec_id", F.lit(1))
-    c = packed(rows.withColumn("shard", F.pmod(luck, F.lit(shards)).cast("int")), "shard").withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    q = packed(rows.where(F.pmod("vec_id", F.lit(every)) == 0).withColumn("block", F.pmod(luck, F.lit(blocks)).cast("int")), "block").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    units = c.join(q.select("dim", "block", "shard", F.col("ids").alias("q_ids"), F.col("m").alias("q_m"), F.col("wide").alias("q_wide")), ["dim", "block", "shard"])
+    c = packed(rows.withColumn("shard", F.pmod(luck, F.lit(shards)).cast("int")), "shard").withColumn("group", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).withColumn("block", F.lit(-1))
+    q = packed(rows.where(F.pmod("vec_id", F.lit(every)) == 0).withColumn("block", F.pmod(luck, F.lit(blocks)).cast("int")), "block").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))).withColumn("group", F.floor(F.col("block") / group_blocks).cast("int"))
+    columns = ["dim", "shard", "group", "block", "ids", "m", "wide"]
 
     def run(batches):
+        unit, shard = None, None
         for batch in batches:
             for r in batch.to_pylist():
-                d = r["dim"]
-                c_ids, q_ids = np.frombuffer(r["ids"], np.int64), np.frombuffer(r["q_ids"], np.int64)
-                cm = np.frombuffer(r["m"], np.float64 if r["wide"] else np.int32).astype(np.float64).reshape(len(c_ids), d)
-                qm = np.frombuffer(r["q_m"], np.float64 if r["q_wide"] else np.int32).astype(np.float64).reshape(len(q_ids), d)
-                no, ids, scores = best_of_unit(c_ids, cm, q_ids, qm, k, turns.get(d))
-                key = no + (np.int64(r["block"]) << 32)
-                yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (key, q_ids[no], ids, scores)], names=["key", "query_id", "vec_id", "score"])
-
+                ids, m = matrix(r)
+                if r["block"] < 0:
+                    unit, shard = (r["dim"], r["shard"], r["group"]), Shard(ids, m, turns.get(r["dim"]))
+                elif unit == (r["dim"], r["shard"], r["group"]):
+                    no, found, scores = best_of_unit(shard, ids, m, k, first_floor(ids, m, k, known.get(r["dim"])))
+                    key = no + (np.int64(r["block"]) << 32)
+                    yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (key, ids[no], found, scores)], names=["key", "query_id", "vec_id", "score"])
+
+    units = c.select(columns).unionByName(q.select(columns)).repartition("dim", "shard", "group").sortWithinPartitions("dim", "shard", "group", "block")
     found = map_arrow(units, run, "key long, query_id long, vec_id long, score long")
     nth = F.row_number().over(W.partitionBy("query_id", "key").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", nth).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

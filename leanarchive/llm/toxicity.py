@@ -3,18 +3,19 @@
 Voters: words of a seed lexicon, words mined from labelled texts, patterns
 (openings of words, also mined, that catch inflected or coded forms; shouting;
 runs of exclamation marks). Each votes "toxic" where it occurs and abstains
-elsewhere. A generative label model, fitted by expectation maximisation
-without looking at labels, estimates how often each voter fires in either
-class and how strongly voters fire together beyond what the class explains;
-correlated voters share one weight. A linear classifier is then trained on the
-posteriors and scores every text.
+elsewhere. A generative label model, fitted to the votes alone by expectation
+maximisation that begins at how many voters agree, estimates how often each
+voter fires in either class and how strongly voters fire together beyond what
+the class explains; correlated voters share one weight. A linear classifier is
+then trained on the posteriors and scores every text. Labels only choose the
+mined voters.
 
 Words are runs of ASCII letters and bytes above 127. They and their openings
 are 64-bit identifiers, so mining and scoring are array work.
 
 The sample that voters and models learn from is bounded: `per_class` toxic and
-three times as many other labelled texts; copies and near copies in it count
-once.
+three times as many other labelled texts, of bounded length each and in all;
+copies and near copies in it count once.
 """
 
 from __future__ import annotations
@@ -24,7 +25,6 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from leanarchive.llm.tables import crc_held_out, map_arrow
@@ -145,13 +145,14 @@ class LabelModel:
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def fit_label_model(votes: np.ndarray, trust: np.ndarray, prior: float, rounds: int = 25, linked: float = 0.5) -> LabelModel:
-    """Accuracies by expectation maximisation, begun at a noisy-or of the voters' `trust`; correlations from residuals given the class.
+def fit_label_model(votes: np.ndarray, doubt: np.ndarray | float = 0.25, rounds: int = 25, linked: float = 0.5) -> LabelModel:
+    """Accuracies by expectation maximisation from votes alone, begun where each voter that fires leaves its `doubt` of what doubt there was.
 
-    Voters whose residuals correlate by `linked` or more are companions.
+    Correlations come from residuals given the class. Voters whose residuals
+    correlate by `linked` or more are companions.
     """
     n, m = votes.shape
-    post = np.clip(1 - np.exp(votes @ np.log(np.clip(1 - trust, 1e-3, 1))), 0.01, 0.99)
+    post = np.clip(1 - np.exp(votes @ np.log(np.broadcast_to(doubt, m))), 0.01, 0.99)
     together = np.eye(m)
     silent = votes.sum(axis=1) == 0
     for k in range(rounds):
@@ -163,7 +164,7 @@ def fit_label_model(votes: np.ndarray, trust: np.ndarray, prior: float, rounds:
             scale = np.sqrt((residual**2).mean(axis=0)) + 1e-9
             together = ((residual.T @ residual) / n / np.outer(scale, scale) >= linked).astype(float)
             np.fill_diagonal(together, 1)
-        model = LabelModel(float(np.clip(0.5 * prior + 0.5 * post.mean(), 1e-3, 0.999)), fires, float(quiet), together)
+        model = LabelModel(float(np.clip(post.mean(), 1e-3, 0.999)), fires, float(quiet), together)
         post = model.posterior(votes)
     return model
 
@@ -207,28 +208,41 @@ def train(texts: list[str], toxic: list[int]) -> Scorer:
     texts, labels = [texts[i] for i in kept], np.array([toxic[i] for i in kept], dtype=float)
     voters = mine_voters(texts, labels)
     votes = votes_of(texts, voters)
-    prior = float(np.clip(labels.mean() if len(labels) else 0.05, 0.01, 0.9))
     if not len(texts):
         return Scorer(voters, np.where(np.isin(voters, [SHOUT, BANG]), 0.0, 5.0), -3.0)
-    trust = (votes.T @ labels + 0.05 * prior) / (votes.sum(axis=0) + 0.05)
-    post = fit_label_model(votes, trust, prior).posterior(votes)
+    # words speak for themselves at first, loudness hardly
+    post = fit_label_model(votes, np.where(np.isin(voters, [SHOUT, BANG]), 0.95, 0.25)).posterior(votes)
     weights, bias = fit_linear(votes, post)
     return Scorer(voters, weights, bias)
 
 
-def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> Scorer:
-    """A scorer from labels of rows that aren't held out; without labels, the seed lexicon decides."""
-    known = labels.select("doc_id", "toxic").where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~crc_held_out("doc_id")).withColumn("luck", F.xxhash64("doc_id", F.lit(5)))
-    counts = {r["toxic"]: r["count"] for r in known.groupBy("toxic").count().collect()}
-    if not counts:
-        return train([], [])
-    wanted = {1: per_class, 0: 3 * per_class}
-    share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, (1.3 * wanted[k] + 30) / n))])
-    near = known.where(F.pmod("luck", F.lit(1_000_003)) / F.lit(1_000_003.0) < F.element_at(share, F.col("toxic")))
-    chosen = near.withColumn("nth", F.row_number().over(W.partitionBy("toxic").orderBy("luck", "doc_id"))).where(F.col("nth") <= F.when(F.col("toxic") == 1, wanted[1]).otherwise(wanted[0])).select("doc_id", "toxic").dropDuplicates(["doc_id"])
-    rows = docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "toxic").limit(8 * per_class).collect()
-    rows = sorted((r["doc_id"], r["text"], r["toxic"]) for r in rows)
-    return train([r[1] for r in rows], [r[2] for r in rows])
+def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500, most_chars: int = 1 << 16, most_bytes: int = 12 << 20) -> Scorer:
+    """A scorer from labels of rows that aren't held out; without labels, the seed lexicon decides.
+
+    The sample: `per_class` toxic and three times as many other identifiers in
+    the order of a hash; their texts of at most `most_chars` characters, while
+    those of a class hold at most `most_bytes`. Identifiers whose labels
+    conflict, null identifiers and null labels are left out. Rows of docs that
+    repeat an identifier are texts of their own, as far as twice `per_class`
+    times the class's share reaches. Reruns give the same sample.
+    """
+    known = labels.select("doc_id", "toxic").where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~crc_held_out("doc_id"))
+    known = known.groupBy("doc_id").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("most")).where("toxic = most").select("doc_id", "toxic", F.xxhash64("doc_id", F.lit(5)).alias("luck"))
+    chosen = [known.where(F.col("toxic") == k).orderBy("luck", "doc_id").limit(n) for k, n in ((1, per_class), (0, 3 * per_class))]
+    texts = docs.select("doc_id", "text").where(F.length("text") <= most_chars)
+    sample = []
+    for few, n in zip(chosen, (per_class, 3 * per_class), strict=True):
+        # `few` has n rows at most, and so has the bounded list it is joined to twice as many
+        found = texts.join(F.broadcast(few), "doc_id").orderBy("luck", "doc_id", F.xxhash64("text"), "text").limit(2 * n)
+        size, first = 0, []
+        for r in found.select("doc_id", "text", "toxic").toLocalIterator():
+            size += len(r["text"].encode())
+            if size > most_bytes:
+                break
+            first.append((r["doc_id"], r["text"], r["toxic"]))
+        sample += first
+    sample.sort()
+    return train([r[1] for r in sample], [r[2] for r in sample])
 
 
 def score(docs: DataFrame, scorer: Scorer, text: str = "text", id_col: str = "doc_id") -> DataFrame:

@@ -60,6 +60,18 @@ def test_exact_hot_text(spark):
         assert sum(r["kept"] for r in rows) == 201
 
 
+def test_exact_hot_repeats(spark):
+    """Of hot texts whose rows repeat one identifier, or have none, exactly one row stays, also after a shuffle; columns with clashing names survive."""
+    rows = [(7, "hot", "x" if i % 3 else "y", i % 2) for i in range(60)] + [(None, "cool", "x", 1)] * 50 + [(None, None, None, None)] * 40 + [(i, f"t{i}", "z", 0) for i in range(30)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, best string, copies int").repartition(5)
+    for keep in ("largest", "smallest"):
+        got = exact_dedup.exact_groups(docs, keep=keep).collect()
+        assert len(got) == 180 and sum(r["kept"] for r in got) == 33
+        assert sorted(r["text"] or "" for r in got if r["kept"] and r["text"] in ("hot", "cool", None)) == ["", "cool", "hot"]
+        assert sorted((r["best"] or "", r["copies"] or 0) for r in got if r["text"] == "hot") == sorted((r[2], r[3]) for r in rows[:60])
+        assert {(r["keep_id"], r["group_size"]) for r in got if r["text"] == "hot"} == {(7, 60)}
+
+
 def test_near(odd, empty):
     rows = near_dedup.near_groups(odd, 85).collect()
     assert len(rows) == 14

@@ -254,7 +254,25 @@ def test_held_out_rule(spark):
 def test_topk_blocks_agree(spark, sf_dir):
     """Small shards and blocks, many units: the same rows, and pruning with any rotation."""
     v = spark.read.parquet(f"{sf_dir}/embeddings.parquet")
-    assert spark_rows(topk.top_k(v, query_rows=7, shard_rows=50, sample=40)) == spark_rows(queries.QUERIES["op1_topk"](spark, sf_dir))
+    assert spark_rows(topk.top_k(v, query_rows=7, shard_rows=50, group_blocks=2, sample=40, seeds=30)) == spark_rows(queries.QUERIES["op1_topk"](spark, sf_dir))
+
+
+def test_topk_pruning(spark):
+    """Most pairs are dropped by partial sums and residual bounds; what is left gives the exact best."""
+    import numpy as np
+
+    rows = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").select("vec_id", topk.quantised(F.col("embedding")).alias("v")).where("v is not null")
+    got = rows.collect()
+    ids, m = np.array([r["vec_id"] for r in got]), np.array([r["v"] for r in got])
+    seeds = topk.longest(rows, 256)[m.shape[1]]
+    shard, own = topk.Shard(ids, m, topk.rotations(rows, len(got), 10_000)[m.shape[1]]), ids % 20 == 0
+    tally = [0, 0]
+    no, found, scores = topk.best_of_unit(shard, ids[own], m[own], 20, topk.first_floor(ids[own], m[own], 20, seeds), tally)
+    assert tally[0] == len(ids) * own.sum() and tally[1] < 0.3 * tally[0]
+    every = m[own] @ m.T
+    for k in range(own.sum()):
+        best = sorted((-int(s), int(i)) for s, i in zip(every[k], ids, strict=True) if i != ids[own][k])[:20]
+        assert [(-int(s), int(i)) for s, i in zip(scores[no == k], found[no == k], strict=True)] == best
 
 
 def test_line_templates(spark):
