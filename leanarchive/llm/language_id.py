@@ -89,12 +89,16 @@ class Grams:
         out = np.zeros((len(offsets) - 1, self.size), dtype=np.float32)
         flat = out.reshape(-1)
         for part, ends in _stretches(data, offsets, len(self.tables)):
-            coded = self.code[LOWER[part]]
+            kind = np.int32 if self.base ** len(self.tables) < 1 << 31 else np.int64
+            coded, row = self.code[LOWER[part]].astype(kind, copy=False), np.repeat(np.arange(len(ends) - 1, dtype=np.int32), np.diff(ends))
+            lead = np.zeros(len(coded), dtype=kind)
             for n, table in enumerate(self.tables, 1):
-                value, row = _grams(coded, ends, n, self.base)
-                number = table.numbers(value)
-                ok = number >= 0
-                flat[row[ok] * self.size + number[ok]] = 1
+                m = max(0, len(coded) - n + 1)
+                if n > 1:
+                    lead = lead[:m] * kind(self.base) + coded[n - 2 : n - 2 + m]
+                number = table.rows[table.row_of[lead[:m]] * kind(self.base) + coded[n - 1 : n - 1 + m]]
+                ok = np.flatnonzero((number >= 0) & (row[:m] == row[n - 1 : n - 1 + m]))
+                flat[row[ok] * np.int64(self.size) + number[ok]] = 1
         return out
 
     def familiar(self, data: np.ndarray, offsets: np.ndarray, usual: np.ndarray, at: np.ndarray) -> np.ndarray:

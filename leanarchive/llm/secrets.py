@@ -2,8 +2,9 @@
 
 Three base patterns are always reported. Base64 and hex candidates are
 decoded, and are reported as further kinds only if what they decode to parses
-as a key: DER structures whose nested lengths add up, key containers with
-length-prefixed fields, or signed tokens whose header is JSON that names an
+as a key: DER structures whose nested lengths add up (keys under a password
+too), key containers with length-prefixed fields, secret key packets, blocks
+under a named cipher, or signed tokens whose header is JSON that names an
 algorithm.
 
 A vectorised pass over the bytes of a batch finds the few texts in which a
@@ -35,13 +36,18 @@ BASE = KINDS[:3]
 
 KEYWORDS = (b"password", b"passwd", b"secret", b"token", b"apikey", b"api_key")
 LEAST_KEY = 40
-PEM = re.compile(r"-----BEGIN ([A-Z0-9 ]*PRIVATE KEY)-----([A-Za-z0-9+/=\s]+?)-----END \1-----")
+PEM = re.compile(r"-----BEGIN ([A-Z0-9 ]*PRIVATE KEY)-----\s*((?:[A-Za-z0-9-]+: [^\n]*\n)*)([A-Za-z0-9+/=\s]+?)-----END \1-----")
+ARMOUR = re.compile(r"-----BEGIN PGP PRIVATE KEY BLOCK-----\s*(?:[A-Za-z]+: [^\n]*\n)*([A-Za-z0-9+/=\s]+?)-----END PGP PRIVATE KEY BLOCK-----")
+CIPHER = re.compile(r"DEK-Info: [A-Z0-9-]+,([0-9A-Fa-f]{16,32})")
 KEY_TEXT = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{40,}={0,2}")
 KEY_HEX = re.compile(r"(?<![0-9A-Fa-f])[0-9A-Fa-f]{40,}(?![0-9A-Fa-f])")
 TOKEN = re.compile(r"(?<![A-Za-z0-9_-])(eyJ[A-Za-z0-9_-]+)\.([A-Za-z0-9_-]+)\.([A-Za-z0-9_-]*)")
 #: Signature bytes of signed-token algorithms whose length is fixed.
 SIGNATURE_BYTES = {"HS256": 32, "HS384": 48, "HS512": 64, "ES256": 64, "ES384": 96, "ES512": 132, "EDDSA": 64}
 
+#: Beginnings of the identifiers of password-based encryption schemes.
+ENCRYPTION_SCHEMES = (bytes.fromhex("2a864886f70d0105"), bytes.fromhex("2a864886f70d010c01"))
+
 _HEX_BYTE, _B64_BYTE = np.zeros(256, bool), np.zeros(256, bool)
 _HEX_BYTE[list(b"0123456789abcdefABCDEF")] = True
 _B64_BYTE[list(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_-")] = True
@@ -83,6 +89,9 @@ def is_der_key(data: bytes) -> bool:
     if not outer or len(outer) != 1 or outer[0][0] != 0x30:
         return False
     inner = der_items(outer[0][1])
+    if inner and [t for t, _ in inner] == [0x30, 0x04]:  # a key under a password
+        scheme = der_items(inner[0][1])
+        return bool(scheme) and scheme[0][0] == 0x06 and scheme[0][1].startswith(ENCRYPTION_SCHEMES) and len(inner[1][1]) >= 16
     if not inner or len(inner) < 2 or inner[0][0] != 0x02 or inner[0][1] not in (b"\0", b"\1"):
         return False
     tags = [t for t, _ in inner]
@@ -109,6 +118,34 @@ def is_key_container(data: bytes) -> bool:
     return at + 4 <= len(data) and int.from_bytes(data[at : at + 4], "big") >= 1
 
 
+def is_pem_key(headers: str, body: str) -> bool:
+    """A key in DER or a container; with headers that name a cipher, bytes in whole blocks of it."""
+    data = decoded(body)
+    cipher = CIPHER.search(headers)
+    if cipher and "ENCRYPTED" in headers:
+        return data is not None and len(data) >= 24 and len(data) % (len(cipher[1]) // 2) == 0
+    return is_key(data)
+
+
+def is_armoured_key(body: str) -> bool:
+    """A secret key packet of a mail encryption tool: tag, length and version."""
+    lines = body.split()
+    if lines and lines[-1].startswith("=") and len(lines[-1]) == 5:
+        lines.pop()
+    data = decoded("".join(lines))
+    if not data or len(data) < 24 or not data[0] & 0x80:
+        return False
+    if data[0] & 0x40:
+        tag, first = data[0] & 0x3F, data[1]
+        head, length = (2, first) if first < 192 else (3, ((first - 192) << 8) + data[2] + 192) if first < 224 else (6, int.from_bytes(data[2:6], "big"))
+    else:
+        tag, n = (data[0] >> 2) & 0x0F, 1 << (data[0] & 3)
+        if n == 8:
+            return False
+        head, length = 1 + n, int.from_bytes(data[1 : 1 + n], "big")
+    return tag == 5 and 16 <= length <= len(data) - head and data[head] in (3, 4, 5, 6)
+
+
 def is_key(data: bytes | None) -> bool:
     return data is not None and len(data) >= 24 and (is_der_key(data) or is_key_container(data))
 
@@ -131,7 +168,8 @@ def spans_of(text: str) -> list[tuple[int, int, str]]:
     found = [(m.start(), m.end(), "assign") for m in ASSIGN.finditer(text) if len(m[2]) >= LEAST_VALUE]
     found += [(m.start(), m.end(), "access") for m in ACCESS.finditer(text) if m.end() - m.start() >= LEAST_ACCESS]
     found += [(m.start(), m.end(), "hex") for m in HEX.finditer(text) if m.end() - m.start() >= LEAST_HEX]
-    found += [(m.start(), m.end(), "pem") for m in PEM.finditer(text) if is_key(decoded(m[2]))]
+    found += [(m.start(), m.end(), "pem") for m in PEM.finditer(text) if is_pem_key(m[2], m[3])]
+    found += [(m.start(), m.end(), "pem") for m in ARMOUR.finditer(text) if is_armoured_key(m[1])]
     found += [(m.start(), m.end(), "key") for m in KEY_TEXT.finditer(text) if is_key(decoded(m[0]))]
     found += [(m.start(), m.end(), "key") for m in KEY_HEX.finditer(text) if len(m[0]) % 2 == 0 and is_key(bytes.fromhex(m[0]))]
     found += [(m.start(), m.end(), "jwt") for m in TOKEN.finditer(text) if is_signed_token(*m.groups())]

@@ -127,6 +127,10 @@ def mine_voters(texts: list[str], toxic: np.ndarray, least: int = 4, odds: float
     return np.unique(np.concatenate([seeds, names[chosen], np.array([SHOUT, BANG])]))
 
 
+#: Voters with more evidence than this tell the classes apart; a text is silent where none of them fires.
+TELLING = 1.0
+
+
 @dataclass
 class LabelModel:
     """Class prior, firing rates of each voter in either class, log odds of silence, and which voters fire together."""
@@ -140,24 +144,28 @@ class LabelModel:
         """Voters that fired together count once: each one's evidence is divided by the number of its fired companions."""
         evidence = np.log(self.fires[1] / self.fires[0])
         companions = np.maximum(votes @ self.together, 1)
-        silent = votes.sum(axis=1) == 0
-        z = np.log(self.prior / (1 - self.prior)) + (votes * evidence / companions).sum(axis=1) + np.where(silent, self.silence, 0.0)
+        z = np.log(self.prior / (1 - self.prior)) + (votes * evidence / companions).sum(axis=1) + np.where(silent_texts(votes, self.fires), self.silence, 0.0)
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
+def silent_texts(votes: np.ndarray, fires: np.ndarray) -> np.ndarray:
+    return votes[:, np.log(fires[1] / fires[0]) > TELLING].sum(axis=1) == 0
+
+
 def fit_label_model(votes: np.ndarray, doubt: np.ndarray | float = 0.25, rounds: int = 25, linked: float = 0.5) -> LabelModel:
     """Accuracies by expectation maximisation from votes alone, begun where each voter that fires leaves its `doubt` of what doubt there was.
 
     Correlations come from residuals given the class. Voters whose residuals
-    correlate by `linked` or more are companions.
+    correlate by `linked` or more are companions. Abstaining voters say nothing
+    one by one: classes are mixed, and each of their kinds has voters of its own.
     """
     n, m = votes.shape
     post = np.clip(1 - np.exp(votes @ np.log(np.broadcast_to(doubt, m))), 0.01, 0.99)
     together = np.eye(m)
-    silent = votes.sum(axis=1) == 0
     for k in range(rounds):
         fires = np.stack([((1 - post) @ votes + 0.05) / ((1 - post).sum() + 1), (post @ votes + 0.05) / (post.sum() + 0.1)])
         fires = np.clip(fires, 1e-4, 1 - 1e-4)
+        silent = silent_texts(votes, fires)
         quiet = np.log((post[silent].sum() + 0.5) / (post.sum() + 1)) - np.log(((1 - post)[silent].sum() + 0.5) / ((1 - post).sum() + 1))
         if k % 5 == 0:
             residual = votes - np.outer(1 - post, fires[0]) - np.outer(post, fires[1])

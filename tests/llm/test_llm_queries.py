@@ -224,6 +224,15 @@ def test_secrets_structures():
     assert kinds(rsa.hex()) == ["key"] and kinds("00" * 60) == []
     body = base64.encodebytes(rsa).decode()
     assert "pem" in kinds(f"-----BEGIN RSA PRIVATE KEY-----\n{body}-----END RSA PRIVATE KEY-----")
+    scheme = der(0x30, der(6, bytes.fromhex("2a864886f70d01050d")) + der(0x30, b""))
+    assert kinds("x " + base64.b64encode(der(0x30, scheme + der(4, b"\5" * 64))).decode()) == ["key"]
+    digest = der(0x30, der(6, bytes.fromhex("608648016503040201")) + der(5, b""))
+    assert kinds("x " + base64.b64encode(der(0x30, digest + der(4, b"\5" * 64))).decode()) == []
+    locked = "-----BEGIN RSA PRIVATE KEY-----\nProc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,%s\n\n%s-----END RSA PRIVATE KEY-----"
+    assert kinds(locked % ("0A" * 16, base64.encodebytes(b"\7" * 64).decode())) == ["pem"] and kinds(locked % ("0A" * 16, base64.encodebytes(b"\7" * 63).decode())) == []
+    armour = "-----BEGIN PGP PRIVATE KEY BLOCK-----\nVersion: 1\n\n%s=abcd\n-----END PGP PRIVATE KEY BLOCK-----"
+    packet = lambda tag: base64.encodebytes(bytes([0x80 | tag << 2, 60, 4]) + b"\1" * 59).decode()
+    assert kinds(armour % packet(5)) == ["pem"] and kinds(armour % packet(6)) == []
     part = lambda x: base64.urlsafe_b64encode(x).decode().rstrip("=")
     token = f"{part(json.dumps({'alg': 'HS256', 'typ': 'JWT'}).encode())}.{part(json.dumps({'sub': '1'}).encode())}."
     assert kinds("a " + token + part(b"s" * 32)) == ["jwt"] and kinds("a " + token + part(b"s" * 31)) == []
@@ -244,6 +253,115 @@ def test_toxicity_held_out(spark):
     assert hits >= 0.9 * flagged and hits >= 0.7 * toxic
 
 
+def test_language_kernel(spark):
+    """Scores against ridge regression in the landmarks' space with every kernel value computed pair by pair."""
+    import numpy as np
+    import pyarrow as pa
+
+    from leanarchive.llm import language_id
+    from leanarchive.llm.textbytes import column
+
+    rows = [r for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").where("text is not null and lang is not null").orderBy("doc_id").collect()]
+    texts, labels = [r["text"][:400] for r in rows], [r["lang"] for r in rows]
+    model = language_id.train(texts[:120], labels[:120], landmarks=8)
+    ascii_lower = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
+
+    def grams(t):
+        b = t.encode().translate(ascii_lower)
+        return {b[i : i + n] for n in (1, 2, 3) for i in range(len(b) - n + 1)}
+
+    languages = sorted(set(labels[:120]))
+    at = np.array([languages.index(x) for x in labels[:120]])
+    rng = np.random.default_rng(7)
+    marks = [int(i) for k in range(len(languages)) for i in rng.permutation(np.flatnonzero(at == k))[:8]]
+    seen = [grams(texts[i]) for i in marks]
+    known = set().union(*seen)
+
+    def kernel(a, b):
+        return len(a & b) / np.sqrt(max(1, len(a & known)) * max(1, len(b & known)))
+
+    among = np.array([[kernel(a, b) for b in seen] for a in seen])
+    values, vectors = np.linalg.eigh(among)
+    keep = values > 1e-8 * values.max()
+    root = vectors[:, keep] / np.sqrt(values[keep])
+    phi = np.array([[kernel(grams(t), b) for b in seen] for t in texts]) @ root
+    target = np.where(at[:, None] == np.arange(len(languages)), 1.0, -1.0)
+    mean, bias = phi[:120].mean(axis=0), target.mean(axis=0)
+    centred = phi[:120] - mean
+    coef = np.linalg.solve(centred.T @ centred + 0.1 * np.eye(phi.shape[1]), centred.T @ (target - bias))
+    want = (phi - mean) @ coef + bias
+    assert model.languages == languages and np.abs(model.scores(*column(pa.array(texts))) - want).max() < 1e-3
+
+
+def test_label_model_finds_the_voters():
+    """Votes drawn from known rates, with a pair of voters that always fire together: rates, companions and classes come back without labels."""
+    import numpy as np
+
+    from leanarchive.llm import toxicity
+
+    rng = np.random.default_rng(1)
+    truth = rng.random(4000) < 0.2
+    rates = np.array([[0.01, 0.02, 0.01, 0.3], [0.6, 0.5, 0.4, 0.3]])
+    votes = (rng.random((4000, 4)) < np.where(truth[:, None], rates[1], rates[0])).astype(float)
+    votes = np.hstack([votes, votes[:, :1]])
+    model = toxicity.fit_label_model(votes, np.array([0.25, 0.25, 0.25, 0.95, 0.25]))
+    post = model.posterior(votes)
+    assert np.abs(model.fires[1, :3] - rates[1, :3]).max() < 0.12 and np.abs(model.fires[0, :3] - rates[0, :3]).max() < 0.03
+    assert model.together[0, 4] == 1 and model.together[0, 1] == 0 and abs(model.fires[1, 3] - model.fires[0, 3]) < 0.1
+
+    def by_hand(v):
+        """Posterior odds of one row of votes: prior, each fired voter's evidence shared among its fired companions, and silence of all that tell."""
+        evidence = [np.log(model.fires[1, a] / model.fires[0, a]) for a in range(5)]
+        odds = np.log(model.prior / (1 - model.prior))
+        if not any(v[a] and evidence[a] > 1 for a in range(5)):
+            odds += model.silence
+        for a in range(5):
+            if v[a]:
+                odds += evidence[a] / sum(v[b] for b in range(5) if model.together[a, b])
+        return 1 / (1 + np.exp(-odds))
+
+    assert max(abs(by_hand(v) - p) for v, p in zip(votes[:300], post[:300], strict=True)) < 1e-9
+    assert ((post > 0.5) == truth).mean() > 0.93
+
+
+def test_packing_is_best_fit(spark, sf_dir):
+    """Shards against plain best fit that looks at every open bin, and the query against the same, shard by shard."""
+    import numpy as np
+
+    from leanarchive.llm import packing
+
+    def plain(ids, sizes, sources, clusters, capacity, per_source):
+        repeated = {c for c, n in collections.Counter(clusters).items() if n > 1}
+        bins, out = [], {}
+        for i in sorted(range(len(ids)), key=lambda i: (-(sizes[i] % capacity), ids[i], clusters[i])):
+            rest = sizes[i] % capacity
+            if not rest:
+                continue
+            fits = [b for b in range(len(bins)) if capacity - bins[b][0] >= rest and bins[b][1][sources[i]] < per_source and not (clusters[i] in repeated and clusters[i] in bins[b][2])]
+            b = min(fits, key=lambda b: (capacity - bins[b][0], b), default=len(bins))
+            if b == len(bins):
+                bins.append([0, collections.Counter(), set()])
+            out[i] = (b, bins[b][0])
+            bins[b][0] += rest
+            bins[b][1][sources[i]] += 1
+            bins[b][2].add(clusters[i])
+        return out
+
+    rng = np.random.default_rng(2)
+    for n, kinds in ((400, 3), (400, 70), (60, 1)):
+        ids, sizes = np.arange(n), rng.integers(1, 300, n)
+        sources, clusters = rng.integers(0, kinds, n), rng.integers(0, n // 2, n)
+        got = {r[0]: (r[4], r[5]) for r in packing.pack_shard(ids, sizes, sources, clusters, 128, 2) if r[3] < 128}
+        assert got == plain(ids.tolist(), sizes.tolist(), sources.tolist(), clusters.tolist(), 128, 2)
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    keyed = docs.select("doc_id", "text", F.xxhash64(F.coalesce("source", F.lit("\0"))).alias("s"), F.xxhash64("text").alias("c")).collect()
+    rows = [(r["doc_id"], len(WORD.findall(r["text"] or "")), r["s"], r["c"]) for r in keyed]
+    rows = [r for r in rows if r[1]]
+    want = plain(*(list(x) for x in zip(*rows, strict=True)), 2048, 4)
+    got = {r["doc_id"]: (r["bin_id"], r["bin_offset"]) for r in queries.QUERIES["op3_packing"](spark, sf_dir).where("n_words < 2048").collect()}
+    assert got == {rows[i][0]: b for i, b in want.items()}
+
+
 def test_held_out_rule(spark):
     import zlib
 
