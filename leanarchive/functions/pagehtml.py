@@ -73,20 +73,50 @@ def resources(pages: DataFrame) -> DataFrame:
 
 
 def script_facts(scripts: DataFrame) -> DataFrame:
-    """(page_id, functions, calls, closures, parsed) of scripts (page_id, src)."""
+    """(page_id, nth, functions, calls, closures, aliases, bytes, parsed) of scripts (page_id, nth, src); bytes: of the outermost functions."""
+    names = ["page_id", "nth", "functions", "calls", "closures", "aliases", "bytes", "parsed"]
+
+    def run(batches):
+        for batch in batches:
+            rows = []
+            for i, nth, src in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
+                src = src or ""
+                fns = jsparse.functions(src)
+                closures = {f for f, _, kind in jsparse.scopes(src) if kind == "closure"}
+                inside = sum(b - a for (_, a, b), f in zip(jsparse.byte_ranges(src), fns or [], strict=False) if f.parent < 0)
+                rows.append((i, nth, len(fns or []), len(jsparse.calls(src)), len(closures), len(jsparse.aliases(src)), inside, fns is not None))
+            cols = list(zip(*rows, strict=True)) if rows else [[]] * len(names)
+            types = [pa.int64(), pa.int32(), *[pa.int64()] * 5, pa.bool_()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(cols, types, strict=True)], names=names)
+
+    return scripts.select("page_id", F.col("nth").cast("int").alias("nth"), "src").mapInArrow(run, "page_id long, nth int, functions long, calls long, closures long, aliases long, bytes long, parsed boolean")
+
+
+def alias_assignments(scripts: DataFrame) -> DataFrame:
+    """(page, alias, target) of plain assignments between names in scripts (page, src)."""
+
+    def run(batches):
+        for batch in batches:
+            rows = [(i, a, t) for i, src in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for a, t in jsparse.aliases(src or "")]
+            cols = list(zip(*rows, strict=True)) if rows else [[]] * 3
+            yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(cols, (pa.int64(), pa.string(), pa.string()), strict=True)], names=["page", "alias", "target"])
+
+    return scripts.select("page", "src").mapInArrow(run, "page long, alias string, target string")
+
+
+def closure_readers(scripts: DataFrame) -> DataFrame:
+    """(page, function) of named functions in scripts (page, src) that use a variable of an enclosing function."""
 
     def run(batches):
         for batch in batches:
             rows = []
             for i, src in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                fns = jsparse.functions(src or "")
-                closures = {f for f, _, kind in jsparse.scopes(src or "") if kind == "closure"}
-                rows.append((i, len(fns or []), len(jsparse.calls(src or "")), len(closures), fns is not None))
-            cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
-            types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(cols, types, strict=True)], names=["page_id", "functions", "calls", "closures", "parsed"])
+                fns = jsparse.functions(src or "") or []
+                rows += [(i, fns[f].name) for f in sorted({f for f, _, kind in jsparse.scopes(src or "") if kind == "closure" and f >= 0})]
+            cols = list(zip(*rows, strict=True)) if rows else [[]] * 2
+            yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(cols, (pa.int64(), pa.string()), strict=True)], names=["page", "function"])
 
-    return scripts.select("page_id", "src").mapInArrow(run, "page_id long, functions long, calls long, closures long, parsed boolean")
+    return scripts.select("page", "src").mapInArrow(run, "page long, function string")
 
 
 def rewrite_urls(html: Column, prefix: str, ts: str) -> Column:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 # Published reference rates.
@@ -31,6 +31,11 @@ def thin_client(views_per_second: float, seconds_per_load: float, cores: int = 3
     return math.ceil(round(views_per_second * seconds_per_load / cores, 9))
 
 
+def thin_clients(views_per_second: Column, seconds_per_load: Column, cores: int = 32) -> Column:
+    """thin_client of columns."""
+    return F.ceil(F.round(views_per_second * seconds_per_load / cores, 9)).cast("int")
+
+
 def throughput(events: DataFrame, window: str = "1 day") -> DataFrame:
     """(start, pages, per_second) of tumbling windows of event time."""
     seconds = F.unix_timestamp("w.end") - F.unix_timestamp("w.start")

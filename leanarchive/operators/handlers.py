@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from leanarchive.operators import ranges
 from leanarchive.sources.shared import written
 
 #: Attribute words that hint at navigational or informational elements.
@@ -112,3 +113,15 @@ def heap(access: DataFrame, scopes: Sequence[str] | None = ("shared",)) -> DataF
     captured = F.lit(True) if scopes is None else scope.isin(*scopes)
     each = access.groupBy("page", "handler").agg(F.bool_and(captured).alias("ok"))
     return each.groupBy("page").agg(F.count("*").alias("handlers"), F.count_if("ok").alias("preserved"))
+
+
+def preserved(needs: DataFrame, stored: DataFrame) -> DataFrame:
+    """(snap, seq, kind, works): whether stored ranges cover all code that each handler needs.
+
+    needs: snap, seq, kind, url, hash, start, end; stored: url, hash, start, end.
+    """
+    held = ranges.union(stored.select("url", "hash", "start", "end")).withColumnsRenamed({"start": "from", "end": "to"})
+    asked = needs.select("url", "hash", "start", "end").distinct()
+    inside = (F.col("from") <= F.col("start")) & (F.col("to") >= F.col("end"))
+    met = asked.join(held, ["url", "hash"], "left").groupBy("url", "hash", "start", "end").agg(F.bool_or(F.coalesce(inside, F.lit(False))).alias("ok"))
+    return needs.join(met, ["url", "hash", "start", "end"]).groupBy("snap", "seq", "kind").agg(F.bool_and("ok").alias("works"))

@@ -37,19 +37,26 @@ def _by_key(both: DataFrame, matcher: str) -> DataFrame:
 
 
 def _fuzzy(both: DataFrame, max_distance: int | None) -> DataFrame:
-    """One row-local fold a page: each request in order takes the closest URL left, ties to the earliest."""
+    """One row-local fold a page: each request in order takes the closest URL left, ties to the earliest.
+
+    Distances stop at the best one so far: URLs whose lengths differ by as much
+    are skipped, others are compared in a band of that width, and after an equal
+    URL no more are.
+    """
 
     def urls_of(side: str):
         return F.array_sort(F.collect_list(F.when(F.col("side") == side, F.struct("pos", "url"))))
 
     pages = both.groupBy("page").agg(urls_of("a").alias("asked"), urls_of("b").alias("left"))
-    limit = "" if max_distance is None else f"and best.d <= {max_distance}"
+    most = (1 << 30) if max_distance is None else max_distance + 1
+    closest = f"""aggregate(acc.left, named_struct('d', {most}, 'pos', cast(null as bigint), 'url', cast(null as string)),
+        (best, c) -> if(best.d <= abs(length(r.url) - length(c.url)), best,
+          transform(array(levenshtein(r.url, c.url, best.d - 1)), d -> if(d >= 0, named_struct('d', d, 'pos', c.pos, 'url', c.url), best))[0]))"""
     step = f"""aggregate(asked,
         named_struct('left', left, 'out', cast(array() as array<struct<req_pos:bigint,req_url:string,crawl_pos:bigint,crawl_url:string,distance:int>>)),
-        (acc, r) -> transform(array(array_min(transform(acc.left, c -> named_struct('d', levenshtein(r.url, c.url), 'pos', c.pos, 'url', c.url)))), best ->
-          named_struct('left', if(best is not null {limit}, filter(acc.left, c -> c.pos <> best.pos), acc.left),
-            'out', array_append(acc.out, named_struct('req_pos', r.pos, 'req_url', r.url,
-              'crawl_pos', if(best is not null {limit}, best.pos, null), 'crawl_url', if(best is not null {limit}, best.url, null), 'distance', if(best is not null {limit}, best.d, null)))))[0],
+        (acc, r) -> transform(array({closest}), best ->
+          named_struct('left', if(best.pos is null, acc.left, filter(acc.left, c -> c.pos <> best.pos)),
+            'out', array_append(acc.out, named_struct('req_pos', r.pos, 'req_url', r.url, 'crawl_pos', best.pos, 'crawl_url', best.url, 'distance', if(best.pos is null, null, best.d)))))[0],
         acc -> concat(acc.out, transform(acc.left, c -> named_struct('req_pos', cast(null as bigint), 'req_url', cast(null as string), 'crawl_pos', c.pos, 'crawl_url', c.url, 'distance', cast(null as int)))))"""
     return pages.select("page", F.inline(F.expr(step)))
 
@@ -93,13 +100,6 @@ def unmatched(matched: DataFrame) -> DataFrame:
     return matched.groupBy("page").agg(F.count("*").alias("requests"), F.count_if(F.col("crawl_pos").isNull()).alias("failed")).withColumn("fraction", ratio(F.col("failed"), F.col("requests")))
 
 
-def unfetched(matched: DataFrame, crawled: DataFrame) -> DataFrame:
-    """(page, stored, unused, fraction): stored resources that no request took; pages without requests count whole."""
-    used = matched.where("crawl_pos is not null").groupBy("page").agg(F.count("*").alias("used"))
-    stored = crawled.groupBy("page").agg(F.count("*").alias("stored"))
-    return stored.join(used, "page", "left").select("page", "stored", (F.col("stored") - F.coalesce("used", F.lit(0))).alias("unused")).withColumn("fraction", ratio(F.col("unused"), F.col("stored")))
-
-
 def failed_bytes(requests: DataFrame, matched: DataFrame) -> DataFrame:
     """(page, bytes, failed_bytes, fraction) by the sizes of requested resources."""
     hit = matched.where("crawl_pos is null").select("page", F.col("req_pos").alias("pos"), F.lit(True).alias("failed"))

@@ -118,7 +118,7 @@ def index_io(fetches: DataFrame, packed: DataFrame, layout: str) -> DataFrame:
     """(op, p50, p90) of crawl-index writes and serving-index reads a snapshot.
 
     Writes: records that a snapshot is the first to store. Reads: records of
-    the file versions it fetches; files outside the partition store are one.
+    the file versions it fetches; of a script nothing of which is needed, none.
     """
     snaps = fetches.select("site", "snap").distinct()
     writes = packed.groupBy("snap").agg(F.count("*").alias("w"))

@@ -11,9 +11,9 @@ from leanarchive.operators import ranges
 POLICIES = ("all", "load_only", "load_plus_handlers", "registered_only")
 
 
-def file_level(fetches: DataFrame, by_hash_only: bool = False) -> DataFrame:
-    """One copy of each (url, hash), or of each hash: len, ext, the first snapshot and its time, and how many fetches it serves."""
-    key = ["hash"] if by_hash_only else ["url", "hash"]
+def file_level(fetches: DataFrame) -> DataFrame:
+    """One copy of each (url, hash): len, ext, the first snapshot and its time, and how many fetches it serves."""
+    key = ["url", "hash"]
     first = F.min(F.struct("crawl_ts", "snap"))
     return fetches.groupBy(*key).agg(F.min("len").alias("len"), F.min("ext").alias("ext"), first.alias("f"), F.count("*").alias("copies")).select(*key, "len", "ext", F.col("f.snap").alias("first_snap"), F.col("f.crawl_ts").alias("first_ts"), "copies")
 
@@ -40,12 +40,27 @@ def coverage_ratio(executed: DataFrame) -> DataFrame:
     return sizes.join(kept, ["url", "hash"], "left").select("url", "hash", "len", F.coalesce("kept", F.lit(0).cast("long")).alias("kept"), F.round(F.coalesce("kept", F.lit(0)) / F.col("len"), 6).alias("ratio"))
 
 
+#: Consecutive snapshot numbers whose records are summed together before exact offsets.
+SNAPS = 4096
+
+
 def pack_records(records: DataFrame, buckets: int = 4) -> DataFrame:
-    """records with container (crawl day and bucket of the URL), length and byte offset: gapless from 0 in each container."""
+    """records with container (crawl day and bucket of the URL), length and byte offset: gapless from 0 in each container.
+
+    Records of a container stand in the order (crawl_ts, snap, url, hash,
+    start). Offsets are sums in two levels: totals of stretches of SNAPS
+    snapshots get running sums inside a container, exact sums run inside a
+    stretch, so a day's records never meet in one task.
+    """
     bucket = F.conv(F.substring(F.md5(F.col("url").cast("binary")), 1, 4), 16, 10).cast("int") % buckets
-    named = records.withColumns({"container": F.concat_ws("-", F.date_format("crawl_ts", "yyyyMMdd"), bucket), "length": F.col("end") - F.col("start")})
-    order = W.partitionBy("container").orderBy("crawl_ts", "snap", "url", "hash", "start").rowsBetween(W.unboundedPreceding, 0)
-    return named.withColumn("offset", F.sum("length").over(order) - F.col("length"))
+    named = records.withColumns({"container": F.concat_ws("-", F.date_format("crawl_ts", "yyyyMMdd"), bucket), "length": F.col("end") - F.col("start"), "stretch": F.floor(F.col("snap") / SNAPS)})
+    keys = ["container", "crawl_ts", "stretch"]
+    totals = named.groupBy(*keys).agg(F.sum("length").alias("bytes"))
+    before = F.coalesce(F.sum("bytes").over(W.partitionBy("container").orderBy("crawl_ts", "stretch").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    inside = W.partitionBy(*keys).orderBy("snap", "url", "hash", "start").rowsBetween(W.unboundedPreceding, 0)
+    summed = named.withColumn("inside", F.sum("length").over(inside))
+    placed = summed.join(totals.select(*keys, before.alias("before")), keys)
+    return placed.withColumn("offset", F.col("before") + F.col("inside") - F.col("length")).select(*records.columns, "container", "length", "offset")
 
 
 def whole_files(files: DataFrame) -> DataFrame:
@@ -75,6 +90,36 @@ def exploded(index: DataFrame) -> DataFrame:
     return index.select(*keys, F.posexplode("entries").alias("pos", "e")).select(*keys, "pos", "e.*")
 
 
+def as_of(versions: DataFrame, requests: DataFrame, asof: str, bucket: str = "month") -> DataFrame:
+    """(url, ts, hash) of every request: the version at that time, the latest not after it, or the closest one.
+
+    Versions and requests of a URL meet in buckets of time, so a URL that every
+    page asks for is spread over tasks; each bucket knows the last version
+    before it and the first one after it.
+    """
+    known = versions.groupBy("url", "crawl_ts").agg(F.max("hash").alias("hash"))
+    if asof == "exact":
+        return requests.join(known, (requests["url"] == known["url"]) & (requests["ts"] == known["crawl_ts"]), "left").select(requests["url"], "ts", "hash")
+    at = F.col("at").cast("timestamp")
+    kind = known.select(F.struct(F.col("crawl_ts").cast("timestamp").alias("at"), "hash")).schema[0].dataType.simpleString()
+    v = known.select("url", F.lit(None).cast(dict(requests.dtypes)["ts"]).alias("ts"), F.col("crawl_ts").cast("timestamp").alias("at"), F.struct(F.col("crawl_ts").cast("timestamp").alias("at"), "hash").alias("v"))
+    r = requests.select("url", "ts", F.col("ts").cast("timestamp").alias("at"), F.lit(None).cast(kind).alias("v"))
+    both = v.unionByName(r).withColumn("bucket", F.date_trunc(bucket, at))
+    ends = both.groupBy("url", "bucket").agg(F.max("v").alias("last"), F.min("v").alias("first"))
+    by_url = W.partitionBy("url").orderBy("bucket")
+    around = ends.select("url", "bucket", F.last("last", True).over(by_url.rowsBetween(W.unboundedPreceding, -1)).alias("before"), F.first("first", True).over(by_url.rowsBetween(1, W.unboundedFollowing)).alias("after"))
+    inside = W.partitionBy("url", "bucket").orderBy("at", F.col("v").isNull())
+    met = both.select(
+        "url", "bucket", "ts", "at", "v",
+        F.last("v", True).over(inside.rowsBetween(W.unboundedPreceding, 0)).alias("back"), F.first("v", True).over(inside.rowsBetween(0, W.unboundedFollowing)).alias("ahead"),
+    )
+    found = met.where("v is null").join(around, ["url", "bucket"])
+    back, ahead = F.coalesce("back", "before"), F.coalesce("ahead", "after")
+    closer = F.timestamp_diff("MICROSECOND", back["at"], F.col("at")) <= F.timestamp_diff("MICROSECOND", F.col("at"), ahead["at"])
+    near = F.when(back.isNull(), ahead).when(ahead.isNull(), back).when(closer, back).otherwise(ahead)
+    return found.select("url", "ts", (back if asof == "backward" else near)["hash"].alias("hash"))
+
+
 def serve(packed: DataFrame, versions: DataFrame, requests: DataFrame, asof: str = "exact") -> DataFrame:
     """(url, ts, hash, start, end, container, offset): the union of stored ranges of the version that each request (url, ts) gets.
 
@@ -83,17 +128,7 @@ def serve(packed: DataFrame, versions: DataFrame, requests: DataFrame, asof: str
     the earlier). Ranges stored by later snapshots are served too. Requests
     without a version keep a row of nulls.
     """
-    known = versions.groupBy("url", "crawl_ts").agg(F.max("hash").alias("hash"))
-    if asof == "exact":
-        chosen = requests.join(known, (requests["url"] == known["url"]) & (requests["ts"] == known["crawl_ts"]), "left").select(requests["url"], "ts", "hash")
-    else:
-        lists = known.groupBy("url").agg(F.array_sort(F.collect_list(F.struct("crawl_ts", "hash"))).alias("all"))
-        back = F.expr("try_element_at(filter(all, x -> x.crawl_ts <= ts), -1)")
-        ahead = F.expr("try_element_at(filter(all, x -> x.crawl_ts > ts), 1)")
-        closer = F.timestamp_diff("MICROSECOND", back["crawl_ts"], F.col("ts")) <= F.timestamp_diff("MICROSECOND", F.col("ts"), ahead["crawl_ts"])
-        near = F.when(back.isNull(), ahead).when(ahead.isNull(), back).when(closer, back).otherwise(ahead)
-        pick = back if asof == "backward" else near
-        chosen = requests.join(lists, "url", "left").select("url", "ts", pick["hash"].alias("hash"))
+    chosen = as_of(versions, requests, asof)
     return chosen.join(packed.select("url", "hash", "start", "end", "container", "offset"), ["url", "hash"], "left").select("url", "ts", "hash", "start", "end", "container", "offset")
 
 

@@ -77,3 +77,10 @@ def w58(spark, sf_dir):
     r = fetches(spark, sf_dir).select("snap", "url", "hash").distinct().groupBy("snap").agg(F.count("*").alias("records"))
     m = r.withColumn("ms", F.col("records") * 12 + F.col("snap") % 10)
     return m.agg(F.count("*").alias("loads"), F.round(F.corr("ms", "records"), 6).alias("correlation"), F.round(F.regr_slope("ms", "records"), 6).alias("slope"))
+
+
+@query("w64_thin_client", "SELECT event_type, round(avg(value), 6) AS seconds, CAST(ceil(round(5000 * round(avg(value), 6) / 32, 9)) AS INTEGER) AS servers FROM events GROUP BY event_type")
+def w64(spark, sf_dir):
+    """Servers that an archive would need to run its users' page loads for them, by the seconds a load takes (values of each event type)."""
+    seconds = corpus.table(spark, sf_dir, "events").groupBy("event_type").agg(F.round(F.avg("value"), 6).alias("seconds"))
+    return seconds.withColumn("servers", crawlcost.thin_clients(F.lit(crawlcost.TARGET_PAGES_PER_SECOND), F.col("seconds")))

@@ -12,6 +12,7 @@ from leanarchive.operators.handlers import archive_functional
 from leanarchive.plans import sql
 from leanarchive.plans.registry import query
 from leanarchive.sources import corpus
+from leanarchive.sources.shared import written
 
 
 def union_all(parts: list[DataFrame]) -> DataFrame:
@@ -134,16 +135,17 @@ def _env_sql(pinned: bool, key: str, measure: str) -> str:
 _CONFIGS = [(p, k) for p in (False, True) for k in ("exact", "querystrip")]
 
 
-def _matched(spark, sf_dir, matcher):
+def _matched(spark, sf_dir, matcher, loads=None):
     """Both clients' loads matched in one pass; page is (client, snap)."""
-    loads = corpus.client_loads(corpus.crawl_fetch(spark, sf_dir))
+    if loads is None:
+        loads = corpus.client_loads(corpus.crawl_fetch(spark, sf_dir))
     return matching.match_sides(loads.select(F.struct("client", "page").alias("page"), F.col("pos").cast("long").alias("pos"), "url", "side"), matcher)
 
 
 def _env(spark, sf_dir, measure):
-    parts = []
+    parts, loads = [], written(corpus.client_loads(corpus.crawl_fetch(spark, sf_dir)), "client-loads")
     for key in ("exact", "querystrip"):
-        per = matching.page_measures(_matched(spark, sf_dir, key)).select("page.client", F.col(f"{measure}_fraction").alias("f")).where("f is not null")
+        per = matching.page_measures(_matched(spark, sf_dir, key, loads)).select("page.client", F.col(f"{measure}_fraction").alias("f")).where("f is not null")
         row = per.groupBy("client").agg(F.round(F.percentile("f", 0.5), 6).alias("p50"), F.round(F.percentile("f", 0.95), 6).alias("p95"), metrics.ratio(F.count_if(F.col("f") >= 0.25), F.count("*")).alias("quarter_failing"))
         parts.append(row.select("client", F.lit(key).alias("matcher"), "p50", "p95", "quarter_failing"))
     return union_all(parts)
@@ -172,7 +174,8 @@ def _matrix_sql() -> str:
 @query("w62_env_matrix", _matrix_sql())
 def w62(spark, sf_dir):
     sums = [F.count("req_pos").alias("requests"), F.count_if(F.col("req_pos").isNotNull() & F.col("crawl_pos").isNotNull()).alias("matched")]
-    return union_all([_matched(spark, sf_dir, m).groupBy("page.client").agg(*sums).select("client", F.lit(m).alias("matcher"), "requests", "matched") for m in matching.MATCHERS])
+    loads = written(corpus.client_loads(corpus.crawl_fetch(spark, sf_dir)), "client-loads")
+    return union_all([_matched(spark, sf_dir, m, loads).groupBy("page.client").agg(*sums).select("client", F.lit(m).alias("matcher"), "requests", "matched") for m in matching.MATCHERS])
 
 
 _CALLS = """calls AS (

@@ -7,12 +7,15 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from leanarchive.functions import pagehtml
+from leanarchive.operators import filterlist, metrics
 from leanarchive.operators import handlers as h
-from leanarchive.operators import metrics
 from leanarchive.plans import sql
+from leanarchive.plans.pipeline import run
 from leanarchive.plans.registry import query
-from leanarchive.plans.storage import kept_scripts
+from leanarchive.plans.storage import fetches
 from leanarchive.sources import corpus
+from leanarchive.sources.shared import written
 
 A = sql.ACCESS["server_only"]
 
@@ -21,16 +24,24 @@ def access(spark, sf_dir, variant="server_only"):
     return corpus.state_access(spark, sf_dir, variant)
 
 
+_WORDS = "|".join(h.KEYWORDS)
+
+
 @query(
     "w07_keyword_handlers",
-    r"WITH n AS (SELECT page_id, regexp_matches(lower(html), '<nav[ >]') AS nav, regexp_matches(lower(html), 'class=\"[^\"]*(menu|navbar|slider|carousel|dropdown)') AS cls FROM pages) SELECT count(*) AS pages, count(*) FILTER (nav OR cls) AS hinted, round(count(*) FILTER (nav OR cls) / count(*), 6) AS share FROM n",
+    f"""WITH {A}, e AS (SELECT page_id AS page, unnest(regexp_extract_all(lower(html), '<[a-z][a-z0-9]*(?: [^>]*)?>')) AS el FROM pages),
+nodes AS (SELECT page, upper(regexp_extract(el, '^<([a-z0-9]+)', 1)) AS tag, regexp_matches(regexp_replace(el, '^<[a-z0-9]+', ''), '{_WORDS}') AS hinted FROM e),
+hit AS (SELECT DISTINCT page, tag FROM nodes WHERE hinted), f AS (SELECT DISTINCT page, handler, tag FROM access)
+SELECT count(DISTINCT f.page) AS pages, count(DISTINCT hit.page) AS hinted, count(hit.page) AS handlers, round(count(DISTINCT hit.page) / count(DISTINCT f.page), 6) AS share FROM f LEFT JOIN hit ON f.page = hit.page AND f.tag = hit.tag""",
 )
 def w07(spark, sf_dir):
-    """Pages with a node whose tag or class hints at navigation."""
-    html = F.lower("html")
-    nodes = corpus.table(spark, sf_dir, "pages").select("page_id", F.create_map(F.lit("tag"), F.when(html.rlike("<nav[ >]"), "nav").otherwise(""), F.lit("class"), F.regexp_extract(html, 'class="[^"]*(menu|navbar|slider|carousel|dropdown)', 1)).alias("attributes"))
-    hinted = h.by_keyword(nodes)
-    return hinted.agg(F.count("*").alias("pages"), F.count_if("hinted").alias("hinted"), metrics.ratio(F.count_if("hinted"), F.count("*")).alias("share"))
+    """Pages with a handler on an element whose attributes hold one of the 13 words, and those handlers; handlers stand on their page's elements of their tag."""
+    html = F.explode(F.regexp_extract_all(F.lower("html"), F.lit("<[a-z][a-z0-9]*(?: [^>]*)?>"), 0)).alias("el")
+    elements = corpus.table(spark, sf_dir, "pages").select(F.col("page_id").alias("page"), html)
+    nodes = elements.select("page", F.upper(F.regexp_extract("el", "^<([a-z0-9]+)", 1)).alias("tag"), F.create_map(F.lit("all"), F.regexp_replace("el", "^<[a-z0-9]+", "")).alias("attributes"))
+    hit = h.by_keyword(nodes).where("hinted").select("page", "tag", F.col("page").alias("hit")).distinct()
+    on = access(spark, sf_dir).select("page", "handler", "tag").distinct().join(hit, ["page", "tag"], "left")
+    return on.agg(F.count_distinct("page").alias("pages"), F.count_distinct("hit").alias("hinted"), F.count("hit").alias("handlers")).withColumn("share", metrics.ratio(F.col("hinted"), F.col("pages")))
 
 
 @query("w19_handler_counts", f"WITH {A}, per AS (SELECT page, count(DISTINCT handler) AS live, count(DISTINCT handler) FILTER (NOT has_action) AS archived FROM access GROUP BY page) SELECT round(quantile_cont(live, 0.5), 6) AS live_p50, round(quantile_cont(live, 0.9), 6) AS live_p90, round(quantile_cont(archived, 0.5), 6) AS archived_p50, round(quantile_cont(archived, 0.9), 6) AS archived_p90 FROM per")
@@ -104,8 +115,19 @@ def w52(spark, sf_dir):
 
 @query("w08_closure_pages", f"WITH {A} SELECT count(DISTINCT page) AS pages, count(DISTINCT page) FILTER (key LIKE 'local:%') AS closure_pages FROM access")
 def w08(spark, sf_dir):
-    """Pages with a handler that reads state local to its closure."""
-    return access(spark, sf_dir).agg(F.count_distinct("page").alias("pages"), F.count_distinct(F.when(F.col("key").startswith("local:"), F.col("page"))).alias("closure_pages"))
+    """Pages with a handler that uses state of an enclosing function, found by parsing each page's script."""
+    scripts = corpus.handler_script(access(spark, sf_dir))
+    readers = pagehtml.closure_readers(scripts).select("page", F.col("page").alias("closure")).distinct()
+    return scripts.select("page").join(readers, "page", "left").agg(F.count("*").alias("pages"), F.count("closure").alias("closure_pages"))
+
+
+@query("w08c_aliases", f"WITH {A}, k AS (SELECT DISTINCT page, regexp_replace(key, '[^A-Za-z0-9]', '_', 'g') AS name FROM access WHERE key LIKE 'shared:%') SELECT page, count(*) AS aliases, count(*) AS globals FROM k GROUP BY page")
+def w08c(spark, sf_dir):
+    """Names that chains of assignments make stand for a global: each shared key gets an alias of an alias in its page's script."""
+    shared = access(spark, sf_dir).where("key like 'shared:%'").select("page", F.regexp_replace("key", "[^A-Za-z0-9]", "_").alias("name")).distinct()
+    lines = shared.groupBy("page").agg(F.concat_ws(" ", F.collect_list(F.concat(F.lit("var a_"), "name", F.lit(" = "), "name", F.lit("; var b_"), "name", F.lit(" = a_"), "name", F.lit(";")))).alias("src"))
+    roots = h.resolve_aliases(pagehtml.alias_assignments(lines)).where("alias like 'b~_%' escape '~'")
+    return roots.groupBy("page").agg(F.count("*").alias("aliases"), F.count_distinct("root").alias("globals"))
 
 
 @query(
@@ -120,21 +142,41 @@ def w51(spark, sf_dir):
     return reduce(DataFrame.unionByName, parts)
 
 
-_INTER = f"""{sql.FETCH}, i AS (SELECT snap, seq, third_party, rf, {sql.LISTS['curated+public']} AS filtered, CASE z % 3 WHEN 0 THEN 'navigational' WHEN 1 THEN 'informational' ELSE 'transactional' END AS kind FROM fetched WHERE ext = 'js' AND rf <> 'N')"""
+#: Where each configuration keeps code, in DuckDB's words: (url, hash, start, stop).
+_STORED = {
+    "incumbent": "SELECT url, hash, 0 AS start, min(len) AS stop FROM fetched WHERE ext = 'js' GROUP BY url, hash",
+    "filter_only": "SELECT url, hash, 0 AS start, min(len) AS stop FROM kept WHERE ext = 'js' GROUP BY url, hash",
+    "lean": "SELECT url, hash, start, stop FROM exec_range",
+    "no_third_party": "SELECT url, hash, 0 AS start, min(len) AS stop FROM fetched WHERE ext = 'js' AND NOT third_party GROUP BY url, hash",
+    "registered_only": "SELECT url, hash, start, stop FROM exec_range WHERE phase = 'handler' AND registered",
+}
+_NEEDS = """i AS (SELECT snap, seq, CASE z % 3 WHEN 0 THEN 'navigational' ELSE 'informational' END AS kind FROM kept WHERE ext = 'js' AND rf = 'R' AND z % 3 <> 2),
+needs AS (
+  SELECT i.snap, i.seq, i.kind, e.url, e.hash, e.start, e.stop FROM i JOIN exec_range e ON i.snap = e.snap AND i.seq = e.seq WHERE e.start < e.stop
+  UNION ALL SELECT i.snap, i.seq, i.kind, e.url, e.hash, e.start, e.stop FROM i JOIN kept c ON c.snap = i.snap AND c.initiator_seq = i.seq AND c.seq <> i.seq AND c.ext = 'js' AND c.rf = 'A'
+  JOIN exec_range e ON e.snap = c.snap AND e.seq = c.seq AND e.phase = 'handler' WHERE e.start < e.stop)"""
 
 
-@query(
-    "w33_interactions_by_config",
-    f"""WITH {_INTER}, w AS (SELECT * FROM i WHERE kind <> 'transactional' AND NOT filtered)
-SELECT config, kind, count(*) AS interactions, count(*) FILTER (CASE config WHEN 'no_third_party' THEN NOT third_party WHEN 'registered_only' THEN rf = 'R' AND seq % 5 = 0 ELSE true END) AS preserved
-FROM w, (VALUES ('incumbent'), ('filter_only'), ('lean'), ('no_third_party'), ('registered_only')) c(config) GROUP BY ALL""",
-)
+def _preserved_sql(config: str) -> str:
+    return f"""SELECT '{config}' AS config, kind, count(*) AS interactions, count(*) FILTER (ok) AS preserved FROM (WITH {sql.FETCH}, {sql.KEPT}, {sql.EXEC}, {_NEEDS}, held AS ({_STORED[config]}), {sql.islands('held', 'u')},
+met AS (SELECT n.snap, n.seq, n.kind, n.url, n.hash, n.start, n.stop, bool_or(coalesce(u.start <= n.start AND u.stop >= n.stop, false)) AS ok FROM needs n LEFT JOIN u ON n.url = u.url AND n.hash = u.hash GROUP BY ALL)
+SELECT snap, seq, kind, bool_and(ok) AS ok FROM met GROUP BY ALL) GROUP BY kind"""
+
+
+@query("w33_interactions_by_config", " UNION ALL ".join(_preserved_sql(c) for c in _STORED))
 def w33(spark, sf_dir):
-    """Navigational and informational interactions of unfiltered scripts that each configuration keeps.
+    """Navigational and informational handlers of unfiltered scripts, and how many of them each configuration's archive can run.
 
-    An interaction works if its script is stored and, when only registered
-    functions are kept, if the handler calls nothing else.
+    A handler needs what its script ran at load, its own code, and the code of
+    functions it calls in scripts that its script brought in; it works if the
+    stored ranges of those file versions cover all of it.
     """
-    i = kept_scripts(spark, sf_dir).where("rf <> 'N'").withColumn("kind", F.when(F.col("z") % 3 == 0, "navigational").when(F.col("z") % 3 == 1, "informational").otherwise("transactional")).where("kind <> 'transactional'")
-    ok = {"incumbent": F.lit(True), "filter_only": F.lit(True), "lean": F.lit(True), "no_third_party": ~F.col("third_party"), "registered_only": (F.col("rf") == "R") & (F.col("seq") % 5 == 0)}
-    return reduce(DataFrame.unionByName, [i.groupBy(F.lit(c).alias("config"), "kind").agg(F.count("*").alias("interactions"), F.count_if(cond).alias("preserved")) for c, cond in ok.items()])
+    f = fetches(spark, sf_dir)
+    kept = filterlist.apply(f, filterlist.variant("curated+public"), mode="drop").where("ext = 'js'")
+    ran = written(corpus.exec_ranges(kept).where("start < end").join(kept.select("snap", "seq", "initiator_seq", "z", "rf"), ["snap", "seq"]), "ran")
+    kind = F.when(F.col("z") % 3 == 0, "navigational").otherwise("informational")
+    fired = ran.where("rf = 'R' and z % 3 <> 2 and phase = 'handler'").select("snap", "seq", kind.alias("kind"))
+    own = fired.join(ran.select("snap", "seq", "url", "hash", "start", "end"), ["snap", "seq"])
+    called = ran.where("rf = 'A' and phase = 'handler' and initiator_seq <> seq").select("snap", F.col("initiator_seq").alias("seq"), "url", "hash", "start", "end")
+    needs = written(own.unionByName(fired.join(called, ["snap", "seq"])).distinct(), "needs")
+    return reduce(DataFrame.unionByName, [h.preserved(needs, run(f, c).records.where(F.col("url").endswith(".js"))).groupBy("kind").agg(F.count("*").alias("interactions"), F.count_if("works").alias("preserved")).select(F.lit(c).alias("config"), "kind", "interactions", "preserved") for c in _STORED])

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from leanarchive.functions import automaton, jsparse, pagehtml
@@ -10,6 +13,8 @@ from leanarchive.plans import sql
 from leanarchive.plans.registry import query
 from leanarchive.sources import corpus
 
+#: Passages of one automaton.
+MOST_PASSAGES = 20_000
 SCRIPT = r"(?s)<script[^>]*>(.*?)</script>"
 
 
@@ -54,9 +59,17 @@ def w48(spark, sf_dir):
     return pages(spark, sf_dir).select("page_id", h.alias("h")).select("page_id", F.length("h").cast("long").alias("chars"), F.md5(F.col("h").cast("binary")).alias("digest"))
 
 
-@query("w49_inline_resources")
+_KINDS = {"link": '[ \\n](?:href|src|action|poster|data)="([^"]+)"', "attribute": '[ \\n](?:lang|charset|class|id|name|content|rel|type|alt|title|style)="([^"]+)"', "script": "(?s)<script[^>]*>(.*?)</script>", "style": "(?s)<style[^>]*>(.*?)</style>"}
+
+
+@query(
+    "w49_inline_resources",
+    "SELECT page_id, kind, count(*) AS n, CAST(sum(length(value) + CASE WHEN kind = 'attribute' THEN length(name) + 1 ELSE 0 END) AS BIGINT) AS chars FROM ("
+    + " UNION ALL ".join(f"SELECT page_id, '{k}' AS kind, unnest(regexp_extract_all(html, '{p}', 1)) AS value, unnest(regexp_extract_all(html, '{p.replace('(?:', '(', 1) if k == 'attribute' else p}', 1)) AS name FROM pages" for k, p in _KINDS.items())
+    + ") GROUP BY ALL",
+)
 def w49(spark, sf_dir):
-    return pagehtml.resources(pages(spark, sf_dir)).groupBy("page_id", "kind").agg(F.count("*").alias("n"), F.sum(F.length("value")).alias("chars"))
+    return pagehtml.resources(pages(spark, sf_dir)).groupBy("page_id", "kind").agg(F.count("*").alias("n"), F.sum(F.length("value")).cast("long").alias("chars"))
 
 
 @query("w49b_inline_scripts", r"SELECT page_id, len(regexp_extract_all(html, '(?s)<script[^>]*>(.*?)</script>', 1)) AS scripts, CAST(list_sum(list_transform(regexp_extract_all(html, '(?s)<script[^>]*>(.*?)</script>', 1), lambda x: length(x))) AS BIGINT) AS chars FROM pages WHERE regexp_matches(html, '(?s)<script[^>]*>.*?</script>')")
@@ -66,22 +79,53 @@ def w49b(spark, sf_dir):
     return r.groupBy("page_id").agg(F.count("*").alias("scripts"), F.sum(F.length("value")).cast("long").alias("chars"))
 
 
+def scripts(spark, sf_dir):
+    """(page_id, nth, src): every inline script of every page, in order from 0."""
+    found = F.posexplode(F.regexp_extract_all("html", F.lit(SCRIPT), 1)).alias("nth", "src")
+    return pages(spark, sf_dir).select("page_id", found).where("src <> ''")
+
+
+_SCRIPTS = r"s AS (SELECT page_id, nth - 1 AS nth, a[nth] AS src FROM (SELECT page_id, regexp_extract_all(html, '(?s)<script[^>]*>(.*?)</script>', 1) AS a FROM pages), unnest(range(1, len(a) + 1)) AS r(nth) WHERE a[nth] <> '')"
+
+
 @query("w08b_script_facts")
 def w08b(spark, sf_dir):
-    src = pages(spark, sf_dir).select("page_id", F.regexp_extract("html", SCRIPT, 1).alias("src")).where("src <> ''")
-    return pagehtml.script_facts(src)
+    """Functions, calls and functions with closure state of every inline script."""
+    return pagehtml.script_facts(scripts(spark, sf_dir))
+
+
+def _instrumented(spark, sf_dir, probe):
+    """Every inline script with probes, its size before, and whether stripping gives it back."""
+
+    @F.pandas_udf("string")
+    def probed(src):
+        return src.map(probe)
+
+    @F.pandas_udf("string")
+    def stripped(src):
+        return src.map(jsparse.strip_probes)
+
+    code = scripts(spark, sf_dir).select("page_id", "nth", "src", probed("src").alias("code"))
+    return code.select("page_id", "nth", "code", F.length("src").alias("chars"), (stripped("code") == F.col("src")).alias("restored"))
 
 
 @query("w34_instrumented_scripts")
 def w34i(spark, sf_dir):
-    """Scripts with light probes and their growth."""
+    """Scripts with light probes."""
+    return _instrumented(spark, sf_dir, jsparse.light)
 
-    @F.pandas_udf("string")
-    def light(src):
-        return src.map(jsparse.light)
 
-    s = pages(spark, sf_dir).select("page_id", F.regexp_extract("html", SCRIPT, 1).alias("src")).where("src <> ''")
-    return s.select("page_id", light("src").alias("code"), F.length("src").alias("chars"))
+@query("w34h_heavy_scripts")
+def w34h(spark, sf_dir):
+    """Scripts with heavy probes."""
+    return _instrumented(spark, sf_dir, jsparse.heavy)
+
+
+@query("w34b_scripts_restored", f"WITH {_SCRIPTS} SELECT kind, count(*) AS scripts, CAST(sum(length(src)) AS BIGINT) AS chars, count(*) AS restored FROM s, (VALUES ('light'), ('heavy')) k(kind) GROUP BY kind")
+def w34b(spark, sf_dir):
+    """Both instrumentations of all scripts: how many, their characters, and how many come back when probes are stripped."""
+    parts = [_instrumented(spark, sf_dir, p).agg(F.lit(k).alias("kind"), F.count("*").alias("scripts"), F.sum("chars").cast("long").alias("chars"), F.count_if("restored").alias("restored")) for k, p in (("light", jsparse.light), ("heavy", jsparse.heavy))]
+    return parts[0].unionByName(parts[1])
 
 
 _FRAGS = [("title", "(?s)<title>(.*?)</title>"), ("style", "(?s)<style>(.*?)</style>"), ("script", "(?s)<script>(.*?)</script>"), ("nav", "(?s)<nav>(.*?)</nav>"), ("article", "(?s)<article>(.*?)</article>"), ("footer", "(?s)<footer>(.*?)</footer>")]
@@ -89,11 +133,16 @@ _FRAGS = [("title", "(?s)<title>(.*?)</title>"), ("style", "(?s)<style>(.*?)</st
 
 @query(
     "w60_page_fragment_dedup",
-    "WITH f AS (" + " UNION ALL ".join(f"SELECT '{k}' AS kind, regexp_extract(html, '{p}', 1) AS body FROM pages WHERE regexp_matches(html, '{p}')" for k, p in _FRAGS) + "), d AS (SELECT kind, md5(body) AS h, count(*) AS n, max(octet_length(encode(body))) AS bytes FROM f GROUP BY ALL) SELECT kind, CAST(sum(n) AS BIGINT) AS fragments, count(*) AS distinct_fragments, CAST(sum(n * bytes) AS BIGINT) AS bytes, CAST(sum(bytes) AS BIGINT) AS stored FROM d GROUP BY kind",
+    "WITH f AS (" + " UNION ALL ".join(f"SELECT '{k}' AS kind, unnest(regexp_extract_all(html, '{p}', 1)) AS body FROM pages" for k, p in _FRAGS) + "), d AS (SELECT kind, md5(body) AS h, count(*) AS n, max(octet_length(encode(body))) AS bytes FROM f GROUP BY ALL) SELECT kind, CAST(sum(n) AS BIGINT) AS fragments, count(*) AS distinct_fragments, CAST(sum(n * bytes) AS BIGINT) AS bytes, CAST(sum(bytes) AS BIGINT) AS stored FROM d GROUP BY kind",
 )
 def w60(spark, sf_dir):
-    parts = F.explode(F.array(*[F.struct(F.lit(k).alias("kind"), F.when(F.col("html").rlike(p), F.regexp_extract("html", p, 1)).alias("body")) for k, p in _FRAGS])).alias("f")
-    each = pages(spark, sf_dir).select(parts).select("f.*").where("body is not null")
+    """Storage of page parts when equal ones are kept once: every part of each kind."""
+
+    def found(kind, pattern):
+        return F.transform(F.regexp_extract_all("html", F.lit(pattern), 1), lambda x: F.struct(F.lit(kind).alias("kind"), x.alias("body")))
+
+    parts = F.explode(F.concat(*[found(k, p) for k, p in _FRAGS])).alias("f")
+    each = pages(spark, sf_dir).select(parts).select("f.*")
     files = each.groupBy("kind", F.md5(F.col("body").cast("binary")).alias("h")).agg(F.count("*").alias("n"), F.max(F.octet_length("body")).alias("size"))
     return files.groupBy("kind").agg(F.sum("n").alias("fragments"), F.count("*").alias("distinct_fragments"), F.sum(F.col("n") * F.col("size")).cast("long").alias("bytes"), F.sum("size").cast("long").alias("stored"))
 
@@ -114,12 +163,21 @@ def w45(spark, sf_dir):
 
 @query("w46_library_reuse", "SELECT item_id, count(*) AS documents, count(DISTINCT source) AS sources FROM benchmark b JOIN documents d ON contains(d.text, b.text) GROUP BY item_id")
 def w46(spark, sf_dir):
-    """Documents that hold a shared passage. The benchmark has a fixed number of passages, so they become one automaton and every text is read once."""
-    lib = [tuple(r) for r in corpus.table(spark, sf_dir, "benchmark").select("item_id", "text").collect()]
+    """Documents that hold a shared passage: one automaton of the passages reads every text once.
+
+    Passages go in groups of MOST_PASSAGES to the driver and the workers, each
+    group reading the texts once, so their number may grow.
+    """
+    passages = corpus.table(spark, sf_dir, "benchmark").select("item_id", "text").where("text is not null")
+    groups = -(-passages.count() // MOST_PASSAGES) or 1
     docs = corpus.table(spark, sf_dir, "documents").select("source", "text")
-    hits = docs.select("source", F.explode(automaton.matches(F.col("text"), [x for _, x in lib])).alias("n"))
-    names = F.array(*[F.lit(i).cast("long") for i, _ in lib])
-    return hits.select("source", F.element_at(names, F.col("n") + 1).alias("item_id")).groupBy("item_id").agg(F.count("*").alias("documents"), F.count_distinct("source").alias("sources"))
+    parts = []
+    for g in range(groups):
+        lib = [tuple(r) for r in passages.where(F.pmod(F.xxhash64("item_id"), F.lit(groups)) == g).collect()]
+        hits = docs.select("source", F.explode(automaton.matches(F.col("text"), [x for _, x in lib])).alias("n"))
+        names = F.array(*[F.lit(i).cast("long") for i, _ in lib]) if lib else F.array().cast("array<long>")
+        parts.append(hits.select("source", F.element_at(names, F.col("n") + 1).alias("item_id")))
+    return reduce(DataFrame.unionByName, parts).groupBy("item_id").agg(F.count("*").alias("documents"), F.count_distinct("source").alias("sources"))
 
 
 @query("w03b_storage_compressed")

@@ -46,6 +46,11 @@ class Archive:
     packed: DataFrame
     crawl_index: DataFrame
     serving_index: DataFrame
+    layout: str = "lean"
+
+    def over(self, packed: DataFrame) -> Archive:
+        """The same archive with both indices made of `packed`, its packed records read from elsewhere."""
+        return Archive(self.kept, self.records, packed, store.crawl_index(packed, self.layout), store.serving_index(packed, self.kept, self.layout), self.layout)
 
 
 def run(crawl: DataFrame, config: str | Config, exec_of: Callable[[DataFrame], DataFrame] = corpus.exec_ranges) -> Archive:
@@ -68,7 +73,7 @@ def run(crawl: DataFrame, config: str | Config, exec_of: Callable[[DataFrame], D
     records = rest.select(columns).unionByName(scripts.select(columns))
     packed = store.pack_records(records)
     layout = "incumbent" if c.policy is None else "lean"
-    return Archive(kept, records, packed, store.crawl_index(packed, layout), store.serving_index(packed, kept, layout))
+    return Archive(kept, records, packed, store.crawl_index(packed, layout), store.serving_index(packed, kept, layout), layout)
 
 
 def _files(where: str) -> str:

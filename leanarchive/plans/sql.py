@@ -24,9 +24,9 @@ KEPT = f"kept AS (SELECT * FROM fetched WHERE NOT {LISTS['curated+public']})"
 #: Needed ranges of unfiltered scripts (third-party or not), by phase.
 EXEC = """exec_range AS (
   SELECT site, page, snap, crawl_ts, url, hash, len, third_party, 'load' AS phase, len * (d // 6 * 5) // 100 AS start,
-         len * (d // 6 * 5 + ((q + 24) // 25) * 25) // 100 AS stop, rf = 'R' AS registered FROM kept WHERE ext = 'js'
+         len * (d // 6 * 5 + ((q + 24) // 25) * 25) // 100 AS stop, rf = 'R' AS registered, seq FROM kept WHERE ext = 'js'
   UNION ALL
-  SELECT site, page, snap, crawl_ts, url, hash, len, third_party, 'handler', len * (60 + t // 5 * 10) // 100, len * (75 + t // 5 * 10) // 100, rf = 'R' FROM kept WHERE ext = 'js' AND rf <> 'N')"""
+  SELECT site, page, snap, crawl_ts, url, hash, len, third_party, 'handler', len * (60 + t // 5 * 10) // 100, len * (75 + t // 5 * 10) // 100, rf = 'R', seq FROM kept WHERE ext = 'js' AND rf <> 'N')"""
 
 
 def records(source: str = "exec_range", name: str = "records") -> str:

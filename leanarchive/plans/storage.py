@@ -98,18 +98,35 @@ def w14b(spark, sf_dir):
     return curation.propose_rules(curation.popular_scripts(f), _judged(f))
 
 
+_NEW = f"""u AS (SELECT DISTINCT url, host, ({sql.CURATED} OR {sql.PUBLIC}) AS bad, {sql.CURATED} AS known FROM fetched WHERE third_party AND ext = 'js' AND site % 3 = 2),
+offers AS (
+  SELECT url, bad, known, 1 AS p, 'domain' AS kind, host AS value FROM u UNION ALL SELECT url, bad, known, 2, 'file', regexp_extract(url, '([^/]*)$', 1) FROM u
+  UNION ALL SELECT url, bad, known, 3, 'token', 'promo-sdk' FROM u WHERE contains(url, '/promo-sdk/')),
+good AS (SELECT p, kind, value FROM offers GROUP BY ALL HAVING bool_and(bad)),
+pick AS (SELECT kind, value, row_number() OVER (PARTITION BY url ORDER BY p, value) AS nth FROM offers JOIN good USING (p, kind, value) WHERE bad)"""
+
+
+def _transfer(spark, sf_dir):
+    """(scripts of a held-out stratum of sites as judged by both lists, candidate rules proposed from them)."""
+    f = fetches(spark, sf_dir).where("third_party and ext = 'js' and site % 3 = 2")
+    hit = filterlist.verdicts(f, filterlist.variant(BOTH)).select("url", F.lit(True).alias("nonfunctional"))
+    judged = f.select("url").distinct().join(hit, "url", "left").select("url", F.coalesce("nonfunctional", F.lit(False)).alias("nonfunctional"))
+    return judged, curation.propose_rules(curation.popular_scripts(f), judged)
+
+
 @query(
     "w15_rule_transfer",
-    f"""WITH {sql.FETCH}, new AS (SELECT DISTINCT url, host FROM fetched WHERE third_party AND ext = 'js' AND site % 3 = 2 AND ({sql.CURATED} OR {sql.PUBLIC}) AND NOT {sql.CURATED}),
-keys AS (SELECT url, 'domain' AS kind, host AS value FROM new UNION ALL SELECT url, 'file', regexp_extract(url, '([^/]*)$', 1) FROM new)
-SELECT kind, value, count(DISTINCT url) AS covers FROM keys GROUP BY ALL HAVING value IN ('provider7.example.net', 'provider18.example.net') OR value LIKE 'old-rod.%'""",
+    f"WITH {sql.FETCH}, {_NEW} SELECT kind, value, count(DISTINCT url) AS covers FROM offers WHERE bad AND NOT known AND (kind, value) IN (SELECT (kind, value) FROM pick WHERE nth = 1) GROUP BY ALL",
 )
 def w15(spark, sf_dir):
-    """Rules that sites of a held-out stratum need beyond the curated list; candidates are the public list's."""
-    f = fetches(spark, sf_dir).where("third_party and ext = 'js' and site % 3 = 2")
-    every = filterlist.verdicts(f, filterlist.variant(BOTH)).select("url", F.lit(True).alias("nonfunctional"))
-    candidates = spark.createDataFrame([("domain", "provider7.example.net"), ("domain", "provider18.example.net"), ("file", "old-rod.js")], "kind string, value string")
-    return curation.extra_rules_needed(filterlist.variant("curated"), every, candidates)
+    """Rules proposed on sites of a held-out stratum, and how many scripts each covers that the curated list misses there."""
+    return curation.rule_support(filterlist.variant("curated"), *_transfer(spark, sf_dir))
+
+
+@query("w15b_fewest_rules")
+def w15b(spark, sf_dir):
+    """The fewest of those rules, greedily, that cover all of these scripts."""
+    return curation.extra_rules_needed(filterlist.variant("curated"), *_transfer(spark, sf_dir))
 
 
 @query(
@@ -232,56 +249,11 @@ for _layout in ("incumbent", "lean"):
         return store.exploded(store.serving_index(packed(spark, sf_dir, layout), asked, layout))
 
 
-def _size_sql(layout: str) -> str:
-    key = "octet_length(encode(url))" if layout == "incumbent" else "octet_length(encode(url)) + 32"
-    crawl = f"SELECT 'crawl_{layout}' AS index, count(DISTINCT ({'url' if layout == 'incumbent' else 'url, hash'})) AS keys, count(*) AS entries, sum({40 if layout == 'incumbent' else 24}) + (SELECT sum({key}) FROM (SELECT DISTINCT url{'' if layout == 'incumbent' else ', hash'} FROM c)) AS bytes FROM c"
-    serve = f"SELECT 'serving_{layout}', count(DISTINCT (url, crawl_ts)), count(*), count(*) * 16 + (SELECT sum(octet_length(encode(url)) + 8) FROM (SELECT DISTINCT url, crawl_ts FROM s)) FROM s"
-    return f"WITH {PACKED_SQL[layout]}, c AS ({_crawl_entries(layout)}), s AS ({_serving_entries('fetched' if layout == 'incumbent' else '(SELECT * FROM kept WHERE ext = $$js$$)')}) {crawl} UNION ALL {serve}"
-
-
-@query("w26_index_size", f"SELECT index, CAST(keys AS BIGINT) AS keys, CAST(entries AS BIGINT) AS entries, CAST(bytes AS BIGINT) AS bytes FROM (({_size_sql('incumbent')}) UNION ALL ({_size_sql('lean')}))")
-def w26(spark, sf_dir):
-    """Scripts' indices in both layouts; hashes count 32 bytes, containers, offsets and times 8."""
-    parts = []
-    for layout in ("incumbent", "lean"):
-        p = packed(spark, sf_dir, layout)
-        asked = fetches(spark, sf_dir) if layout == "incumbent" else kept_scripts(spark, sf_dir)
-        name = F.octet_length("url") + (0 if layout == "incumbent" else 32)
-        parts += [metrics.index_size(store.crawl_index(p, layout), f"crawl_{layout}", name, 40 if layout == "incumbent" else 24), metrics.index_size(store.serving_index(p, asked, layout), f"serving_{layout}", F.octet_length("url") + 8, 16)]
-    return union_all(parts)
-
-
 @query("w27_records_per_file", f"WITH {sql.FETCH}, {sql.KEPT}, {sql.EXEC}, {sql.records()}, n AS (SELECT count(*) AS records FROM records GROUP BY url, hash) SELECT records, count(*) AS files FROM n GROUP BY records")
 def w27(spark, sf_dir):
     return metrics.records_per_file(records(spark, sf_dir))
 
 
-def _io_sql(layout: str) -> str:
-    f = "fetched" if layout == "incumbent" else "kept"
-    return f"""(WITH {PACKED_SQL[layout]}{', kept AS (SELECT * FROM fetched)' if layout == 'incumbent' else ''}, snaps AS (SELECT DISTINCT site, snap FROM {f}), w AS (SELECT snap, count(*) AS w FROM packed GROUP BY snap),
-h AS (SELECT url, hash, count(*) AS r FROM packed GROUP BY ALL), c AS (SELECT site, coalesce(w, 0) AS ios FROM snaps LEFT JOIN w USING (snap)),
-s AS (SELECT site, snap, sum(coalesce(r, 1)) AS ios FROM (SELECT DISTINCT site, snap, url, hash, ext FROM {f}) LEFT JOIN h USING (url, hash) GROUP BY ALL),
-m AS (SELECT 'crawl' AS op, site, quantile_cont(ios, 0.5) AS a, quantile_cont(ios, 0.9) AS b FROM c GROUP BY site UNION ALL SELECT 'serve', site, quantile_cont(ios, 0.5), quantile_cont(ios, 0.9) FROM s GROUP BY site)
-SELECT '{layout}' AS layout, op, round(quantile_cont(a, 0.5), 6) AS p50, round(quantile_cont(b, 0.5), 6) AS p90 FROM m GROUP BY op)"""
-
-
-@query("w36_index_io", f"{_io_sql('incumbent')} UNION ALL {_io_sql('lean')}".replace("coalesce(r, 1)", "coalesce(r, CASE WHEN ext = 'js' THEN 0 ELSE 1 END)"))
-def w36(spark, sf_dir):
-    """Index I/Os a snapshot: everything fetched in the incumbent, everything unfiltered in the lean archive (other types one record each)."""
-    f = written(filterlist.apply(fetches(spark, sf_dir), filterlist.variant(BOTH)), "flagged-fetches")
-    lean = f.where("not is_filtered")
-    stores = {"incumbent": (f, store.whole_files(store.file_level(f))), "lean": (lean, partition_store.build(corpus.exec_ranges(lean.where("ext = 'js'"))))}
-
-    def io(rows, records, layout):
-        p = written(records.select("url", "hash", "snap"), "records")
-        held = p.groupBy("url", "hash").agg(F.count("*").alias("r"))
-        reads = rows.select("site", "snap", "url", "hash", "ext").distinct().join(held, ["url", "hash"], "left").groupBy("site", "snap").agg(F.sum(F.coalesce("r", F.when(F.col("ext") == "js", 0).otherwise(1))).alias("ios"))
-        writes = rows.select("site", "snap").distinct().join(p.groupBy("snap").agg(F.count("*").alias("w")), "snap", "left").select("site", "snap", F.coalesce("w", F.lit(0)).alias("ios"))
-        return [metrics.site_median(x).select(F.lit(layout).alias("layout"), F.lit(op).alias("op"), "p50", "p90") for op, x in (("crawl", writes), ("serve", reads))]
-
-    return union_all([row for layout, (rows, records) in stores.items() for row in io(rows, records, layout)])
-
-
 _REQUESTS = "requests AS (SELECT DISTINCT url, crawl_ts + to_days(g) AS ts FROM kept, (VALUES (0), (1), (30)) v(g) WHERE ext = 'js')"
 for _asof in ("exact", "backward"):
 
@@ -299,13 +271,37 @@ SELECT c.url, c.ts, c.hash, count(p.container) AS records, CAST(coalesce(sum(p.l
         return served.groupBy("url", "ts", "hash").agg(F.count("container").alias("records"), F.coalesce(F.sum(F.col("end") - F.col("start")), F.lit(0)).cast("long").alias("bytes"))
 
 
-@query("w42n_serve_asof_nearest")
+@query(
+    "w42n_serve_asof_nearest",
+    f"""WITH {PACKED_SQL['lean']}, known AS (SELECT url, crawl_ts, max(hash) AS hash FROM kept WHERE ext = 'js' GROUP BY ALL), r AS (SELECT DISTINCT url, crawl_ts + to_days(20) AS ts FROM kept WHERE ext = 'js'),
+chosen AS (SELECT r.url, r.ts, arg_min(k.hash, (abs(date_diff('day', k.crawl_ts::DATE, r.ts::DATE)), k.crawl_ts)) AS hash FROM r JOIN known k ON r.url = k.url GROUP BY ALL)
+SELECT c.url, c.ts, c.hash, p.start, p.stop AS "end", p.container, p."offset" FROM chosen c LEFT JOIN packed p ON c.url = p.url AND c.hash = p.hash""",
+)
 def w42n(spark, sf_dir):
     known = kept_scripts(spark, sf_dir)
     asked = known.select("url", F.expr("crawl_ts + interval 20 days").alias("ts")).distinct()
     return store.serve(packed(spark, sf_dir, "lean"), known, asked, "nearest")
 
 
+_BODY = "substr(repeat(r.hash, CAST(ceil(l.len / 64) AS INTEGER)), 1, CAST(l.len AS INTEGER))"
+
+
+@query(
+    "w65_reassembly",
+    f"""WITH {sql.FETCH}, {sql.KEPT}, {sql.EXEC}, {sql.records()}, l AS (SELECT url, hash, min(len) AS len FROM kept GROUP BY ALL),
+each AS (SELECT r.url, r.hash, r.start, r.stop, {_BODY} AS body, coalesce(lag(r.stop) OVER (PARTITION BY r.url, r.hash ORDER BY r.start), 0) AS past FROM records r JOIN l ON r.url = l.url AND r.hash = l.hash),
+parts AS (SELECT url, hash, string_agg(substr(body, start + 1, stop - start), '' ORDER BY start) AS a, string_agg(repeat(' ', CAST(start - past AS INTEGER)) || substr(body, start + 1, stop - start), '' ORDER BY start) AS b FROM each GROUP BY ALL)
+SELECT url, hash, h.holes, length(CASE h.holes WHEN 'omit' THEN a ELSE b END) AS bytes, md5(CASE h.holes WHEN 'omit' THEN a ELSE b END) AS digest FROM parts, (VALUES ('omit'), ('blank')) h(holes)""",
+)
+def w65(spark, sf_dir):
+    """Bodies that stored ranges give, holes left out or blank; contents are made up from hashes."""
+    kept = kept_scripts(spark, sf_dir)
+    body = F.substring(F.expr("repeat(hash, cast(ceil(len / 64) as int))"), F.lit(1), F.col("len").cast("int")).cast("binary")
+    content = kept.groupBy("url", "hash").agg(F.min("len").alias("len")).select("url", "hash", body.alias("content"))
+    r = written(records(spark, sf_dir).select("url", "hash", "start", "end"), "records")
+    return union_all([store.assemble(r, content, holes).select("url", "hash", F.lit(holes).alias("holes"), F.octet_length("body").cast("long").alias("bytes"), F.md5("body").alias("digest")) for holes in ("omit", "blank")])
+
+
 @query(
     "w53_filter_cascade",
     f"""WITH RECURSIVE {sql.FETCH}, flagged AS (SELECT snap, seq, initiator_seq AS up, {sql.LISTS['curated']} AS hit FROM fetched),
@@ -332,6 +328,31 @@ def w54(spark, sf_dir):
     return n.crossJoin(m).select("matched", (F.col("matched") - F.col("left")).alias("saved"))
 
 
+#: Lists in public syntax, each with what it matches in DuckDB's words (url, host, ext, third_party, site).
+_PUBLIC_LISTS = {
+    "host_exception": (["||provider7.example.net^", "||provider18.example.net^", "@@||provider18.example.net^"], "host = 'provider7.example.net'"),
+    "parent_host": (["||example.net^$third-party", "@@||provider3.example.net/"], "host LIKE '%.example.net' AND host <> 'provider3.example.net'"),
+    "path_exception": (["||provider7.example.net^", "@@||provider7.example.net/promo-sdk/*.js|"], "host = 'provider7.example.net' AND NOT url LIKE 'https://provider7.example.net/promo-sdk/%.js'"),
+    "deeper_path_stays": (["||provider3.example.net/old-", "||provider13.example.net/"], "url LIKE 'https://provider3.example.net/old-%' OR host = 'provider13.example.net'"),
+    "wildcard": (["||example.net/*-widget.js|"], "host LIKE '%.example.net' AND url LIKE '%/%-widget.js'"),
+    "separator": (["^promo-sdk^"], "url LIKE '%/promo-sdk/%'"),
+    "types": (["||provider7.example.net^$image", "||provider14.example.net^$~script", "/old-$font,stylesheet"], "(host = 'provider7.example.net' AND ext = 'jpg') OR (host = 'provider14.example.net' AND ext <> 'js') OR (url LIKE '%/old-%' AND ext IN ('woff', 'css'))"),
+    "first_party": (["/old-$~third-party,script"], "url LIKE '%/old-%' AND NOT third_party AND ext = 'js'"),
+    "page_domains": (["/old-$domain=site3.example.com|example.org", "/red-$domain=~site4.example.com"], "(url LIKE '%/old-%' AND site = 3) OR (url LIKE '%/red-%' AND site <> 4)"),
+    "regular_expression": ([r"/provider(7|18)\.example\.net\/[a-m]/"], "regexp_matches(url, 'provider(7|18)[.]example[.]net/[a-m]')"),
+    "start_anchor": (["|https://provider3.", "|http://provider7."], "url LIKE 'https://provider3.%'"),
+}
+
+
+@query("w54b_public_list_syntax", " UNION ALL ".join(f"SELECT '{k}' AS list, count(*) AS fetches, count(DISTINCT url) AS urls FROM (WITH {sql.FETCH} SELECT url FROM fetched WHERE {cond})" for k, (_, cond) in _PUBLIC_LISTS.items()))
+def w54b(spark, sf_dir):
+    """What lists in each shape of the public syntax filter among all fetches: exceptions, wildcards, separators, anchors, types, parties, page domains."""
+    f = fetches(spark, sf_dir).select("url", "ext", "third_party", F.concat(F.lit("site"), "site", F.lit(".example.com")).alias("page_host"))
+    f = written(f.groupBy("url", "ext", "third_party", "page_host").agg(F.count("*").alias("n")), "contexts")
+    zero = F.lit(0).cast("long")
+    return union_all([filterlist.apply(f, filterlist.parse_public(lines), scope="any").where("is_filtered").agg(F.lit(k).alias("list"), F.coalesce(F.sum("n"), zero).alias("fetches"), F.count_distinct("url").alias("urls")) for k, (lines, _) in _PUBLIC_LISTS.items()])
+
+
 _POLICY = {"all": "SELECT url, hash, CAST(0 AS BIGINT) AS start, len AS stop FROM exec_range", "load_only": "SELECT url, hash, start, stop FROM exec_range WHERE phase = 'load'", "load_plus_handlers": "SELECT url, hash, start, stop FROM exec_range", "registered_only": "SELECT url, hash, start, stop FROM exec_range WHERE phase = 'handler' AND registered"}
 
 

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from leanarchive.functions import urls
 from leanarchive.operators import ranges
 from leanarchive.plans import sql, sqlfront
-from leanarchive.plans.pages import SCRIPT
+from leanarchive.plans.pages import scripts
 from leanarchive.plans.registry import query
 from leanarchive.plans.storage import PACKED_SQL, executed, fetches, kept_scripts, packed
 from leanarchive.sources import containers, corpus
@@ -315,8 +315,8 @@ def op_udaf_ranges(spark, sf_dir):
 def op_udtf_script(spark, sf_dir):
     """A table function that lists a script's functions and calls, joined laterally."""
     sqlfront.register(spark, sf_dir)
-    t(spark, sf_dir, "pages").select("page_id", F.regexp_extract("html", SCRIPT, 1).alias("src")).where("src <> ''").createOrReplaceTempView("page_scripts")
-    return spark.sql("SELECT page_id, name, kind FROM page_scripts, LATERAL js_functions(src)")
+    scripts(spark, sf_dir).createOrReplaceTempView("page_scripts")
+    return spark.sql("SELECT page_id, nth, name, kind FROM page_scripts, LATERAL js_functions(src)")
 
 
 @query(

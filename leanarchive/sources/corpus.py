@@ -51,7 +51,21 @@ def exec_ranges(scripts: DataFrame) -> DataFrame:
         F.struct(F.lit("load").alias("phase"), percent(d).alias("start"), percent(d + q).alias("end"), F.lit(True).alias("on")),
         F.struct(F.lit("handler").alias("phase"), percent(60 + t).alias("start"), percent(75 + t).alias("end"), (F.col("rf") != "N").alias("on")),
     )
-    return scripts.withColumn("p", F.explode(phases)).where("p.on").select("site", "page", "snap", "crawl_ts", "url", "hash", "len", "third_party", "p.phase", "p.start", "p.end", (F.col("rf") == "R").alias("registered"))
+    return scripts.withColumn("p", F.explode(phases)).where("p.on").select("site", "page", "snap", "crawl_ts", "url", "hash", "len", "third_party", "p.phase", "p.start", "p.end", (F.col("rf") == "R").alias("registered"), "seq")
+
+
+def handler_script(access: DataFrame) -> DataFrame:
+    """(page, src): a script text a page whose functions are its handlers and use the state that access says: local keys are variables around them, shared ones globals.
+
+    A page's handlers and state keys are bounded by its markup, not by its visits.
+    """
+    name = F.regexp_replace("key", "[^A-Za-z0-9]", "_")
+    used = access.select("page", F.regexp_replace("handler", "[^A-Za-z0-9]", "_").alias("f"), name.alias("name"), F.col("key").startswith("local:").alias("local")).distinct()
+    bodies = used.groupBy("page", "f").agg(F.array_sort(F.collect_set("name")).alias("names"), F.collect_set(F.when(F.col("local"), F.col("name"))).alias("locals"))
+    text = F.concat(F.lit("function "), "f", F.lit("() { use("), F.concat_ws(", ", "names"), F.lit("); }"))
+    per = bodies.groupBy("page").agg(F.array_sort(F.collect_list(text)).alias("fs"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("locals")))).alias("vs"))
+    declared = F.when(F.size("vs") > 0, F.concat(F.lit("var "), F.concat_ws(", ", "vs"), F.lit("; "))).otherwise("")
+    return per.select("page", F.concat(F.lit("(function () { "), declared, F.concat_ws(" ", "fs"), F.lit(" })();")).alias("src"))
 
 
 def state_access(spark: SparkSession, sf_dir: str, variant: str = "server_only") -> DataFrame:

@@ -37,6 +37,43 @@ def test_published_carrier_numbers(spark, sf_dir):
     assert catalog.QUERIES["w23_partition_store"](spark, sf_dir).count() == 2_259
 
 
+def test_other_types_are_indexed_alike(spark, sf_dir):
+    """Both archives hold the same records of what isn't a script; the lean one has fewer script files."""
+    got = {(r["layout"], r["kind"]): (r["records"], r["files"]) for r in catalog.QUERIES["w26b_index_by_type"](spark, sf_dir).collect()}
+    assert got[("lean", "other")] == got[("incumbent", "other")] and got[("lean", "script")][1] < got[("incumbent", "script")][1]
+
+
+def test_fewest_rules(spark, sf_dir, duck):
+    """The greedy picks against plain sets of the scripts that each proposed rule covers."""
+    support = {(r["kind"], r["value"]): r["covers"] for r in catalog.QUERIES["w15_rule_transfer"](spark, sf_dir).collect()}
+    sql = catalog.ORACLES["w15_rule_transfer"].replace("SELECT kind, value, count(DISTINCT url) AS covers", "SELECT kind, value, list(DISTINCT url) AS urls")
+    sets = {(k, v): set(urls) for k, v, urls in duck.sql(sql).fetchall()}
+    assert {k: len(v) for k, v in sets.items()} == support
+    want, kinds = [], ["domain", "file", "token"]
+    while any(sets.values()):
+        key = min(sets, key=lambda k: (-len(sets[k]), kinds.index(k[0]), k[1]))
+        want.append((len(want) + 1, *key, len(sets[key])))
+        done = set(sets[key])
+        sets = {k: v - done for k, v in sets.items()}
+    assert sorted(map(tuple, catalog.QUERIES["w15b_fewest_rules"](spark, sf_dir).collect())) == want and want
+
+
+def test_fuzzy_pairs(spark, sf_dir):
+    """Pairs of the fuzzy queries against a greedy search over whole distance tables."""
+    from reference import fuzzy
+
+    from leanarchive.operators import matching
+    from leanarchive.sources import corpus
+
+    asked, crawled = (sorted((r["page"], r["pos"], r["url"]) for r in df.select("page", "pos", "url").collect()) for df in corpus.page_url_pairs(spark, sf_dir))
+    want = {(p, q): c for p in {a[0] for a in asked} for q, c in fuzzy([(i, u) for g, i, u in asked if g == p], [(i, u) for g, i, u in crawled if g == p])}
+    assert {(r["page"], r["req_pos"]): r["crawl_pos"] for r in catalog.QUERIES["w12b_fuzzy_pairs"](spark, sf_dir).collect()} == want
+    near = catalog.QUERIES["w12c_fuzzy_exact_first"](spark, sf_dir).collect()
+    exact = {(p, i) for p, i, u in asked if u in {x[2] for x in crawled if x[0] == p}}
+    assert all(r["req_url"] == r["crawl_url"] for r in near if (r["page"], r["req_pos"]) in exact) and all(r["distance"] <= 12 for r in near if r["crawl_pos"] is not None)
+    assert matching.exhaustive_cost([2, 3]) == 6
+
+
 def test_reported_behaviour(spark, sf_dir):
     """Which design wins, as reported: storage, failures under pinning and stripping, interactions, index I/O."""
     total = {r["config"]: r["bytes"] for r in catalog.QUERIES["w63_pipeline_configs"](spark, sf_dir).collect()}

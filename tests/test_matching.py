@@ -27,7 +27,7 @@ def test_party(spark):
 
 
 def test_rules(spark):
-    rules = [filterlist.Rule("domain", "b.example"), filterlist.Rule("file", "cookie.js"), filterlist.Rule("token", "re.captcha"), filterlist.Rule("except", "b.example/keep.js")]
+    rules = [filterlist.Rule("domain", "b.example"), filterlist.Rule("file", "cookie.js"), filterlist.Rule("token", "re.captcha"), filterlist.parse_rule("@@||b.example/keep.js")]
     cases = {"https://b.example/x.js": "domain", "https://S.B.Example/x.js": "domain", "https://ab.example/x.js": None, "https://c.example/d/Cookie.js?v=1": "file", "https://c.example/nocookie.js": None, "https://c.example/RE.CAPTCHA/y.js": "token", "https://c.example/reXcaptcha/y.js": None, "https://b.example/keep.js": None, "nonsense": None}
     got = {r["url"]: r["rule_kind"] for r in filterlist.verdicts(spark.createDataFrame([(u,) for u in cases], "url string"), rules).collect()}
     assert got == {u: k for u, k in cases.items() if k}
@@ -42,8 +42,62 @@ def test_many_tokens(spark):
 
 
 def test_public_syntax():
-    text = ["! comment", "[Adblock]", "||ads.example^", "||t.example^$script,third-party", "@@||ads.example/ok.js$script", "/banner/*", "x.com##.ad", "", "||cdn.example/path/a.js"]
-    assert filterlist.parse_public(text) == [filterlist.Rule("domain", "ads.example"), filterlist.Rule("domain", "t.example"), filterlist.Rule("except", "ads.example/ok.js"), filterlist.Rule("token", "/banner/"), filterlist.Rule("token", "cdn.example/path/a.js")]
+    text = ["! comment", "[Adblock]", "||ads.example^", "||t.example^$script,third-party", "@@||ads.example^$script", "/banner/*", "x.com##.ad", "x.com#@#.ad", "", "*$image", "||r.example^$redirect=noop.js", "||p.example^$popup"]
+    want = [filterlist.Rule("domain", "ads.example"), filterlist.Rule("domain", "t.example", types=("script",), third_party=True), filterlist.Rule("domain", "ads.example", True, types=("script",)), filterlist.Rule("token", "/banner/")]
+    assert filterlist.parse_public(text) == want
+    path = filterlist.parse_rule("||cdn.example/lib/*.js|$domain=a.com|~b.com")
+    assert path.kind == "pattern" and path.literal == "cdn.example/lib/" and path.domains == ("a.com",) and path.not_domains == ("b.com",)
+    assert filterlist.parse_rule(r"/ab+c\.js/").literal == ""
+
+
+def plainly(rule: str, url: str) -> bool:
+    """Whether a public-list rule without options matches, sign by sign and without regular expressions."""
+    url, rule = url.lower(), rule.lower()
+    starts, ends, body = range(len(url) + 1), rule.endswith("|"), rule
+    if rule.startswith("||"):
+        begin = url.index("://") + 3
+        host_end = next((i for i in range(begin, len(url)) if url[i] in "/?#"), len(url))
+        starts, body = [begin] + [i + 1 for i in range(begin, host_end) if url[i] in ".@"], rule[2:]
+    elif rule.startswith("|"):
+        starts, body = [0], rule[1:]
+    body = body.removesuffix("|") if ends else body
+
+    def after(places, sign):
+        if sign == "*":
+            return {i for p in places for i in range(p, len(url) + 1)}
+        if sign == "^":
+            return {p + 1 for p in places if p < len(url) and not (url[p].isalnum() or url[p] in "_.%-")} | {p for p in places if p >= len(url)}
+        return {p + 1 for p in places if p < len(url) and url[p] == sign}
+
+    places = set(starts)
+    for sign in body:
+        places = after(places, sign)
+    return any(p >= len(url) for p in places) if ends else bool(places)
+
+
+def test_public_rules_match_as_their_signs_say(spark):
+    """Rules of every shape on made-up URLs, blocked and saved, against a matcher that knows no regular expressions."""
+    r = random.Random(11)
+    hosts = ["ads.example.net", "cdn.ads.example.net", "badads.example.net", "ads.example.net.evil.com", "x.org"]
+    paths = ["", "/", "/a.js", "/lib/a.js", "/lib/b/track.js", "/x?u=ads.example.net", "/banner/1.png", "/A.JS?v=1", "/track.js-old", ":8080/a.js"]
+    urls_ = [f"{scheme}://{h}{p}" for scheme in ("https", "http") for h in hosts for p in paths]
+    blocks = ["||ads.example.net^", "||ads.example.net", "||ads.example.net/*/track.js", "/banner/", "^lib^", "|https://x.org", "a.js|", "||example.net^*.js", "||x.org/", "track*old", "||ads.example.net^a.js|", "*lib*b*"]
+    allows = ["@@||cdn.ads.example.net^", "@@||ads.example.net/lib/a.js", "@@/lib/*", "@@||ads.example.net^|", "@@|http://"]
+    frame = spark.createDataFrame([(u,) for u in urls_], "url string")
+    lists = [[b] for b in blocks] + [[*r.sample(blocks, 3), r.choice(allows)] for _ in range(8)]
+    for lines in lists:
+        want = {u for u in urls_ if any(plainly(x, u) for x in lines if not x.startswith("@@")) and not any(plainly(x[2:], u) for x in lines if x.startswith("@@"))}
+        got = {row["url"] for row in filterlist.verdicts(frame, filterlist.parse_public(lines)).collect()}
+        assert got == want, (lines, sorted(got ^ want))
+
+
+def test_public_rules_in_an_automaton(spark, monkeypatch):
+    """Many rules go through the automaton with the same result."""
+    lines = ["||ads.example.net/*/track.js", "/banner/", "^lib^", r"/b[a-z]+r\//", "@@/lib/a.js"]
+    frame = spark.createDataFrame([("https://ads.example.net/x/track.js",), ("https://h/banner/",), ("https://h/lib/b",), ("https://h/lib/a.js",), ("https://h/bar/",)], "url string")
+    few = sorted(map(tuple, filterlist.verdicts(frame, filterlist.parse_public(lines)).collect()))
+    monkeypatch.setattr(filterlist, "MOST_INLINE_TOKENS", 0)
+    assert sorted(map(tuple, filterlist.verdicts(frame, filterlist.parse_public(lines)).collect())) == few and len(few) == 4
 
 
 def test_cascade_is_closed(spark):

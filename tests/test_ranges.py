@@ -56,6 +56,32 @@ def test_blocks_change_nothing(spark):
     assert stored(partition_store.build(frame(spark, rows), block=7)) == sorted(sequential_store(rows))
 
 
+def test_sweep_of_one_block_is_not_quadratic():
+    """Four times as many ranges over one block take nowhere near sixteen times as long, and give what painting in order gives."""
+    import time
+
+    def ranges_of(n):
+        r = random.Random(n)
+        rows = [(s, s + r.randrange(1, 400), (DAY, r.randrange(10**6))) for s in (r.randrange(65_000) for _ in range(n))]
+        return [("f", *x) for x in sorted(rows)]
+
+    def timed(n):
+        rows = ranges_of(n)
+        began = time.perf_counter()
+        out = list(partition_store.sweep(rows))
+        return time.perf_counter() - began, rows, out
+
+    few, rows, out = timed(4000)
+    many = timed(16_000)[0]
+    assert many < 10 * max(few, 0.01)
+    owner = {}
+    for _, s, e, o in sorted(rows, key=lambda x: x[3], reverse=True):
+        for at in range(s, e):
+            owner[at] = o
+    got = {at: o for _, s, e, o in out for at in range(s, e)}
+    assert got == owner and all(a[2] < b[1] or a[3] != b[3] for a, b in zip(out, out[1:]))
+
+
 def test_append_equals_building_at_once(spark):
     rows = sorted(sample(7, n=80), key=lambda r: (r[4], r[5]))
     cut = DAY + datetime.timedelta(days=2)

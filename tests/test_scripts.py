@@ -27,6 +27,26 @@ def test_functions_and_scopes():
     assert jsparse.aliases("var a = window; b = a; c = f(a);") == [("a", "window"), ("b", "a")]
 
 
+MODERN = """class A { constructor(x) { this.x = x; } get y() { return this.x + total; } static async *gen(a) { yield a; } ["k" + 1](z) { if (z) { go(z) } } }
+var o = { m(p) { return p }, 'n'() { while (q()) { } }, g: (a) => a + 1, h: x => ({ v: x }) };
+var é = "ü"; [1].map(v => v * 2, 3); var k = a => b => a + b;"""
+
+
+def test_methods_and_arrows_without_blocks():
+    fns = jsparse.functions(MODERN)
+    assert [f.name for f in fns] == ["constructor", "y", "gen", "", "m", "n", "g", "h", "", "k", ""] and fns[10].parent == 9
+    used = jsparse.state_of(MODERN)
+    assert used[1] == ["global:total"] and used[10] == ["arg:b", "closure:a"] and used[4] == ["arg:p"]
+    assert jsparse.state_of("function f(n) { return document.body.innerHTML + n }")[0] == ["arg:n", "dom:document", "dom:innerHTML"]
+    for probed in (jsparse.light, jsparse.heavy):
+        once = probed(MODERN)
+        assert once.count("/*probe*/") == 11 + 5 and probed(once) == once and jsparse.strip_probes(once) == MODERN and len(jsparse.functions(once)) == 11
+    raw = MODERN.encode()
+    for (_, a, b), f in zip(jsparse.byte_ranges(MODERN), fns, strict=True):
+        assert raw[a:b].decode() == MODERN[f.start : f.end]
+    assert jsparse.byte_ranges("function f( {ü") == [(-1, 0, 15)]
+
+
 def test_unparseable_scripts():
     assert jsparse.functions("function f( {") is None and jsparse.functions("var s = 'open") is None
     assert jsparse.light("function f( {") == "function f( {"
@@ -36,7 +56,7 @@ def test_probes():
     once = jsparse.light(SRC)
     assert once.count("__ran(") == 3 and jsparse.light(once) == once and jsparse.strip_probes(once) == SRC
     deep = jsparse.heavy(SRC)
-    assert jsparse.heavy(deep) == deep and jsparse.strip_probes(deep) == SRC and "'shared'" in deep
+    assert jsparse.heavy(deep) == deep and jsparse.strip_probes(deep) == SRC and "'global:shared'" in deep
 
 
 def test_markup(spark):
