@@ -29,16 +29,22 @@ _WORDS = "|".join(h.KEYWORDS)
 
 @query(
     "w07_keyword_handlers",
-    f"""WITH {A}, e AS (SELECT page_id AS page, unnest(regexp_extract_all(lower(html), '<[a-z][a-z0-9]*(?: [^>]*)?>')) AS el FROM pages),
-nodes AS (SELECT page, upper(regexp_extract(el, '^<([a-z0-9]+)', 1)) AS tag, regexp_matches(regexp_replace(el, '^<[a-z0-9]+', ''), '{_WORDS}') AS hinted FROM e),
+    f"""WITH {A}, frames AS (SELECT page_id AS page, '' AS around, lower(html) AS html FROM pages UNION ALL SELECT page_id, 'nav', unnest(regexp_extract_all(lower(html), '(?s)<nav[^>]*>(.*?)</nav>', 1)) FROM pages),
+e AS (SELECT page, around, unnest(regexp_extract_all(html, '<[a-z][a-z0-9]*(?: [^>]*)?>')) AS el FROM frames),
+nodes AS (SELECT page, upper(regexp_extract(el, '^<([a-z0-9]+)', 1)) AS tag, around = 'nav' OR regexp_matches(regexp_replace(el, '^<[a-z0-9]+', ''), '{_WORDS}') AS hinted FROM e),
 hit AS (SELECT DISTINCT page, tag FROM nodes WHERE hinted), f AS (SELECT DISTINCT page, handler, tag FROM access)
 SELECT count(DISTINCT f.page) AS pages, count(DISTINCT hit.page) AS hinted, count(hit.page) AS handlers, round(count(DISTINCT hit.page) / count(DISTINCT f.page), 6) AS share FROM f LEFT JOIN hit ON f.page = hit.page AND f.tag = hit.tag""",
 )
 def w07(spark, sf_dir):
-    """Pages with a handler on an element whose attributes hold one of the 13 words, and those handlers; handlers stand on their page's elements of their tag."""
-    html = F.explode(F.regexp_extract_all(F.lower("html"), F.lit("<[a-z][a-z0-9]*(?: [^>]*)?>"), 0)).alias("el")
-    elements = corpus.table(spark, sf_dir, "pages").select(F.col("page_id").alias("page"), html)
-    nodes = elements.select("page", F.upper(F.regexp_extract("el", "^<([a-z0-9]+)", 1)).alias("tag"), F.create_map(F.lit("all"), F.regexp_replace("el", "^<[a-z0-9]+", "")).alias("attributes"))
+    """Pages with a handler on an element whose attributes hold one of the 13 words, or that stands in navigation, and those handlers.
+
+    Handlers stand on their page's elements of their tag.
+    """
+    html = F.lower("html")
+    frames = F.concat(F.array(F.struct(F.lit("").alias("around"), html.alias("html"))), F.transform(F.regexp_extract_all(html, F.lit("(?s)<nav[^>]*>(.*?)</nav>"), 1), lambda x: F.struct(F.lit("nav").alias("around"), x.alias("html"))))
+    inside = corpus.table(spark, sf_dir, "pages").select(F.col("page_id").alias("page"), F.explode(frames).alias("f")).select("page", "f.*")
+    elements = inside.select("page", "around", F.explode(F.regexp_extract_all("html", F.lit("<[a-z][a-z0-9]*(?: [^>]*)?>"), 0)).alias("el"))
+    nodes = elements.select("page", F.upper(F.regexp_extract("el", "^<([a-z0-9]+)", 1)).alias("tag"), F.create_map(F.lit("own"), F.regexp_replace("el", "^<[a-z0-9]+", ""), F.lit("around"), F.col("around")).alias("attributes"))
     hit = h.by_keyword(nodes).where("hinted").select("page", "tag", F.col("page").alias("hit")).distinct()
     on = access(spark, sf_dir).select("page", "handler", "tag").distinct().join(hit, ["page", "tag"], "left")
     return on.agg(F.count_distinct("page").alias("pages"), F.count_distinct("hit").alias("hinted"), F.count("hit").alias("handlers")).withColumn("share", metrics.ratio(F.col("hinted"), F.col("pages")))
