@@ -55,7 +55,7 @@ def op_containers_roundtrip(spark, sf_dir):
     path = f"{shared_folder(spark)}/containers-{uuid.uuid4().hex}".removeprefix("file:")
     pages = t(spark, sf_dir, "pages").select(F.lit("").alias("container"), F.lit(0).cast("long").alias("offset"), F.col("page_id").cast("string").alias("url"), F.lit("").alias("hash"), F.lit(0).cast("long").alias("start"), F.col("html").cast("binary").alias("body"))
     pages.write.format("record-containers").option("path", path).mode("append").save()
-    back = spark.read.format("record-containers").option("path", path).load()
+    back = containers.read_containers(spark, path)
     return back.select(F.col("url").cast("long").alias("page_id"), F.octet_length("body").cast("long").alias("bytes"), F.md5("body").alias("digest"))
 
 

@@ -97,3 +97,15 @@ def test_reachability_ends_on_cycles(spark):
 def test_costs():
     assert crawlcost.servers(crawlcost.reference("fast")) == 900 and crawlcost.servers(crawlcost.reference("slow")) == 1125
     assert crawlcost.thin_client(64, 2.0, 32) == 4 and matching.exhaustive_cost([3, 2, 2]) == 12
+
+
+def test_containers(spark, tmp_path):
+    """Both readers give the records that were written, at their offsets."""
+    from leanarchive.sources import containers
+
+    containers.register(spark)
+    rows = [("", 0, f"u{i}", "h", 10 * i, bytes([i, 10, 13]) * i) for i in range(40)]
+    spark.createDataFrame(rows, containers.SCHEMA).repartition(3).write.format("record-containers").option("path", str(tmp_path / "c")).mode("append").save()
+    ways = [spark.read.format("record-containers").option("path", str(tmp_path / "c")).load(), containers.read_containers(spark, f"file:{tmp_path}/c")]
+    a, b = (sorted((r["container"], r["offset"], r["url"], r["hash"], r["start"], bytes(r["body"])) for r in w.collect()) for w in ways)
+    assert a == b and sorted(x[2:] for x in a) == sorted(x[2:] for x in rows)
