@@ -104,19 +104,24 @@ class Grams:
     def familiar(self, data: np.ndarray, offsets: np.ndarray, usual: np.ndarray, at: np.ndarray) -> np.ndarray:
         """Share of each text's distinct longest n-grams, those of letters and spaces, that are usual in the language at[text]; `DOUBT` more count as usual."""
         n, kinds, out = len(self.tables), self.base ** len(self.tables), np.ones(len(offsets) - 1)
+        step = max(1, (1 << 23) // max(1, self.size))
         for first, last in pieces(offsets, STRETCH):
-            met = []
-            for part, ends in _stretches(data[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first], n):
-                low = LOWER[part]
-                lettered = ((low >= 97) & (low <= 122)) | (low >= 128) | (low == 32)
-                value, row = _grams(self.code[low], ends, n, self.base)
-                whole = _grams(lettered, ends, n, 2)[0] == 2**n - 1
-                met.append(np.unique(row[whole] * kinds + value[whole]))
-            row, value = np.divmod(np.unique(np.concatenate(met)) if met else np.zeros(0, np.int64), kinds)
-            number = self.tables[-1].numbers(value)
-            ok = (number >= 0) & usual[at[first:last][row], number]
-            known, every = (np.bincount(r, minlength=last - first) for r in (row[ok], row))
-            out[first:last] = (known + DOUBT) / (every + DOUBT)
+            for a in range(first, last, step):
+                b = min(last, a + step)
+                seen, strange = np.zeros((b - a, self.size), dtype=bool), []
+                flat = seen.reshape(-1)
+                for part, ends in _stretches(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], n):
+                    low = LOWER[part]
+                    whole = ((low >= 97) & (low <= 122)) | (low >= 128) | (low == 32)
+                    whole = np.logical_and.reduce([whole[j : len(whole) - n + 1 + j] for j in range(n)]) if len(whole) >= n else whole[:0]
+                    value, row = _grams(self.code[low], ends, n, self.base, whole)
+                    number = self.tables[-1].numbers(value)
+                    ok = number >= 0
+                    flat[row[ok] * np.int64(self.size) + number[ok]] = True
+                    strange.append(np.unique(row[~ok] * kinds + value[~ok]))
+                unknown = np.bincount(np.unique(np.concatenate(strange)) // kinds, minlength=b - a) if strange else np.zeros(b - a)
+                known, every = (seen & usual[at[a:b]]).sum(axis=1), seen.sum(axis=1) + unknown
+                out[a:b] = (known + DOUBT) / (every + DOUBT)
         return out
 
 
@@ -127,8 +132,8 @@ def _stretches(data: np.ndarray, offsets: np.ndarray, n: int):
         yield data[low:high], np.clip(offsets - low, 0, high - low)
 
 
-def _grams(coded: np.ndarray, offsets: np.ndarray, n: int, base: int) -> tuple[np.ndarray, np.ndarray]:
-    """(number of each n-gram inside a text, its text)."""
+def _grams(coded: np.ndarray, offsets: np.ndarray, n: int, base: int, wanted: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(number of each n-gram inside a text, its text); only of those wanted, if given."""
     m = len(coded) - n + 1
     row = np.repeat(np.arange(len(offsets) - 1, dtype=np.int64), np.diff(offsets))
     if m <= 0:
@@ -137,6 +142,8 @@ def _grams(coded: np.ndarray, offsets: np.ndarray, n: int, base: int) -> tuple[n
     for j in range(1, n):
         value = value * base + coded[j : j + m]
     same = row[:m] == row[n - 1 : n - 1 + m]
+    if wanted is not None:
+        same &= wanted
     return value[same], row[:m][same]
 
 
