@@ -191,11 +191,20 @@ def op_agg_pivot(spark, sf_dir):
     return fetches(spark, sf_dir).groupBy("site").pivot("ext", ["js", "css", "jpg", "woff"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
-@query("op_agg_approx")
+@query("op_agg_approx", f"WITH {sql.FETCH}, c AS (SELECT ext, count(DISTINCT url) AS urls, quantile_disc(len, 0.5) AS median FROM fetched GROUP BY ext) SELECT ext, urls, CAST(median AS BIGINT) AS median_len, true AS urls_close, true AS hll_close, true AS median_close FROM c")
 def op_agg_approx(spark, sf_dir):
-    """Sketches: distinct counts and percentiles within their stated errors."""
+    """Sketches beside exact values: distinct counts within three times their stated errors, the percentile within its rank error."""
     f = fetches(spark, sf_dir)
-    return f.groupBy("ext").agg(F.approx_count_distinct("url", 0.02).alias("urls"), F.hll_sketch_estimate(F.hll_sketch_agg("url", 12)).alias("urls_hll"), F.percentile_approx("len", 0.5, 10_000).alias("median_len"))
+    exact = F.count_distinct("url").alias("urls")
+    sketch = f.groupBy("ext").agg(F.approx_count_distinct("url", 0.02).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("url", 12)).alias("h"), F.percentile_approx("len", 0.5, 10_000).alias("m"), F.count("*").alias("n"))
+    per = f.groupBy("ext").agg(exact, F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY len)").cast("long").alias("median_len"))
+    both = per.join(sketch, "ext")
+    ranks = f.join(both.select("ext", "m"), "ext").groupBy("ext").agg(F.count_if(F.col("len") < F.col("m")).alias("below"), F.count_if(F.col("len") <= F.col("m")).alias("upto"))
+    half, slack = F.col("n") * 0.5, F.col("n") / 10_000 + 1
+    return both.join(ranks, "ext").select(
+        "ext", "urls", "median_len", (F.abs(F.col("a") - F.col("urls")) <= 0.06 * F.col("urls")).alias("urls_close"), (F.abs(F.col("h") - F.col("urls")) <= 0.05 * F.col("urls")).alias("hll_close"),
+        ((F.col("below") <= half + slack) & (F.col("upto") >= half - slack)).alias("median_close"),
+    )
 
 
 @query("op_window_rank", "SELECT c_custkey, row_number() OVER w AS rn, rank() OVER w AS r, dense_rank() OVER w AS dr, CAST(ntile(4) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey) AS INTEGER) AS q FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_mktsegment, c_custkey)".replace("row_number() OVER w", "CAST(row_number() OVER w AS INTEGER)").replace("dense_rank() OVER w", "CAST(dense_rank() OVER s AS INTEGER)").replace(" rank() OVER w", " CAST(rank() OVER s AS INTEGER)").replace("WINDOW w AS", "WINDOW s AS (PARTITION BY c_nationkey ORDER BY c_mktsegment), w AS"))
@@ -359,7 +368,16 @@ def op_stream_sliding(spark, sf_dir):
     return streams.drained(streams.throughput(streams.event_stream(spark, sf_dir), "1 day", "6 hours"), "complete").select(_day("start").alias("start"), "pages")
 
 
-@query("op_stream_session")
+#: What a stream's watermark reaches when all rows have come, in whole milliseconds as Spark keeps it.
+_MARK = "(SELECT make_timestamp(epoch_us(max(ts)) // 1000 * 1000 - 3600000000) FROM events)"
+
+
+@query(
+    "op_stream_session",
+    f"""WITH e AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER w + INTERVAL 30 MINUTES OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+n AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS nth FROM e)
+SELECT user_id, min(ts) AS start, count(*) AS events FROM n GROUP BY user_id, nth HAVING max(ts) + INTERVAL 30 MINUTES <= {_MARK}""",
+)
 def op_stream_session(spark, sf_dir):
     return streams.drained(streams.sessions(streams.event_stream(spark, sf_dir)), "append")
 
@@ -371,7 +389,7 @@ def op_stream_dedup(spark, sf_dir):
     return streams.drained(streams.recrawl_dedup(s, ["user_id", "event_type"])).agg(F.count("*").alias("kept"))
 
 
-@query("op_stream_late")
+@query("op_stream_late", f"SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS pages FROM events GROUP BY 1 HAVING date_trunc('day', ts)::TIMESTAMP + INTERVAL 1 DAY <= {_MARK}")
 def op_stream_late(spark, sf_dir):
     """Append mode emits only windows the watermark has closed; later rows for them are dropped."""
     return streams.drained(streams.throughput(streams.event_stream(spark, sf_dir)), "append")
