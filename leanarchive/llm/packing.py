@@ -99,7 +99,10 @@ def pack(docs: DataFrame, capacity: int = 2048, per_source: int = 4, per_shard:
     A bin holds at most one document of a duplicate cluster (equal texts) and
     `per_source` of a source; null sources are one source. Documents without
     words (null, empty or blank) give no row. Rows that repeat an identifier
-    are packed each, and as equal texts never share a bin. bin_id is the shard
+    are packed each, and as equal texts never share a bin; rows without one keep
+    a null doc_id. Other columns of docs are not read, whatever their names. An
+    empty table gives an empty result. Equal rests are packed by identifier, then
+    by text. bin_id is the shard
     times 2 ** 32 plus the number in it; every bin is within capacity.
     """
     items = docs.select("doc_id", n_words(F.col("text")).alias("size"), F.xxhash64(F.coalesce("source", F.lit("\0"))).alias("src"), F.xxhash64("text").alias("cluster")).where("size > 0")

@@ -254,7 +254,11 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500, most_chars: i
 
 
 def score(docs: DataFrame, scorer: Scorer, text: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """(doc_id, score): 0 to 1 for every whole text, null and empty ones too (they have no voter). Every row gives one row."""
+    """(doc_id, score): 0 to 1 for every whole text, null and empty ones too (they have no voter).
+
+    Every row gives one row, rows that repeat an identifier and rows without one
+    too; equal texts score alike. Other columns of docs are not read.
+    """
 
     def run(batches):
         np.seterr(over="ignore")
