@@ -88,6 +88,25 @@ scored AS (
   FROM v q JOIN v c ON q.vec_id <> c.vec_id AND len(q.v) = len(c.v) WHERE q.vec_id % 20 = 0),
 ranked AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM scored)
 SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 20
+""",
+    "op2_near_dedup": r"""
+WITH RECURSIVE worded AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS words
+  FROM documents),
+shingles AS (
+  SELECT DISTINCT doc_id, array_to_string(words[i:i + 4], ' ') AS shingle
+  FROM worded, unnest(range(1, greatest(len(words) - 4, least(len(words), 1)) + 1)) AS r(i)),
+sizes AS (SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id),
+sized AS (SELECT doc_id, n, shingle FROM shingles JOIN sizes USING (doc_id)),
+links AS (
+  SELECT a.doc_id AS a, b.doc_id AS b FROM sized a JOIN sized b ON a.shingle = b.shingle AND a.doc_id <> b.doc_id
+  GROUP BY a.doc_id, b.doc_id HAVING 100 * count(*) >= 85 * (any_value(a.n) + any_value(b.n) - count(*))),
+reach AS (
+  SELECT doc_id, doc_id AS root FROM documents
+  UNION SELECT links.b, reach.root FROM reach JOIN links ON links.a = reach.doc_id WHERE reach.root < links.b),
+roots AS (SELECT doc_id, min(root) AS component_id FROM reach GROUP BY doc_id)
+SELECT doc_id, coalesce(n, 0) AS n_shingles, component_id, doc_id = component_id AS kept
+FROM documents JOIN roots USING (doc_id) LEFT JOIN sizes USING (doc_id)
 """,
     "op4_mixing": r"""
 WITH sized AS (
@@ -122,6 +141,24 @@ SELECT doc_id, size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS
 SELECT doc_id, max(doc_id) OVER same AS keep_id, count(*) OVER same AS group_size,
        doc_id IS NOT DISTINCT FROM max(doc_id) OVER same AS kept, sha256(coalesce(text, '')) AS text_sha256
 FROM documents WINDOW same AS (PARTITION BY coalesce(text, ''))
+""",
+    "op7_suffix_dedup": r"""
+WITH bytes AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS b, CAST(strlen(coalesce(text, '')) AS BIGINT) AS n_bytes FROM documents),
+strings AS (SELECT doc_id, i, substr(b, 2 * i + 1, 200) AS s FROM bytes, unnest(range(0, n_bytes - 99)) AS r(i)),
+later AS (SELECT doc_id, i FROM strings QUALIFY row_number() OVER (PARTITION BY s ORDER BY doc_id, i) > 1),
+starts AS (SELECT *, coalesce(i - lag(i) OVER per > 100, true) AS opens FROM later WINDOW per AS (PARTITION BY doc_id ORDER BY i)),
+numbered AS (SELECT doc_id, i, sum(opens::INT) OVER (PARTITION BY doc_id ORDER BY i ROWS UNBOUNDED PRECEDING) AS run FROM starts),
+runs AS (SELECT doc_id, run, min(i) AS first, max(i) + 100 AS past FROM numbered GROUP BY doc_id, run),
+gaps AS (
+  SELECT doc_id, past AS first, lead(first) OVER (PARTITION BY doc_id ORDER BY run) AS past FROM runs
+  UNION ALL SELECT doc_id, 0, min(first) FROM runs GROUP BY doc_id
+  UNION ALL SELECT doc_id, 0, NULL FROM bytes ANTI JOIN runs USING (doc_id)),
+kept AS (
+  SELECT doc_id, sha256(unhex(string_agg(substr(b, 2 * first + 1, 2 * (coalesce(past, n_bytes) - first)), '' ORDER BY first))) AS kept_sha256
+  FROM gaps JOIN bytes USING (doc_id) GROUP BY doc_id),
+removed AS (SELECT doc_id, sum(past - first) AS n_removed, count(*) AS n_spans FROM runs GROUP BY doc_id)
+SELECT doc_id, n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, coalesce(n_spans, 0) AS n_spans, kept_sha256
+FROM bytes JOIN kept USING (doc_id) LEFT JOIN removed USING (doc_id)
 """,
     "op10_line_dedup": r"""
 WITH parts AS (SELECT doc_id, text, str_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
