@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -20,6 +23,8 @@ _EVEN = {
 }
 
 _written: list[str] = []
+#: Paths written in the innermost `passing` block of this thread.
+_made: ContextVar[list[str] | None] = ContextVar("made", default=None)
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -50,6 +55,8 @@ def written(df: DataFrame, name: str) -> DataFrame:
         for key, value in _EVEN.items():
             spark.conf.set(key, value)
         _written.append(path)
+        if (made := _made.get()) is not None:
+            made.append(path)
         df.write.parquet(path)
     finally:
         for key, value in before.items():
@@ -74,6 +81,30 @@ def release(df: DataFrame) -> None:
     _delete(df.sparkSession, path)
 
 
+@contextmanager
+def passing(spark: SparkSession) -> Iterator[list[DataFrame]]:
+    """A block whose written tables are deleted at its end, all but those that it puts into the yielded list.
+
+    For steps whose result is written: plans that read the other tables can't
+    run again. Blocks nest, and tables of other threads are left alone.
+    """
+    kept: list[DataFrame] = []
+    made, outer = [], _made.get()
+    token = _made.set(made)
+    try:
+        yield kept
+    finally:
+        _made.reset(token)
+        stay = {df._written_to for df in kept}
+        for path in made:
+            if path in stay:
+                if outer is not None:
+                    outer.append(path)
+            elif path in _written:
+                _written.remove(path)
+                _delete(spark, path)
+
+
 def forget(spark: SparkSession) -> int:
     """Deletes the tables that `written` has made in this process and says how many; plans that read them can't run again."""
     n = 0
