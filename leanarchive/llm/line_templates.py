@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from leanarchive.llm.tables import written
+from leanarchive.llm.tables import passing, written
 
 FIELD = "<*>"
 SPACE, TOKEN_CHAR = r"[\x20\x09-\x0D]", r"[^\x20\x09-\x0D]"
@@ -44,29 +44,40 @@ def with_leaf(lines: DataFrame, depth: int) -> DataFrame:
     return lines.withColumn("lead", lead).where("lead <> ''").withColumn("leaf", F.xxhash64(F.regexp_count("line", F.lit(TOKEN)), "lead")).drop("lead")
 
 
+def _in_many(rows: DataFrame, key: str, min_docs: int) -> DataFrame:
+    """The keys of rows that at least min_docs documents have."""
+    return rows.select(key, "doc_id").distinct().groupBy(key).agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select(key)
+
+
 def recurring_lines(docs: DataFrame, depth: int = 4, max_children: int = 8, min_constant: float = 0.6, min_docs: int = 3) -> DataFrame:
     """(doc_id, dropped array<int>): the numbers of the lines, from 0, that recurring templates make.
 
     Leaves travel as hashes with line numbers; texts move once, to meet the
     numbers of their lines in shared leaves. Both joins of texts are merge
-    joins at every size: the other side grows with the documents.
+    joins at every size: the other side grows with the documents. What lines
+    meet by leaf or template is written first: both sides then come from plain
+    exchanges, and Spark splits the hot ones.
     """
-    leaves = written(with_leaf(split_lines(docs), depth).select("leaf", "doc_id", "line_no"), "leaves")
-    shared = leaves.select("leaf", "doc_id").distinct().groupBy("leaf").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("leaf")
-    numbers = leaves.join(shared, "leaf").groupBy("doc_id").agg(F.collect_set("line_no").alias("near"))
-    near = with_leaf(split_lines(docs.join(numbers.hint("merge"), "doc_id")).where(F.array_contains("near", F.col("line_no"))).drop("near"), depth)
-    near = written(near.select("doc_id", "line_no", "line", "leaf"), "shared-lines")
-    tokens = near.select("leaf", masked(tokens_of(F.col("line"))).alias("tokens")).distinct()
-    seen = tokens.select("leaf", F.posexplode("tokens").alias("at", "token")).where(F.col("at") >= depth).distinct()
-    fields = seen.groupBy("leaf", "at").agg(F.count("*").alias("n")).where(F.col("n") > max_children).groupBy("leaf").agg(F.collect_list("at").alias("fields"))
-    joined = near.join(fields, "leaf", "left").withColumn("tokens", masked(tokens_of(F.col("line")))).withColumn("fields", F.coalesce("fields", F.array().cast("array<int>")))
-    general = F.transform("tokens", lambda t, i: F.when(F.array_contains(F.col("fields"), i), F.lit(FIELD)).otherwise(t))
-    joined = joined.withColumn("general", general)
-    constant = F.size(F.filter("general", lambda t: t != FIELD))
-    template = F.when(constant >= min_constant * F.size("tokens"), F.concat_ws(" ", "general")).otherwise(F.concat_ws(" ", "tokens"))
-    typed = written(joined.select("doc_id", "line_no", F.unhex(F.md5(template.cast("binary"))).alias("template")), "line-templates")
-    recurring = typed.select("template", "doc_id").distinct().groupBy("template").agg(F.count("doc_id").alias("docs")).where(F.col("docs") >= min_docs).select("template")
-    return written(typed.join(recurring, "template").groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("dropped")), "recurring-lines")
+    docs = docs.where(F.col("doc_id").isNotNull())
+    with passing(docs.sparkSession) as kept:
+        leaves = written(with_leaf(split_lines(docs), depth).select("leaf", "doc_id", "line_no"), "leaves")
+        shared = written(_in_many(leaves, "leaf", min_docs), "shared-leaves")
+        numbers = leaves.join(shared, "leaf").groupBy("doc_id").agg(F.collect_set("line_no").alias("near"))
+        near = with_leaf(split_lines(docs.join(numbers.hint("merge"), "doc_id")).where(F.array_contains("near", F.col("line_no"))).drop("near"), depth)
+        near = written(near.select("doc_id", "line_no", "line", "leaf"), "shared-lines")
+        tokens = near.select("leaf", masked(tokens_of(F.col("line"))).alias("tokens")).distinct()
+        seen = tokens.select("leaf", F.posexplode("tokens").alias("at", "token")).where(F.col("at") >= depth).distinct()
+        fields = seen.groupBy("leaf", "at").agg(F.count("*").alias("n")).where(F.col("n") > max_children).groupBy("leaf").agg(F.collect_list("at").alias("fields"))
+        joined = near.join(written(fields, "fields"), "leaf", "left").withColumn("tokens", masked(tokens_of(F.col("line")))).withColumn("fields", F.coalesce("fields", F.array().cast("array<int>")))
+        general = F.transform("tokens", lambda t, i: F.when(F.array_contains(F.col("fields"), i), F.lit(FIELD)).otherwise(t))
+        joined = joined.withColumn("general", general)
+        constant = F.size(F.filter("general", lambda t: t != FIELD))
+        template = F.when(constant >= min_constant * F.size("tokens"), F.concat_ws(" ", "general")).otherwise(F.concat_ws(" ", "tokens"))
+        typed = written(joined.select("doc_id", "line_no", F.unhex(F.md5(template.cast("binary"))).alias("template")), "line-templates")
+        recurring = written(_in_many(typed, "template", min_docs), "recurring-templates")
+        dropped = written(typed.join(recurring, "template").groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("dropped")), "recurring-lines")
+        kept.append(dropped)
+    return dropped
 
 
 def drop_recurring(docs: DataFrame, **options) -> DataFrame:
