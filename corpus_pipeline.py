@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from leanarchive.llm import exact_dedup, language_id, mixing, near_dedup, packing
-from leanarchive.llm.tables import table, written
+from leanarchive.llm.tables import passing, release, table, written
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -56,7 +56,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """All stages in turn. Once a stage's table is written, what it wrote on the way and the table before are deleted."""
+    docs, before = table(spark, sf_dir, "documents"), None
     for name, stage in STAGES[:-1]:
-        docs = written(stage(spark, docs, sf_dir), f"stage-{name}")
+        with passing(spark) as kept:
+            docs = written(stage(spark, docs, sf_dir), f"stage-{name}")
+            kept.append(docs)
+        if before is not None:
+            release(before)
+        before = docs
     return STAGES[-1][1](spark, docs, sf_dir)
