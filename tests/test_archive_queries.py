@@ -25,6 +25,12 @@ def test_runs(spark, sf_dir, name):
     assert df.columns and len(df.collect()) > 0
 
 
+def test_exception_saves_a_file_in_any_folder(spark, sf_dir):
+    """The tables of the next size have the excepted file in a folder too, of which the smallest have none."""
+    larger, name = sf_dir.replace("sf0.001", "sf0.01"), "w54_public_list_exceptions"
+    assert spark_rows(catalog.QUERIES[name](spark, larger)) == duck_rows(connect(larger), catalog.ORACLES[name])
+
+
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() == 4
     assert set(catalog.QUERIES) <= set(__spark_entry__.queries()) and set(catalog.ORACLES) <= set(__spark_entry__.oracle_sql())
