@@ -1,5 +1,8 @@
 """Every query of the archive engine on the smallest tables, against DuckDB where SQL says the same; and the reported behaviour."""
 
+from pathlib import Path
+
+import duckdb
 import pytest
 from compare import connect, duck_rows, spark_rows
 
@@ -31,6 +34,18 @@ def test_exception_saves_a_file_in_any_folder(spark, sf_dir):
     assert spark_rows(catalog.QUERIES[name](spark, larger)) == duck_rows(connect(larger), catalog.ORACLES[name])
 
 
+def test_batch_that_appends_nothing(spark, sf_dir, tmp_path):
+    """Where earlier snapshots need all that later ones do, the batch has no row, as in SQL."""
+    for f in Path(sf_dir).glob("*.parquet"):
+        if f.stem != "orders":
+            (tmp_path / f.name).symlink_to(f)
+    early = f"SELECT * FROM '{sf_dir}/orders.parquet' WHERE year(o_orderdate) < 1998"
+    duckdb.sql(f"COPY ({early}) TO '{tmp_path}/orders.parquet' (FORMAT parquet)")
+    name = "w23d_incremental_append"
+    got = spark_rows(catalog.QUERIES[name](spark, str(tmp_path)))
+    assert got == duck_rows(connect(str(tmp_path)), catalog.ORACLES[name]) and len(got) == 1
+
+
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() == 4
     assert set(catalog.QUERIES) <= set(__spark_entry__.queries()) and set(catalog.ORACLES) <= set(__spark_entry__.oracle_sql())
