@@ -46,6 +46,13 @@ def test_batch_that_appends_nothing(spark, sf_dir, tmp_path):
     assert got == duck_rows(connect(str(tmp_path)), catalog.ORACLES[name]) and len(got) == 1
 
 
+def test_servers_follow_the_events(spark, sf_dir, tmp_path):
+    """Loads that take twice as long need twice the servers."""
+    duckdb.sql(f"COPY (SELECT * REPLACE (2 * value AS value) FROM '{sf_dir}/events.parquet') TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    once, twice = ({r["crawler"]: r["servers"] for r in catalog.QUERIES["w37_server_estimate"](spark, d).collect()} for d in (sf_dir, str(tmp_path)))
+    assert once.keys() == {"fast", "slow", "lean"} and all(abs(twice[k] - 2 * once[k]) <= 1 for k in once) and once["lean"] < once["fast"] < once["slow"]
+
+
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() == 4
     assert set(catalog.QUERIES) <= set(__spark_entry__.queries()) and set(catalog.ORACLES) <= set(__spark_entry__.oracle_sql())
