@@ -167,3 +167,35 @@ def test_runs_and_decisions(spark):
 def test_pixels(spark):
     shots = spark.createDataFrame([(1, [1.0, 2.0], [1.0, 2.0]), (2, [1.0], [1.5]), (3, [1.0], [1.0, 2.0]), (4, None, [1.0]), (5, None, None)], "vec_id long, crawl array<float>, replay array<float>")
     assert {r["vec_id"]: r["same"] for r in replay.visual(shots).collect()} == {1: True, 2: False, 3: False, 4: False, 5: True}
+
+
+def test_closest_of_odd_urls():
+    """Empty, long, missing and repeated URLs and strange signs, against whole distance tables."""
+    for seed in range(40):
+        r = random.Random(seed)
+        word = lambda: "".join(r.choice("ab/?x0123é") for _ in range(r.randrange(r.choice([3, 12, 90]))))  # noqa: B023, E731
+        a, b = ([word() for _ in range(r.randrange(12))] for _ in range(2))
+        b += a[::3]
+        for most in (None, 3, 0):
+            got = [None if x is None else x[0] for x in matching.greedy_closest(a, b, most)]
+            assert got == [c for _, c in fuzzy(list(enumerate(a)), list(enumerate(b)), most)]
+    assert matching.greedy_closest([None, "a"], [None, "b"]) == [None, (1, 1)]
+
+
+def test_large_pages_match_as_small_ones(spark, monkeypatch):
+    """Folded or not, a page's pairs are the same."""
+    a, b = loads(9)
+    x, y = (spark.createDataFrame(rows, "page string, pos long, url string") for rows in (a, b))
+    few = sorted(map(str, matching.match_sides(matching.tagged(x, y), "fuzzy", 3).collect()))
+    monkeypatch.setattr(matching, "MOST_FOLDED", 0)
+    assert sorted(map(str, matching.match_sides(matching.tagged(x, y), "fuzzy", 3).collect())) == few
+
+
+def test_closest_of_a_large_page():
+    """A page of 6,000 URLs isn't compared pair by pair."""
+    import time
+
+    crawled = [f"https://h.example/{'en' if i % 3 else 'de'}/{i * 37}{('', '/', '.html', '?page=2')[i % 4]}" for i in range(6000)]
+    began = time.perf_counter()
+    got = matching.greedy_closest([f"{u}-m" for u in crawled], crawled)
+    assert sorted(x[0] for x in got) == list(range(6000)) and time.perf_counter() - began < 120
