@@ -94,7 +94,7 @@ def greedy_closest(asked: list[str | None], crawled: list[str | None], max_dista
 
     bags = np.array([counts(x) for x in coded], dtype=np.int32).reshape(-1, 64)
     shapes, shape_of = np.unique(bags[:, 10:], axis=0, return_inverse=True)
-    shape_of = shape_of.reshape(-1)
+    shape_of, tens = shape_of.reshape(-1), bags[:, :10].astype(np.int16)
     members = np.split(np.argsort(shape_of, kind="stable"), np.cumsum(np.bincount(shape_of, minlength=len(shapes)))[:-1]) if len(shapes) else []
     left = np.array([u is not None for u in crawled], dtype=bool)
     equal: dict[str, list[int]] = {}
@@ -122,15 +122,16 @@ def greedy_closest(asked: list[str | None], crawled: list[str | None], max_dista
                     seen = limit
                     rows = np.concatenate([members[k] for k in near]) if len(near) else np.zeros(0, np.int64)
                     rows = rows[left[rows]]
-                    digits = bag[:10] - bags[rows, :10]
+                    digits = bag[:10].astype(np.int16) - tens[rows]
                     own = shape_of[rows]
                     bound = np.maximum(more[own] + np.maximum(digits, 0).sum(axis=1), less[own] + np.maximum(-digits, 0).sum(axis=1))
-                    order = np.lexsort((rows, bound))
-                    rows, bound, chunk = rows[order], bound[order], 64
-                    while len(rows):
-                        ok = (bound < best[0]) | ((bound == best[0]) & (rows < best[1]))
-                        rows, bound = rows[ok], bound[ok]
-                        head, rows, bound = rows[:chunk], rows[chunk:], bound[chunk:]
+                    ranks, chunk = bound * len(crawled) + rows, 64
+                    while len(ranks):
+                        # only what may be closer, or as close and earlier
+                        ranks = ranks[ranks < best[0] * len(crawled) + best[1]] if best[1] >= 0 else ranks[ranks < best[0] * len(crawled)]
+                        if len(ranks) > chunk:
+                            ranks = np.partition(ranks, chunk)
+                        head, ranks = np.sort(ranks[:chunk]) % len(crawled), ranks[chunk:]
                         if len(head):
                             d = _distances(code, texts[head], sizes[head])
                             k = np.lexsort((head, d))[0]
@@ -183,7 +184,9 @@ def _fuzzy(both: DataFrame, max_distance: int | None) -> DataFrame:
                 for at in range(0, len(rows), 50_000):
                     yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*rows[at : at + 50_000], strict=True), kinds, strict=True)], names=kinds.names)
 
-    return pages.where(few).select("page", F.inline(F.expr(step))).unionByName(pages.where(~few).mapInArrow(run, schema))
+    # a large page has nothing to fold, in whatever order Spark evaluates the filter and the fold
+    small = pages.where(few).select("page", *[F.when(few, F.col(c)).alias(c) for c in ("asked", "left")])
+    return small.select("page", F.inline(F.expr(step))).unionByName(pages.where(~few).mapInArrow(run, schema))
 
 
 def match_sides(both: DataFrame, matcher: str = "querystrip", max_distance: int | None = None) -> DataFrame:
